@@ -61,10 +61,12 @@ class Lattice:
     SLOTS = 18
 
     def __init__(self, model: dict) -> None:
-        self.pieces, self.bytes, self.unknown = model["pieces"], model["bytes"], model["unknown"]
-        self.longest = max(map(len, self.pieces), default=1)
-        usable = [s for _, s in self.pieces.values() if s > -1e8]
+        self.bytes, self.unknown = model["bytes"], model["unknown"]
+        usable = [s for _, s in model["pieces"].values() if s > -1e8]
         self.floor = min(usable, default=0.0) - 10.0
+        # models mark runs of space marks with a score far below all others; they count as the floor
+        self.pieces = {p: (i, max(s, self.floor)) for p, (i, s) in model["pieces"].items()}
+        self.longest = max(map(len, self.pieces), default=1)
         names = list(self.pieces)
         keys = np.array([self._key(p) for p in names], np.uint64)
         self.keys, self.at = (np.zeros(1 << self.SLOTS, t) for t in (np.uint64, np.int32))
