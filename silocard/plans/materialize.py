@@ -8,6 +8,7 @@ its machine.
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -49,3 +50,13 @@ def forget(df: DataFrame) -> None:
     for file in df.inputFiles()[:1]:
         folder = jvm.org.apache.hadoop.fs.Path(file).getParent()
         folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark's cleaner drop the shuffle files of plans that nothing refers to any more.
+
+    Call it after a stage's result has been stored: a long run then needs disk for
+    its largest stage, not for all of them.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
