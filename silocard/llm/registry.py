@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from silocard.llm import decontaminate, exact_dedup, language_id, license_scan, pieces, token_count, toxicity, url_filter
+from silocard.llm import decontaminate, exact_dedup, jaccard_join, language_id, license_scan, pieces, token_count, toxicity, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,6 +25,10 @@ def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.url_filter(_table(spark, sf_dir, "pages"), url_filter.outcomes_of(_table(spark, sf_dir, "labels")))
 
 
+def op5_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.jaccard_components(_table(spark, sf_dir, "documents"), k=3, num=90, den=100)
+
+
 def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.license_scan(_table(spark, sf_dir, "documents"))
 
@@ -53,5 +57,6 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op3_exact_dedup": exact_dedup.ORACLE,
         "op4_url_filter": url_filter.ORACLE,
+        "op5_jaccard_join": jaccard_join.ORACLE,
         "op6_license_scan": license_scan.ORACLE,
     }
