@@ -227,7 +227,7 @@ def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> Data
     members = stored(shared.join(buckets, "key"), "buckets")
     first = stored(members.filter("node <> pivot").select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
     wanted = members.select("node").distinct().join(nodes.groupBy("node").agg(F.min("doc_id").alias("doc_id")), "node").select("doc_id")
-    one = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
+    one = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi")
     texts = stored(with_sketch(one, k).dropDuplicates(["node"]), "texts")
     release(spark)
     edges = stored(verified(first, texts, k, num, den), "links")
