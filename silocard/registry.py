@@ -6,14 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from silocard import methods
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.range(1)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return dict(methods.QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(methods.ORACLES)

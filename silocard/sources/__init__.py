@@ -1 +1 @@
-"""See the modules."""
+"""Tables, fixtures derived from them, and sinks for encoded sets."""
