@@ -14,12 +14,13 @@ between unrelated documents. They are left out of the join wherever the others
 still number more than D, which keeps the pigeonhole argument; which shingles are
 common is only a hint from a sample and cannot change the result.
 
-In a bucket of equal keys every document is paired with the least one, not with
-all. Pairs pass a size test, then a 1,024-bit parity sketch (each shingle toggles
+In a bucket of equal keys every document is paired with three pivots (the least,
+the largest, the least by hash), not with all. Pairs pass a size test, then a 512-bit parity sketch (each shingle toggles
 one bit, so the Hamming distance is a lower bound of the symmetric difference),
 and are verified on the whole sets. Components follow; where documents of
 different components still share a bucket, those outside its largest component
-are paired with all others of it and verified in a second round. A bucket of n
+are paired with all others of it that pass the same tests, and verified in a second
+round. A bucket of n
 copies of much the same text thus costs about n pairs, and no link between
 different sets is lost: two documents either were compared, or were in one
 component already.
@@ -48,7 +49,7 @@ from silocard.plans.materialize import release, stored
 
 #: Words a shingle and the threshold as a fraction, by default; ratio of a band's ends; spare parts; bits of the sketch.
 K, NUM, DEN = 5, 80, 100
-RATIO, SPARE, BITS = 1.5, 1.08, 1024
+RATIO, SPARE, BITS = 1.5, 1.08, 512
 #: Of how many documents one is looked at for common shingles, from which count there, and how many are kept.
 SAMPLE, COMMON, KEPT = 16, 8, 100_000
 
@@ -167,23 +168,23 @@ def keys_of(docs: DataFrame, k: int, num: int, den: int, common: list[int]) -> D
     return docs.select("text").mapInArrow(run, "key long, node long")
 
 
-def apart(a: F.Column, b: F.Column) -> F.Column:
-    """Hamming distance of two sketches given as arrays of long."""
-    return F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
+SKETCH = [f"s{i}" for i in range(BITS // 64)]
+
+
+def likely(a: str, b: str, num: int, den: int) -> F.Column:
+    """Size test and parity-sketch test of two rows with n and the sketch's words, in plain expressions."""
+    n = F.col(f"{a}.n") + F.col(f"{b}.n")
+    apart = sum((F.bit_count(F.col(f"{a}.{s}").bitwiseXOR(F.col(f"{b}.{s}"))) for s in SKETCH), F.lit(0))
+    sizes = F.least(f"{a}.n", f"{b}.n") * den >= F.greatest(f"{a}.n", f"{b}.n") * num
+    return sizes & (apart * (den + num) <= n * (den - num))
 
 
 def verified(pairs: DataFrame, texts: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    """Of ``pairs(a, b)`` those whose sets reach the threshold; ``texts(node, n, sketch, text)`` holds each node once."""
-    about = texts.select("node", "n", "sketch")
-    likely = pairs.join(about.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa")), "a").join(
-        about.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb")), "b"
-    )
-    likely = likely.filter(
-        (F.least("na", "nb") * den >= F.greatest("na", "nb") * num)
-        & (apart(F.col("sa"), F.col("sb")) * (den + num) <= (F.col("na") + F.col("nb")) * (den - num))
-    ).select("a", "b")
+    """Of ``pairs(a, b)`` those whose sets reach the threshold; ``texts(node, n, s0.., text)`` holds each node once."""
+    about = texts.select("node", "n", *SKETCH)
+    close = pairs.alias("p").join(about.alias("x"), F.expr("p.a = x.node")).join(about.alias("y"), F.expr("p.b = y.node") & likely("x", "y", num, den)).select("a", "b")
     whole = texts.select("node", "text")
-    rows = likely.join(whole.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(
+    rows = close.join(whole.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(
         whole.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b"
     )
 
@@ -201,19 +202,19 @@ def verified(pairs: DataFrame, texts: DataFrame, k: int, num: int, den: int) ->
 
 
 def with_sketch(docs: DataFrame, k: int) -> DataFrame:
-    """node, n, sketch, text of each row."""
+    """node, n, the sketch's words, text of each row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(k, WHITE)
         for batch in batches:
             sets = [shingler.distinct(d) for d in byte_views(batch.column(0))]
-            words = np.frombuffer(b"".join(map(sketch_of, sets)), np.int64)
-            sketches = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * (BITS // 64)), pa.array(words))
+            words = np.frombuffer(b"".join(map(sketch_of, sets)), np.int64).reshape(len(sets), len(SKETCH))
             yield pa.RecordBatch.from_arrays(
-                [pa.array([node_of(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), sketches, batch.column(0)], ["node", "n", "sketch", "text"]
+                [pa.array([node_of(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), *(pa.array(w) for w in words.T.copy()), batch.column(0)],
+                ["node", "n", *SKETCH, "text"],
             )
 
-    return docs.select("text").mapInArrow(run, "node long, n long, sketch array<long>, text string")
+    return docs.select("text").mapInArrow(run, "node long, n long, " + ", ".join(f"{s} long" for s in SKETCH) + ", text string")
 
 
 def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> DataFrame:
@@ -223,9 +224,12 @@ def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> Data
     repeated = keys.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key")
     shared = stored(keys.join(repeated, "key", "left_semi").distinct(), "shared-keys")
     release(spark)
-    buckets = shared.groupBy("key").agg(F.min("node").alias("pivot"), F.max("node").alias("last")).filter("pivot < last").select("key", "pivot")
+    by_hash = F.min_by("node", F.xxhash64("node")).alias("third")
+    buckets = shared.groupBy("key").agg(F.min("node").alias("first"), F.max("node").alias("second"), by_hash).filter("first < second")
     members = stored(shared.join(buckets, "key"), "buckets")
-    first = stored(members.filter("node <> pivot").select(F.col("pivot").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
+    pivot = F.explode(F.array("first", "second", "third")).alias("pivot")
+    star = members.select("node", pivot).filter("node <> pivot").select(F.least("node", "pivot").alias("a"), F.greatest("node", "pivot").alias("b"))
+    first = stored(star.distinct(), "pairs")
     wanted = members.select("node").distinct().join(nodes.groupBy("node").agg(F.min("doc_id").alias("doc_id")), "node").select("doc_id")
     one = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi")
     texts = stored(with_sketch(one, k).dropDuplicates(["node"]), "texts")
@@ -237,10 +241,10 @@ def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> Data
     named = stored(named, "named")
     sizes = named.groupBy("key", "component").agg(F.count(F.lit(1)).alias("n"))
     main = sizes.groupBy("key").agg(F.max(F.struct("n", "component")).alias("m"), F.count(F.lit(1)).alias("c")).filter("c > 1")
-    split = named.join(main.select("key", F.col("m.component").alias("main")), "key")
-    others = split.filter("component <> main").select("key", F.col("node").alias("x"), F.col("component").alias("cx"))
-    pairs = others.join(split.select("key", F.col("node").alias("y"), F.col("component").alias("cy")), "key").filter("cx <> cy")
-    pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    split = named.join(main.select("key", F.col("m.component").alias("main")), "key").join(texts.select("node", "n", *SKETCH), "node")
+    others = split.filter("component <> main")
+    pairs = others.alias("x").join(split.alias("y"), F.expr("x.key = y.key AND x.component <> y.component") & likely("x", "y", num, den))
+    pairs = pairs.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
     more = stored(verified(pairs.join(first, ["a", "b"], "left_anti"), texts, k, num, den), "links")
     if more.isEmpty():
         return found
