@@ -184,9 +184,16 @@ def ldp_debias(spark, d):
 def ldp_verify(spark, d):
     """Share of bits set after the response, by their true value: the likelihood ratio that the guarantee bounds."""
     noisy = P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id"))
-    e = few_encoded(spark, d).select("positions", noisy.alias("noisy"), F.explode(F.sequence(F.lit(0), F.lit(ENC.length - 1))).alias("p"))
-    bits = e.select(F.array_contains("positions", F.col("p")).cast("int").alias("truly"), F.array_contains("noisy", F.col("p")).cast("int").alias("set_now"))
-    return bits.groupBy("truly").agg(F.round(F.avg("set_now"), 6).alias("share_set"), F.count(F.lit(1)).alias("n"))
+    sizes = few_encoded(spark, d).select("positions", noisy.alias("noisy")).select(
+        F.size("positions").alias("ones"), F.size("noisy").alias("noisy"), F.size(F.array_intersect("positions", "noisy")).alias("kept")
+    )
+    total = sizes.agg(F.sum("ones").alias("ones"), F.sum("noisy").alias("noisy"), F.sum("kept").alias("kept"), F.count(F.lit(1)).alias("n"))
+    zeros = F.col("n") * ENC.length - F.col("ones")
+    rows = F.array(
+        F.struct(F.lit(1).alias("truly"), F.round(F.col("kept") / F.col("ones"), 6).alias("share_set"), F.col("ones").alias("n")),
+        F.struct(F.lit(0).alias("truly"), F.round((F.col("noisy") - F.col("kept")) / zeros, 6).alias("share_set"), zeros.alias("n")),
+    )
+    return total.select(F.inline(rows))
 
 
 _EPS = (1.0, 2.0, 3.0, 4.0, 5.0, 10.0)
