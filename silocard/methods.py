@@ -105,7 +105,7 @@ def bloom_unpack(spark, d):
 _PROBES = ("gender:f", "given:ba", "surname:zz", "suburb:an")
 
 
-@query(O.with_ctes("SELECT probe, sum((len(list_intersect(ps, positions)) = len(ps))::INT) AS probably, count(*) AS n FROM fewenc, probes GROUP BY 1", "fewenc",
+@query(O.with_ctes("SELECT probe, sum((len(list_intersect(ps, positions)) = len(ps))::INT)::BIGINT AS probably, count(*) AS n FROM fewenc, probes GROUP BY 1", "fewenc",
                    extra={"probes": f"SELECT probe, list_distinct({O.positions('probe')}) AS ps FROM (SELECT unnest({list(_PROBES)!r}) AS probe)"}))
 def bloom_contains(spark, d):
     probes = spark.createDataFrame([(p,) for p in _PROBES], "probe string").withColumn("ps", E.bloom_positions(F.array("probe"), ENC))
@@ -126,7 +126,7 @@ def bloom_fill(spark, d):
     return E.bloom_encode(people(spark, d), ENC).groupBy("client_id").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(F.size("positions")) / ENC.length, 6).alias("fill"))
 
 
-@query(O.with_ctes("SELECT count(*) AS probes, sum(hit) AS false_hits FROM (SELECT (len(list_intersect(ps, positions)) = len(ps))::INT AS hit FROM fewenc, absent)", "fewenc",
+@query(O.with_ctes("SELECT count(*) AS probes, sum(hit)::BIGINT AS false_hits FROM (SELECT (len(list_intersect(ps, positions)) = len(ps))::INT AS hit FROM fewenc, absent)", "fewenc",
                    extra={"absent": f"SELECT list_distinct({O.positions(chr(34) + 't' + chr(34))}) AS ps FROM (SELECT 'absent:' || i AS t FROM range(0, 200) u(i))"}))
 def bloom_empirical_fpr(spark, d):
     absent = spark.range(200).select(E.bloom_positions(F.array(F.concat(F.lit("absent:"), F.col("id").cast("string"))), ENC).alias("ps"))
@@ -145,7 +145,7 @@ def ldp_flip(spark, d):
     return few_encoded(spark, d).select("client_id", "record_id", noisy.alias("positions")).select("client_id", "record_id", joined("positions"))
 
 
-@query(O.with_ctes(f"SELECT client_id, count(*) AS n, sum(len({O.flips(_P, repr('ldp'), 'record_id')})) AS flipped FROM people GROUP BY 1", "people"))
+@query(O.with_ctes(f"SELECT client_id, count(*) AS n, sum(len({O.flips(_P, repr('ldp'), 'record_id')}))::BIGINT AS flipped FROM people GROUP BY 1", "people"))
 def ldp_flip_counts(spark, d):
     mask = P.flip_mask(_P, ENC.length, "ldp", F.col("record_id"))
     return people(spark, d).select("client_id", F.size(mask).alias("f")).groupBy("client_id").agg(F.count(F.lit(1)).alias("n"), F.sum("f").alias("flipped"))
@@ -172,7 +172,7 @@ def adjacency(spark, d):
     return pairs.select(D.hamming(F.col("a.positions"), F.col("b.positions")).cast("long").alias("apart")).filter("apart <= 1").groupBy("apart").agg(F.count(F.lit(1)).alias("pairs"))
 
 
-@query(O.with_ctes(f"SELECT pos, n, round((n / total - {_P!r}) / (1 - 2 * {_P!r}), 6) AS share FROM (SELECT pos, count(*)::DOUBLE AS n FROM (SELECT unnest(positions) AS pos FROM noisy) GROUP BY 1), (SELECT count(*)::DOUBLE AS total FROM noisy)", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
+@query(O.with_ctes(f"SELECT pos::INT AS pos, n, round((n / total - {_P!r}) / (1 - 2 * {_P!r}), 6) AS share FROM (SELECT pos, count(*)::DOUBLE AS n FROM (SELECT unnest(positions) AS pos FROM noisy) GROUP BY 1), (SELECT count(*)::DOUBLE AS total FROM noisy)", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
 def ldp_debias(spark, d):
     noisy = few_encoded(spark, d).select(P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id")).alias("positions"))
     total = noisy.agg(F.count(F.lit(1)).cast("double").alias("total"))
@@ -320,7 +320,7 @@ def farthest_first(spark, d):
     return K.farthest_first(few_stored(spark, d), 6).select(F.col("cluster_id").alias("seed_no"), "record_id")
 
 
-@query(O.with_ctes(f"SELECT record_id, c.cluster_id, round(len(positions) - 2 * len(list_filter(positions, lambda x: list_contains(cp, x))) + len(cp), 6) AS dist FROM fewenc, (SELECT cluster_id, list(pos) AS cp FROM c0 GROUP BY 1) c", "fewenc", extra=_C0))
+@query(O.with_ctes(f"SELECT record_id, c.cluster_id, round(len(positions) - 2 * len(list_filter(positions, lambda x: list_contains(cp, x))) + len(cp), 6)::DOUBLE AS dist FROM fewenc, (SELECT cluster_id, list(pos) AS cp FROM c0 GROUP BY 1) c", "fewenc", extra=_C0))
 def sq_dist(spark, d):
     e = few_encoded(spark, d)
     return K.distances(e, start(e), CLUSTERS, ENC.length).select("record_id", "cluster_id", F.round("dist", 6).alias("dist"))
@@ -362,7 +362,7 @@ def federated_inertia(spark, d):
     return K.federated_inertia(K.assign(e, start(e), CLUSTERS, ENC.length)).select(F.round("inertia", 4).alias("inertia"), "n_clients")
 
 
-@query(O.with_ctes("SELECT client_id, cluster_id, size, rank FROM (SELECT *, row_number() OVER (PARTITION BY client_id ORDER BY size DESC, cluster_id) AS rank FROM (SELECT client_id, cluster_id, count(*) AS size FROM a1 GROUP BY ALL)) WHERE rank <= 3", "fewenc", extra=_STEP))
+@query(O.with_ctes("SELECT client_id, cluster_id, size, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY client_id ORDER BY size DESC, cluster_id) AS rank FROM (SELECT client_id, cluster_id, count(*) AS size FROM a1 GROUP BY ALL)) WHERE rank <= 3", "fewenc", extra=_STEP))
 def top_clusters(spark, d):
     e = few_encoded(spark, d)
     return K.top_clusters(K.assign(e, start(e), CLUSTERS, ENC.length), 3)

@@ -6,16 +6,21 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from silocard import methods
+from silocard import baselines, methods, workloads
+from silocard.config import FedConfig
+from silocard.operators.estimate import estimate_cardinality_federated
+from silocard.streaming import visitors
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.range(1)
+    """The federated estimate over the small roster without noise."""
+    encoded = workloads.encoded_set(spark, sf_dir, 24, False, 1000.0)
+    return estimate_cardinality_federated(encoded, list(range(18, 31, 2)), FedConfig(rounds=2))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(methods.QUERIES)
+    return methods.QUERIES | baselines.QUERIES | visitors.QUERIES | workloads.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(methods.ORACLES)
+    return methods.ORACLES | baselines.ORACLES | visitors.ORACLES

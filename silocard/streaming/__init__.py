@@ -1 +1 @@
-"""See the modules."""
+"""Distinct counting over streams of events."""
