@@ -87,6 +87,7 @@ class FedConfig:
     account_sweep: bool = False
     noise_init: bool = True
     seed: int = 1
+    score_clients: str = "all"  # all clients report purity after the last round; or only those "drawn" for it
     purity: PurityConfig = field(default_factory=PurityConfig)
 
     def __post_init__(self) -> None:

@@ -152,7 +152,9 @@ def run_rounds(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig], le
             report[g, k]["sigma"] = sigma_for(config, length, min(r.n_records for r in rows), 1, len(ks))
         shared.unpersist()
     shared = spark.sparkContext.broadcast(state)
-    drawn = {g: set(sample_clients(clients, c.client_fraction, c.rounds, c.seed)) for g, c in grid.items()}
+    drawn = {
+        g: set(clients if c.score_clients == "all" else sample_clients(clients, c.client_fraction, c.rounds, c.seed)) for g, c in grid.items()
+    }
 
     def score(pdf: pd.DataFrame) -> pd.DataFrame:
         client, chunk = int(pdf.client_id.iloc[0]), int(pdf.chunk.iloc[0])
