@@ -1,6 +1,8 @@
 """The engine against SQL on the smallest tables, privacy of the plan, streams and the driver contract."""
 
 import duckdb
+import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -27,11 +29,13 @@ def duck(sf):
 
 def rows_of(frame):
     def plain(v):
-        if v is None or v != v:
+        if pd.isna(v):
             return "null"
-        return round(float(v), 6) if isinstance(v, float) or hasattr(v, "dtype") and v.dtype.kind == "f" else str(v)
+        if isinstance(v, bool | np.bool_):
+            return str(bool(v))
+        return str(round(float(v), 6)) if isinstance(v, int | float | np.number) else str(v)
 
-    return sorted(tuple(map(str, (float(x) if isinstance(x, int | float) and not isinstance(x, bool) else x for x in map(plain, r)))) for r in frame[sorted(frame.columns)].itertuples(index=False, name=None))
+    return sorted(tuple(map(plain, r)) for r in frame[sorted(frame.columns)].itertuples(index=False, name=None))
 
 
 CHECKED = ["qgram_sets", "numeric_neighbors", "bloom_pack", "ldp_flip", "privatize_kernel", "bit_jaccard", "radius_prob", "radius_exact", "pick_refs", "dummies", "farthest_first", "kmeans_assign",
@@ -42,7 +46,7 @@ CHECKED = ["qgram_sets", "numeric_neighbors", "bloom_pack", "ldp_flip", "privati
 def test_query_equals_sql(spark, duck, sf, name):
     got, want = registry.queries()[name](spark, sf).toPandas(), duck.execute(registry.oracle_sql()[name]).df()
     assert sorted(got.columns) == sorted(want.columns)
-    assert len(got) == len(want) and sorted(map(str, rows_of(got))) == sorted(map(str, rows_of(want)))
+    assert len(got) == len(want) and rows_of(got) == rows_of(want)
 
 
 def test_every_twin_has_a_query():
