@@ -120,6 +120,11 @@ def gap_to_central(result: DataFrame) -> DataFrame:
     return result.filter("method = 'federated'").join(central, ["fixture", "flip_p", "eps_ldp", "eps_fed"]).withColumn("gap", F.col("k_star") - F.col("central"))
 
 
+def at_full_size(spark, d, method: str, fraction: float, ks=tuple(range(330, 391, 10)), flip: float = 0.04, eps_ldp: float = 1000.0, spoilt: bool = False) -> DataFrame:
+    """One point over the roster of 360 people."""
+    return measured(spark, d, 360, spoilt, ks, [(method, fraction, flip, eps_ldp, 1000.0)], rounds=3)
+
+
 def _small(spark, d, **more) -> DataFrame:
     return encoded_set(spark, d, 24, False, more.get("eps", 1000.0))
 
@@ -131,6 +136,8 @@ QUERIES = {
     "estimate_blocked": lambda s, d: E.estimate_cardinality_blocked(_small(s, d), 45, FedConfig()),
     "count_components": lambda s, d: E.count_components(_small(s, d, eps=4.0), 60),
     "purity_curve": lambda s, d: E.purity_curve(_small(s, d), list(SMALL_KS), {0: FedConfig(rounds=2)}),
+    "estimate_federated_360": lambda s, d: at_full_size(s, d, "federated", 0.5),
+    "estimate_central_360": lambda s, d: at_full_size(s, d, "central", 1.0),
     "w1_flip_by_fraction": flip_by_fraction,
     "w2_flip_by_eps_ldp": flip_by_eps_ldp,
     "w3_fraction_by_eps_ldp": fraction_by_eps_ldp,
