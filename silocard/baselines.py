@@ -341,3 +341,32 @@ def outer_join_days(spark, d):
     a, b = (e.filter(F.col("event_type") == t).groupBy("day").agg(count_rows().alias(n)) for t, n in (("view", "views"), ("purchase", "buys")))
     return a.join(b, "day", "full_outer").select("day", "views", "buys")
 
+
+
+@query("SELECT event_type, count(*) AS n, count(DISTINCT props) AS props FROM events GROUP BY 1")
+def events_props(spark, d):
+    return events(spark, d).groupBy("event_type").agg(count_rows().alias("n"), F.count_distinct("props").alias("props"))
+
+
+@query(O.with_ctes("SELECT client_id, count(*) FILTER (gender = 'f') AS f, count(*) FILTER (gender = 'm') AS m FROM (SELECT DISTINCT client_id, entity_id, gender FROM people) GROUP BY 1", "people"))
+def gender_pivot(spark, d):
+    p = people(spark, d).select("client_id", "entity_id", "gender").distinct()
+    return p.groupBy("client_id").pivot("gender", ["f", "m"]).agg(count_rows()).na.fill(0)
+
+
+@query("SELECT count(DISTINCT o_custkey) AS customers FROM orders")
+def bitmap_distinct(spark, d):
+    """An exact and mergeable distinct count of dense ids: one bitmap a bucket, joined by OR."""
+    ids = load_table(spark, d, "orders").select(F.bitmap_bucket_number("o_custkey").alias("bucket"), F.bitmap_bit_position("o_custkey").alias("bit"))
+    maps = ids.groupBy("bucket").agg(F.bitmap_construct_agg("bit").alias("map"))
+    return maps.agg(F.sum(F.bitmap_count("map")).alias("customers"))
+
+
+@query("SELECT p_name AS name, count(DISTINCT p_partkey % 10) AS silos FROM part GROUP BY 1")
+def catalogue_names(spark, d):
+    return load_table(spark, d, "part").groupBy(F.col("p_name").alias("name")).agg(F.count_distinct(F.col("p_partkey") % 10).alias("silos"))
+
+
+@query("SELECT role AS silo, count(*) AS n, count(DISTINCT text) AS texts FROM conversations GROUP BY 1")
+def text_silos(spark, d):
+    return load_table(spark, d, "conversations").groupBy(F.col("role").alias("silo")).agg(count_rows().alias("n"), F.count_distinct("text").alias("texts"))

@@ -9,14 +9,18 @@ from __future__ import annotations
 
 import itertools
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from silocard.config import EncoderConfig, FedConfig, LdpConfig, PurityConfig
 from silocard.functions.privacy import composition, ldp_flip_p, privatize
 from silocard.operators import estimate as E
+from silocard.operators import kernels
 from silocard.plans.materialize import stored
 from silocard.sources.fixtures import corrupt, roster
+from silocard.sources.tables import load_table
 
 #: The parameter lists of the experiments.
 EPS = (1.0, 2.0, 3.0, 4.0, 5.0, 10.0, 1000.0)
@@ -125,6 +129,37 @@ def at_full_size(spark, d, method: str, fraction: float, ks=tuple(range(330, 391
     return measured(spark, d, 360, spoilt, ks, [(method, fraction, flip, eps_ldp, 1000.0)], rounds=3)
 
 
+def catalogue(spark, d, ks=tuple(range(48, 81, 4))) -> DataFrame:
+    """Distinct product names over ten silos of the part table: the whole method on another table."""
+    config = EncoderConfig(strings=("name",), categories=(), num_hashes=8)
+    parts = load_table(spark, d, "part").select((F.col("p_partkey") % 10).cast("int").alias("client_id"), F.col("p_partkey").alias("record_id"), F.col("p_name").alias("name"))
+    once = parts.groupBy("client_id", "name").agg(F.min("record_id").alias("record_id"))
+    encoded = stored(privatize(once, config, LdpConfig(1000.0)), "encoded")
+    truth = parts.agg(F.count_distinct("name").alias("truth"))
+    return E.estimate_cardinality_federated(encoded, list(ks), FedConfig(rounds=2)).select("k_star", "purity", "plateau_width", "k_at_edge").crossJoin(truth)
+
+
+def vectors(spark, d, k: int = 10, length: int = 64, rounds: int = 3) -> DataFrame:
+    """The federated K-means core on real vectors of ten clients: inertia a round, which never rises."""
+    table = load_table(spark, d, "embeddings").select((F.col("vec_id") % 10).cast("int").alias("client_id"), "vec_id", "embedding").cache()
+    seeds = np.array([r.embedding for r in table.orderBy("vec_id").limit(k).collect()], np.float32)  # k rows
+    rows, c = [], seeds
+    for r in range(rounds):
+        sent = spark.sparkContext.broadcast(c)
+
+        def local(pdf):
+            x = np.stack(pdf.embedding.to_numpy()).astype(np.float32)
+            mine, size, cost = kernels.lloyd(x, sent.value, 1)
+            return pd.DataFrame({"vecs": [mine.tobytes()], "sizes": [size.astype(np.int64).tobytes()], "cost": [float(cost.sum())]})
+
+        got = table.groupBy("client_id").applyInPandas(local, "vecs binary, sizes binary, cost double").collect()
+        c, _ = kernels.aggregate([np.frombuffer(g.vecs, np.float32).reshape(k, length) for g in got], [np.frombuffer(g.sizes, np.int64) for g in got], c, "count_weighted")
+        c = c.astype(np.float32)
+        rows.append((r, round(sum(g.cost for g in got), 4)))
+    table.unpersist()
+    return spark.createDataFrame(rows, "round int, inertia double")
+
+
 def _small(spark, d, **more) -> DataFrame:
     return encoded_set(spark, d, 24, False, more.get("eps", 1000.0))
 
@@ -144,5 +179,7 @@ QUERIES = {
     "w4_fraction_by_eps_fed": fraction_by_eps_fed,
     "w5_flip_by_eps_fed": flip_by_eps_fed,
     "w6_flip_count": flip_count,
+    "w12_vectors": vectors,
+    "w13_catalogue": catalogue,
     "ablation": ablation,
 }
