@@ -256,7 +256,8 @@ def jaccard_components(docs: DataFrame, k: int = K, num: int = NUM, den: int = D
     nodes = stored(nodes_of(docs, k), "nodes")
     found = links(docs, nodes, k, num, den)
     named = nodes.filter("n > 0").join(found, "node", "left").select("doc_id", "n", F.coalesce("component", "node").alias("component"))
-    least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    # written apart, so that a component with very many documents is a side that Spark can split
+    least = stored(named.groupBy("component").agg(F.min("doc_id").alias("component_id")), "least-ids")
     linked = named.join(least, "component").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return linked.union(nodes.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
