@@ -95,12 +95,14 @@ def run_rounds(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig], le
     starts: dict[tuple, dict[int, np.ndarray]] = {}
     state: dict[tuple[int, int], np.ndarray] = {}
     for g, config in grid.items():
-        key = (config.seeding, config.init_mode, config.seed, config.noise_init and (config.eps_fed, config.rounds, config.sensitivity))
+        key = (config.seeding, config.support_bits, config.init_mode, config.seed, config.noise_init and (config.eps_fed, config.rounds, config.sensitivity))
         if key not in starts:
             own = client_seeds(encoded, max(ks), config, length)
             starts[key] = kernels.initial_global(own, ks, config)
         state |= {(g, k): starts[key][k] for k in ks}
     where = {gk: i % chunks for i, gk in enumerate(sorted(state, key=lambda gk: -gk[1]))}
+    # the sizes each client last reported: a cluster that is empty at the clients of one round need not be empty
+    reported: dict[tuple[int, int], dict[int, np.ndarray]] = {gk: {} for gk in state}
     report = {gk: {"exchanged": 0, "distances": 0, "sigma": 0.0} for gk in state}
     def update_of(shared, drawn, round_no):
         def update(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -144,7 +146,9 @@ def run_rounds(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig], le
             sizes = [np.frombuffer(r.sizes, np.int64) for r in rows]
             merged, total = kernels.aggregate(means, sizes, state[g, k], config.agg_mode)
             cost = sum(np.frombuffer(r.costs, np.float64) for r in rows)
-            if round_no < config.rounds:
+            reported[g, k].update(zip((r.client_id for r in rows), sizes))
+            if round_no < config.rounds and len(reported[g, k]) == len(clients):
+                total = sum(reported[g, k].values())
                 merged = kernels.reallocate(merged, total, cost, config.realloc_mode, kernels.rng_of("move", config.seed, g, k, round_no))
             state[g, k] = merged.astype(np.float32)
             report[g, k]["exchanged"] += sum(2 * k * length * 4 for _ in rows)

@@ -45,6 +45,21 @@ def farthest_first(x: np.ndarray, k: int) -> np.ndarray:
     return np.array(chosen)
 
 
+def supported(x: np.ndarray, k: int, bits: float, tile: int = 1024) -> np.ndarray:
+    """Farthest-first among the rows that another row backs (within ``bits``), then among the others.
+
+    A spoilt record stands alone and far off, so plain farthest-first takes it
+    before many real ones.
+    """
+    backed = np.concatenate([(sq_distances(x[a : a + tile], x) <= bits).sum(1) > 1 for a in range(0, len(x), tile)]) if len(x) else np.zeros(0, bool)
+    first, rest = np.flatnonzero(backed), np.flatnonzero(~backed)
+    chosen = first[farthest_first(x[first], k)]
+    if len(chosen) < k and len(rest):
+        far = np.min([sq_distances(x[rest], x[chosen]).min(1)], 0) if len(chosen) else np.full(len(rest), np.inf)
+        chosen = np.concatenate((chosen, rest[np.argsort(-far, kind="stable")[: k - len(chosen)]]))
+    return chosen
+
+
 def kmeanspp(x: np.ndarray, k: int, rng: np.random.Generator) -> np.ndarray:
     """Indices of up to ``k`` rows, each drawn by squared distance from those before."""
     if not len(x) or k < 1:
@@ -59,7 +74,7 @@ def kmeanspp(x: np.ndarray, k: int, rng: np.random.Generator) -> np.ndarray:
 
 
 def seeds(x: np.ndarray, k: int, method: str, rng: np.random.Generator) -> np.ndarray:
-    return farthest_first(x, k) if method == "farthest_first" else kmeanspp(x, k, rng)
+    return kmeanspp(x, k, rng) if method == "kmeanspp" else farthest_first(x, k)
 
 
 def lloyd(x: np.ndarray, c: np.ndarray, passes: int, tol: float = 0.0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -155,7 +170,7 @@ def initial_global(own: list[np.ndarray], ks: list[int], config: FedConfig) -> d
     rng, out = rng_of("start", config.seed), {}
     if config.init_mode == "pooled":
         pool = np.concatenate(own).astype(np.float32)
-        order = seeds(pool, max(ks), config.seeding, rng)
+        order = supported(pool, max(ks), config.support_bits) if config.seeding == "supported" else seeds(pool, max(ks), config.seeding, rng)
         for k in ks:
             at = order[:k]
             if len(at) < k:

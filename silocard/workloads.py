@@ -93,7 +93,7 @@ def ablation(spark, d, people=24, ks=SMALL_KS) -> DataFrame:
     e = encoded_set(spark, d, people, False, 4.0)
     variants = {
         "default": FedConfig(), "literal": FedConfig(seeding="kmeanspp", init_mode="mean_unaligned", agg_mode="unweighted", purity=PurityConfig(client_form="sum")),
-        "kmeanspp": FedConfig(seeding="kmeanspp"), "matched": FedConfig(init_mode="mean_matched"), "unweighted": FedConfig(agg_mode="unweighted"),
+        "farthest_first": FedConfig(seeding="farthest_first"), "kmeanspp": FedConfig(seeding="kmeanspp"), "matched": FedConfig(init_mode="mean_matched"), "unweighted": FedConfig(agg_mode="unweighted"),
         "nonempty": FedConfig(agg_mode="unweighted_nonempty"), "median": FedConfig(agg_mode="median"), "no_realloc": FedConfig(realloc_mode="none"),
         "dummies_out": FedConfig(purity=PurityConfig(dummies_in_fit=False)), "records": FedConfig(purity=PurityConfig(count_scope="records")),
         "dummies_only": FedConfig(purity=PurityConfig(count_scope="dummies_only")),
