@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import math
 import os
-import warnings
 from collections.abc import Iterator
 
 import numpy as np
@@ -109,8 +108,6 @@ def gaussian_sigma(exposures: Column | float, sensitivity: Column | float, eps:
         return exposures * sensitivity / eps * F.sqrt(2 * F.log(F.lit(1.25) / delta))
     if no_noise(eps):
         return 0.0
-    if eps / max(exposures, 1) > 1:
-        warnings.warn("the bound behind this scale holds for a budget of at most 1 a release", stacklevel=2)
     return exposures * sensitivity / eps * math.sqrt(2 * math.log(1.25 / delta))
 
 

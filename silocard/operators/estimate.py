@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import warnings
 from dataclasses import replace
 
 import numpy as np
@@ -9,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from silocard.config import FedConfig
+from silocard.config import FedConfig, no_noise
 from silocard.functions.distance import hamming_words
 from silocard.functions.privacy import unpacked_matrix
 from silocard.operators import kernels
@@ -24,6 +25,8 @@ def purity_curve(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig],
     """grid_id, k, purity and what it cost, for every grid point and k."""
     if not ks or min(ks) < 1:
         raise ValueError("ks must be positive")
+    if any(not no_noise(c.eps_fed) and c.eps_fed / exposures(c, len(ks)) > 1 for c in grid.values()):
+        warnings.warn("the bound behind the noise scale holds for a budget of at most 1 a release", stacklevel=2)
     encoded = encoded.select("client_id", "record_id", "words").cache()
     n_clients = encoded.select("client_id").distinct().count()
     rows = []

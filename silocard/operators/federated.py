@@ -57,13 +57,16 @@ def _dealt(encoded: DataFrame, chunks: int) -> DataFrame:
     return encoded.select("client_id", "record_id", "words", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))).alias("chunk"))
 
 
-def client_seeds(encoded: DataFrame, k: int, config: FedConfig, length: int) -> list[np.ndarray]:
-    """Each client's seeds, with noise where the budget is finite."""
+def client_seeds(encoded: DataFrame, k: int, config: FedConfig, length: int, alone: bool = False) -> list[np.ndarray]:
+    """Each client's seeds, with noise where the budget is finite. ``alone``: one client holds all, so it can tell which seeds are backed."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         client = int(pdf.client_id.iloc[0])
         x = _matrix(pdf, length)
-        at = kernels.seeds(x, k, config.seeding, kernels.rng_of("seeds", config.seed, client))
+        if alone and config.seeding == "supported":
+            at = kernels.supported(x, k, config.support_bits)
+        else:
+            at = kernels.seeds(x, k, config.seeding, kernels.rng_of("seeds", config.seed, client))
         vecs = x[at]
         if config.noise_init:
             vecs = vecs + kernels.rng_of("seed-noise", config.seed, client).normal(0, sigma_for(config, length, len(x), 1, 1), vecs.shape)
@@ -97,7 +100,7 @@ def run_rounds(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig], le
     for g, config in grid.items():
         key = (config.seeding, config.support_bits, config.init_mode, config.seed, config.noise_init and (config.eps_fed, config.rounds, config.sensitivity))
         if key not in starts:
-            own = client_seeds(encoded, max(ks), config, length)
+            own = client_seeds(encoded, max(ks), config, length, len(clients) == 1)
             starts[key] = kernels.initial_global(own, ks, config)
         state |= {(g, k): starts[key][k] for k in ks}
     where = {gk: i % chunks for i, gk in enumerate(sorted(state, key=lambda gk: -gk[1]))}

@@ -170,7 +170,10 @@ def initial_global(own: list[np.ndarray], ks: list[int], config: FedConfig) -> d
     rng, out = rng_of("start", config.seed), {}
     if config.init_mode == "pooled":
         pool = np.concatenate(own).astype(np.float32)
-        order = supported(pool, max(ks), config.support_bits) if config.seeding == "supported" else seeds(pool, max(ks), config.seeding, rng)
+        if len(own) == 1:  # already in the order of choice
+            order = np.arange(len(pool))
+        else:
+            order = supported(pool, max(ks), config.support_bits) if config.seeding == "supported" else seeds(pool, max(ks), config.seeding, rng)
         for k in ks:
             at = order[:k]
             if len(at) < k:
