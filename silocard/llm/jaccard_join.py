@@ -221,7 +221,8 @@ def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> Data
     """(node, component) of all nodes that are linked with another."""
     spark = docs.sparkSession
     keys = keys_of(docs, k, num, den, common_shingles(docs, k))
-    repeated = keys.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key")
+    repeated = stored(keys.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key"), "repeated-keys")
+    release(spark)  # so that the keys are on disk once at a time
     shared = stored(keys.join(repeated, "key", "left_semi").distinct(), "shared-keys")
     release(spark)
     by_hash = F.min_by("node", F.xxhash64("node")).alias("third")
