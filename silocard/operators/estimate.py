@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import warnings
+from collections.abc import Iterator
 from dataclasses import replace
 
 import numpy as np
@@ -75,41 +76,49 @@ def estimate_coarse_fine(encoded: DataFrame, low: int, high: int, config: FedCon
     return estimate(curve, {0: config}, curve.count())
 
 
-def candidate_pairs(encoded: DataFrame, radius: int, length: int, tables: int = 8, bits: int = 16, seed: str = "block") -> DataFrame:
-    """Pairs of filters within ``radius`` bits that agree on the sampled bits of some table: (a, b, apart).
+def near_pairs(encoded: DataFrame, radius: int, length: int, seed: str = "block") -> DataFrame:
+    """All pairs of filters within ``radius`` bits, and no others: (a, b, apart).
 
-    Equal filters are one node first, so a hot group of copies makes no pairs.
+    The bits are dealt to ``radius // 2 + 1`` segments. Filters that differ by at
+    least two bits in every segment are more than ``radius`` apart, so a pair
+    within it meets where one side's segment is the other's with at most one bit
+    turned. Equal filters are one node first, so a hot group of copies makes no
+    pairs.
     """
     nodes = encoded.groupBy("words").agg(F.min("record_id").alias("node"))
-    keys = []
-    for t in range(tables):
-        at = np.sort(kernels.rng_of(seed, t).permutation(length)[:bits])
-        keys.append(F.concat(*[F.getbit(F.element_at("words", int(p) // 64 + 1), F.lit(int(p) % 64)).cast("string") for p in at], F.lit(f"|{t}")))
-    spread = nodes.select("node", "words", F.explode(F.array(*keys)).alias("bucket"))
-    left, right = spread.alias("l"), spread.alias("r")
-    pairs = left.join(right, F.expr("l.bucket = r.bucket AND l.node < r.node")).select(
-        F.col("l.node").alias("a"), F.col("r.node").alias("b"), hamming_words(F.col("l.words"), F.col("r.words")).alias("apart")
-    )
-    return pairs.filter(F.col("apart") <= radius).distinct()
+    segments = np.array_split(kernels.rng_of(seed).permutation(length), max(radius // 2 + 1, -(-length // 62)))  # a segment fits a long
+
+    def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            x = unpacked_matrix(pdf.words, length).astype(np.int64)
+            values = np.stack([(x[:, part] << np.arange(len(part))).sum(1) for part in segments], 1)
+            yield pd.DataFrame({"node": np.repeat(pdf.node.to_numpy(), len(segments)), "segment": np.tile(np.arange(len(segments)), len(pdf)), "value": values.ravel()})
+
+    spread = nodes.mapInPandas(cut, "node long, segment int, value long")
+    turned = F.array(F.lit(0).cast("long"), *[F.lit(1 << b).cast("long") for b in range(max(map(len, segments)))])
+    probes = spread.select(F.col("node").alias("a"), "segment", F.explode(F.transform(turned, lambda m: F.col("value").bitwiseXOR(m))).alias("value"))
+    met = probes.join(spread.withColumnRenamed("node", "b"), ["segment", "value"]).filter("a < b").select("a", "b").distinct()
+    left, right = nodes.select(F.col("node").alias("a"), F.col("words").alias("x")), nodes.select(F.col("node").alias("b"), F.col("words").alias("y"))
+    return met.join(left, "a").join(right, "b").select("a", "b", hamming_words(F.col("x"), F.col("y")).alias("apart")).filter(F.col("apart") <= radius)
 
 
-def count_components(encoded: DataFrame, radius: int, length: int = 500, tables: int = 8, bits: int = 16) -> DataFrame:
+def count_components(encoded: DataFrame, radius: int, length: int = 500) -> DataFrame:
     """Entities as connected components of filters within a radius: one row, n_components."""
-    linked = connected_components(candidate_pairs(encoded, radius, length, tables, bits).select("a", "b"))
+    linked = connected_components(near_pairs(encoded, radius, length).select("a", "b"))
     return encoded.agg(F.count_distinct("words").alias("n_filters")).crossJoin(
         linked.agg(F.count(F.lit(1)).alias("n_linked"), F.count_distinct("component").alias("n_linked_components"))
     ).select("n_filters", (F.col("n_filters") - F.col("n_linked") + F.col("n_linked_components")).alias("n_components"))
 
 
-def estimate_cardinality_blocked(encoded: DataFrame, radius: int, config: FedConfig, length: int = 500, tables: int = 8, bits: int = 16, most: int = 12) -> DataFrame:
-    """Sum of local estimates over blocks: components of near filters, each scored by purity over k = 1..``most``.
+def estimate_cardinality_blocked(encoded: DataFrame, radius: int, config: FedConfig, length: int = 500) -> DataFrame:
+    """Sum of local estimates over blocks: components of near filters, each scored by purity over every k up to its distinct filters.
 
     Filters of different clients meet here, as in the central baseline, so this
     is for perturbed filters only. Work grows with the records, not with
     records times entities. An entity that falls into two blocks counts twice.
     """
     nodes = encoded.groupBy("words").agg(F.min("record_id").alias("node"))
-    found = connected_components(candidate_pairs(encoded, radius, length, tables, bits).select("a", "b"))
+    found = connected_components(near_pairs(encoded, radius, length).select("a", "b"))
     named = encoded.join(nodes, "words").join(found, "node", "left").select(F.coalesce("component", "node").alias("block"), "record_id", "words")
 
     def local(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -117,7 +126,7 @@ def estimate_cardinality_blocked(encoded: DataFrame, radius: int, config: FedCon
         purity = replace(config.purity, count_scope="records")
         refs, dummies, owner = kernels.dummies_of(x, purity.dummy_flip_p, purity, config.seed, int(pdf.block.iloc[0]))
         fit, best, k_star = np.concatenate((x, dummies)), -1.0, 1
-        order = kernels.farthest_first(x, most)
+        order = kernels.farthest_first(x, len(x))  # stops at the distinct filters
         for k in range(1, len(order) + 1):
             c, _, _ = kernels.lloyd(fit, x[order[:k]], 5)
             _, value = kernels.purity(x, refs, dummies, owner, c, purity)
