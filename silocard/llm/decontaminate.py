@@ -4,10 +4,13 @@ Both sides are sets of ``k``-word shingles. Documents fall into partitions by se
 size, items likewise. Within a pair of partitions the containment threshold t
 turns into the Jaccard threshold ``t / (u / q + 1 - t)`` (u: largest document, q:
 smallest item), and the signature is tuned to it: with bands of one row, as many
-bins as bring the chance to miss a pair at the threshold below ``miss``. A
-signature is a one-permutation MinHash, the least hash in each bin, so a long
-document costs one pass whatever its number of bins. A document and an item that
-share a bin's value are a candidate; candidates are verified on the whole sets.
+bins as bring the chance to miss a pair at the threshold below ``miss``; what a
+fuller bin hides counts. A signature is a one-permutation MinHash, the least hash
+in each bin, so a long document costs one pass whatever its number of bins. A
+document and an item that share a bin's value are a candidate; candidates are
+verified on the whole sets. Items below ``SMALL`` shingles fill too few bins for
+that chance: all their shingles are looked up among all of the document's, and
+none is missed.
 
 The items are the query side. They are read in blocks of ``block`` items, so what
 is sent to the executors has a bound whatever the size of the benchmark; documents
@@ -33,13 +36,18 @@ from pyspark.sql import functions as F
 
 from silocard.llm.shingles import PUNCTUATED, Shingler, byte_views
 
-WORDS, CONTAINMENT, MISS, BLOCK = 5, 0.8, 1e-6, 20_000
+WORDS, CONTAINMENT, MISS, BLOCK, SMALL = 5, 0.8, 1e-6, 20_000, 16
 
 
 def bins_for(doc_size: int, item_size: int, threshold: float, miss: float) -> int:
     """Bins with one row a band for documents up to ``doc_size`` and items from ``item_size``."""
     jaccard = min(threshold / (doc_size / item_size + 1 - threshold), 1 - 1e-9)
-    return max(1, math.ceil(math.log(miss) / math.log1p(-jaccard)))
+    bins = max(1, math.ceil(math.log(miss) / math.log1p(-jaccard)))
+    need, union = math.ceil(threshold * item_size - 1e-9), doc_size + (1 - threshold) * 2 * item_size
+    # a shared shingle shows if it is the least of its bin; each of the ``need`` shared ones may be hidden by others
+    while (1 + math.expm1(-union / bins) * bins / union) ** need > miss:
+        bins += bins // 16 + 1
+    return bins
 
 
 def signature(hashes: np.ndarray, bins: int) -> np.ndarray:
@@ -55,19 +63,24 @@ class Search:
         self.items, self.threshold, self.miss = items, threshold, miss
         self.classes: dict[int, list[int]] = {}
         for i, item in enumerate(items):
-            if len(item):
+            if len(item) >= SMALL:
                 self.classes.setdefault(len(item).bit_length(), []).append(i)
         self.index: dict[tuple[int, int], tuple[int, np.ndarray, np.ndarray]] = {}
+        self.small = self.table([(item, i) for i, item in enumerate(items) if 0 < len(item) < SMALL])
+
+    @staticmethod
+    def table(held: list[tuple[np.ndarray, int]]) -> tuple[np.ndarray, np.ndarray]:
+        """Values in order, and the item of each."""
+        values = np.concatenate([np.empty(0, np.uint64), *(s for s, _ in held)])
+        owners = np.concatenate([np.empty(0, np.int64), *(np.full(len(s), i) for s, i in held)])
+        order = np.argsort(values, kind="stable")
+        return values[order], owners[order]
 
     def part(self, doc_class: int, item_class: int) -> tuple[int, np.ndarray, np.ndarray]:
         key = doc_class, item_class
         if key not in self.index:
             bins = bins_for((1 << doc_class) - 1, 1 << (item_class - 1), self.threshold, self.miss)
-            signed = [(signature(self.items[i], bins), i) for i in self.classes[item_class]]
-            values = np.concatenate([s for s, _ in signed])
-            owners = np.concatenate([np.full(len(s), i) for s, i in signed])
-            order = np.argsort(values, kind="stable")
-            self.index[key] = bins, values[order], owners[order]
+            self.index[key] = bins, *self.table([(signature(self.items[i], bins), i) for i in self.classes[item_class]])
         return self.index[key]
 
     def matches(self, doc: np.ndarray) -> list[tuple[int, int]]:
@@ -75,12 +88,13 @@ class Search:
         found: set[int] = set()
         if not len(doc):
             return []
-        doc_class = len(doc).bit_length()
+        doc_class, sides = len(doc).bit_length(), [(doc, *self.small)]
         for item_class in self.classes:
             if (1 << (item_class - 1)) * self.threshold > len(doc):
                 continue
             bins, values, owners = self.part(doc_class, item_class)
-            own = signature(doc, bins)
+            sides.append((signature(doc, bins), values, owners))
+        for own, values, owners in sides:
             low, high = np.searchsorted(values, own), np.searchsorted(values, own, "right")
             for a, b in zip(low[high > low], high[high > low]):
                 found.update(owners[a:b].tolist())

@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 
 from silocard.config import FedConfig
+from silocard.llm import decontaminate
 from silocard.operators.estimate import estimate_cardinality_blocked, near_pairs
 
 
@@ -40,3 +41,13 @@ def test_a_block_of_more_than_twelve_people(spark):
         bits[10 * i : 10 * i + 10, 22 * i : 22 * i + 22] ^= 1
     row = estimate_cardinality_blocked(encoded_of(spark, bits), 45, FedConfig()).first()
     assert row.n_blocks == 1 and row.k_star == people
+
+
+@pytest.mark.parametrize("size", [1, 2, 5, 15, 16, 40])
+def test_items_of_any_size_are_found_in_long_documents(size):
+    rng = np.random.default_rng(size)
+    items = [np.sort(rng.integers(0, 2**64, size, np.uint64)) for _ in range(400)]
+    search = decontaminate.Search(items, 0.8, decontaminate.MISS)
+    for i, item in enumerate(items):
+        doc = np.unique(np.concatenate((rng.integers(0, 2**64, 1000, np.uint64), item[: -(-8 * size // 10)])))
+        assert search.matches(doc) == [(i, -(-8 * size // 10))]
