@@ -9,10 +9,10 @@ is the best, the second the second best, and so on (:func:`nbest`).
 
 No piece reaches across the start of a run of space marks, so the lattice falls
 into segments. Texts are encoded segment-wise: the distinct segments of a chunk
-share one vectorised forward pass. There the second-best score needs no queue:
-with exact heuristics the second path leaves the best one once, where that costs
-least, and follows best edges from there (:meth:`Lattice.best`). A whole text's
-second best leaves in the segment where it is cheapest.
+share one vectorised forward pass, which also tells how much a segment's second
+path costs (:meth:`Lattice.best`). The ``n`` best paths of a text leave the best
+one in no more than the ``n - 1`` segments where that costs least, so A-star runs
+in those alone, and their paths are merged (:func:`least_sums`).
 
 Decoding joins the pieces' bytes, turns space marks into spaces and drops the
 first. It gives the text back unless the text holds the space mark itself.
@@ -37,6 +37,8 @@ from pyspark.sql import functions as F
 
 MODEL, MARK = "/opt/tokenizers/piece_bpe_32k.model", "▁"
 CHUNK, ROWS, REMEMBERED = 2_000_000, 4096, 400_000
+#: Best paths of each text, and ids in a batch that goes back to Spark.
+PATHS, FLAT = 8, 2_000_000
 _SEED, _MULTIPLY = np.uint64(0x2545F4914F6CDD1D), np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -207,24 +209,33 @@ def segments_of(text: str) -> list[str]:
 
 
 def nbest(lattice: Lattice, text: str, n: int) -> list[tuple[float, list[int]]]:
-    """The ``n`` best paths of a text, best first: forward Viterbi, then A-star from the end."""
+    """The ``n`` best paths of a text, best first."""
     s = marked(text)
-    if not s:
-        return [(0.0, [])]
+    return a_star(lattice, s, n) if s else [(0.0, [])]
+
+
+def a_star(lattice: Lattice, s: str, n: int) -> list[tuple[float, list[int]]]:
+    """The ``n`` best paths of a marked text: forward Viterbi, then A-star from the end.
+
+    Of equal scores the path nearest to the start goes on, so ties are completed one
+    by one, the one with the longer last piece first.
+    """
     size = len(s)
-    edges: list[list[tuple[int, float, list[int]]]] = [[] for _ in range(size + 1)]
-    high = [0.0] + [float("-inf")] * size
-    for end in range(1, size + 1):
+
+    def edges(end: int) -> Iterator[tuple[int, float, list[int]]]:
         for start in range(max(0, end - lattice.longest), end):
             piece = lattice.pieces.get(s[start:end])
             if piece is not None:
-                edges[end].append((start, piece[1], [piece[0]]))
+                yield start, piece[1], [piece[0]]
             elif end - start == 1:
-                edges[end].append((start, lattice.floor, lattice.single(s[start])))
-        high[end] = max(high[a] + w for a, w, _ in edges[end])
-    queue, tick, found = [(-high[size], 0, size, 0.0, None)], 0, []
+                yield start, lattice.floor, lattice.single(s[start])
+
+    high = [0.0] + [float("-inf")] * size
+    for end in range(1, size + 1):
+        high[end] = max(high[a] + w for a, w, _ in edges(end))
+    queue, tick, found = [(-high[size], size, 0, 0.0, None)], 0, []
     while queue and len(found) < n:
-        _, _, at, tail, path = heapq.heappop(queue)
+        _, at, _, tail, path = heapq.heappop(queue)
         if at == 0:
             ids = []
             while path is not None:
@@ -232,9 +243,24 @@ def nbest(lattice: Lattice, text: str, n: int) -> list[tuple[float, list[int]]]:
                 path = path[1]
             found.append((tail, ids))
             continue
-        for start, worth, ids in edges[at]:
+        for start, worth, ids in edges(at):
             tick += 1
-            heapq.heappush(queue, (-(tail + worth + high[start]), tick, start, tail + worth, (ids, path)))
+            heapq.heappush(queue, (-round(tail + worth + high[start], 9), start, tick, tail + worth, (ids, path)))
+    return found
+
+
+def least_sums(lists: list[list[float]], n: int) -> list[tuple[float, tuple[int, ...]]]:
+    """The ``n`` least sums of one number from each ascending list, with the places taken."""
+    first = (0,) * len(lists)
+    queue, met, found = [(sum(x[0] for x in lists), first)], {first}, []
+    while queue and len(found) < n:
+        total, at = heapq.heappop(queue)
+        found.append((total, at))
+        for i, own in enumerate(lists):
+            further = (*at[:i], at[i] + 1, *at[i + 1 :])
+            if further[i] < len(own) and further not in met:
+                met.add(further)
+                heapq.heappush(queue, (total + own[further[i]] - own[at[i]], further))
     return found
 
 
@@ -249,6 +275,7 @@ class Encoder:
         self.known: dict[str, int] = {}
         self.ids: list[np.ndarray] = []
         self.score = self.gap = np.empty(0)
+        self.others: dict[tuple[str, int], list[tuple[float, np.ndarray]]] = {}
 
     def rows(self, segments: list[str]) -> np.ndarray:
         """Where each of the distinct ``segments`` is kept."""
@@ -264,14 +291,28 @@ class Encoder:
 
     def __call__(self, texts: list[str | None]) -> Iterator[tuple[np.ndarray, float, float | None]]:
         """ids, best score and second-best score of each text."""
+        for found in self.paths(texts, 2):
+            yield found[0][1], found[0][0], found[1][0] if len(found) > 1 else None
+
+    def paths(self, texts: list[str | None], n: int) -> Iterator[list[tuple[float, np.ndarray]]]:
+        """Score and ids of the ``n`` best paths of each text, best first."""
         a = held = 0
         for b, text in enumerate(texts):
             held += len(text or "")
             if held >= CHUNK or b == len(texts) - 1:
-                yield from self.chunk(texts[a : b + 1])
+                yield from self.chunk(texts[a : b + 1], n)
                 a, held = b + 1, 0
 
-    def chunk(self, texts: list[str | None]) -> Iterator[tuple[np.ndarray, float, float | None]]:
+    def ways(self, segment: str, best: np.ndarray, n: int) -> list[tuple[float, np.ndarray]]:
+        """What each of the ``n`` best paths of a segment scores less than the best, and its ids."""
+        key = segment, n
+        if key not in self.others:
+            found = a_star(self.lattice, segment, n)
+            top, own = found[0][0], best.tolist()
+            self.others[key] = [(0.0, best), *((top - s, np.array(ids, np.int32)) for s, ids in found if ids != own)][:n]
+        return self.others[key]
+
+    def chunk(self, texts: list[str | None], n: int) -> Iterator[list[tuple[float, np.ndarray]]]:
         cut = [segments_of(t or "") for t in texts]
         codes, distinct = pd.factorize(np.array([s for own in cut for s in own], object))
         kept = self.rows(list(distinct))
@@ -284,16 +325,34 @@ class Encoder:
             mine = codes[at : at + len(own)]
             at += len(own)
             if not len(mine):
-                yield np.empty(0, np.int32), 0.0, None
+                yield [(0.0, np.empty(0, np.int32))]
                 continue
-            n = sizes[mine]
-            places = np.repeat(begin[mine] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            total, less = float(score[mine].sum()), float(gap[mine].min())
-            yield flat[places], total, total - less if np.isfinite(less) else None
-
-
-def encode(docs: DataFrame, path: str = MODEL) -> DataFrame:
-    """doc_id, ids, score, second_score, decodes for every row of ``docs(doc_id, text)``; ``decodes``: decoding the ids gives the text."""
+            many = sizes[mine]
+            ends = np.cumsum(many)
+            places = np.repeat(begin[mine] - (ends - many), many) + np.arange(int(many.sum()))
+            best, total, less = flat[places], float(score[mine].sum()), gap[mine]
+            left = np.argpartition(less, n - 2)[: n - 1] if 1 < n <= len(less) else np.arange(len(less) if n > 1 else 0)
+            left = np.sort(left[np.isfinite(less[left])])
+            ways = [self.ways(own[i], ids[mine[i]], n) for i in left.tolist()]
+            found = []
+            for cost, taken in least_sums([[x for x, _ in w] for w in ways], n):
+                parts, a = [], 0
+                for i, w, x in zip(left.tolist(), ways, taken):
+                    if x:
+                        parts += [best[a : ends[i] - many[i]], w[x][1]]
+                        a = ends[i]
+                found.append((total - cost, np.concatenate((*parts, best[a:])) if parts else best))
+            yield found
+
+
+def encode(docs: DataFrame, path: str = MODEL, n: int = PATHS) -> DataFrame:
+    """doc_id, ids, score, second_score, decodes, scores, paths for every row of ``docs(doc_id, text)``.
+
+    ``scores`` and ``paths`` are those of the ``n`` best paths, best first; the
+    first is ``ids``. ``decodes``: decoding the ids gives the text.
+    """
+    kind = dict(docs.dtypes)["doc_id"]
+    schema = f"doc_id {kind}, ids array<int>, score double, second_score double, decodes boolean, scores array<double>, paths array<array<int>>"
     shared = docs.sparkSession.sparkContext.broadcast(read_model(path))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -302,16 +361,31 @@ def encode(docs: DataFrame, path: str = MODEL) -> DataFrame:
             for a in range(0, len(batch), 1000):
                 part = batch.slice(a, 1000)
                 texts = part.column(1).to_pylist()
-                rows = list(encoder(texts))
-                same = [encoder.lattice.decode(ids) == (t or "").encode() for (ids, _, _), t in zip(rows, texts)]
-                ends = np.concatenate(([0], np.cumsum([len(r[0]) for r in rows]))).astype(np.int32)
-                flat = np.concatenate([r[0] for r in rows]).astype(np.int32)
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat)), pa.array([r[1] for r in rows], pa.float64()),
-                     pa.array([r[2] for r in rows], pa.float64()), pa.array(same, pa.bool_())], ["doc_id", "ids", "score", "second_score", "decodes"])
+                rows, same, held, first = [], [], 0, 0
+                for i, found in enumerate(encoder.paths(texts, n)):
+                    rows.append(found)
+                    same.append(encoder.lattice.decode(found[0][1]) == (texts[i] or "").encode())
+                    held += sum(len(ids) for _, ids in found)
+                    if held > FLAT or i == len(texts) - 1:
+                        yield batch_of(part.column(0).slice(first, len(rows)), rows, same)
+                        rows, same, held, first = [], [], 0, i + 1
 
-    kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, ids array<int>, score double, second_score double, decodes boolean")
+    def batch_of(keys: pa.Array, rows: list[list[tuple[float, np.ndarray]]], same: list[bool]) -> pa.RecordBatch:
+        def lists(values: pa.Array, sizes: list[int]) -> pa.ListArray:
+            return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))).astype(np.int32)), values)
+
+        def flat(arrays: list[np.ndarray]) -> pa.ListArray:
+            return lists(pa.array(np.concatenate(arrays).astype(np.int32)), [len(x) for x in arrays])
+
+        sizes = [len(r) for r in rows]
+        scores = pa.array([s for r in rows for s, _ in r], pa.float64())
+        columns = [
+            keys, flat([r[0][1] for r in rows]), pa.array([r[0][0] for r in rows], pa.float64()), pa.array([r[1][0] if len(r) > 1 else None for r in rows], pa.float64()),
+            pa.array(same, pa.bool_()), lists(scores, sizes), lists(flat([ids for r in rows for _, ids in r]), sizes),
+        ]
+        return pa.RecordBatch.from_arrays(columns, ["doc_id", "ids", "score", "second_score", "decodes", "scores", "paths"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, schema)
 
 
 def nbest_encode(docs: DataFrame, n: int, path: str = MODEL) -> DataFrame:
@@ -342,7 +416,8 @@ def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
 
 
 def digest(encoded: DataFrame) -> DataFrame:
-    """doc_id, n_ids, score, second_score, decodes, ids_hash of :func:`encode`'s rows."""
+    """doc_id, n_ids, score, second_score, decodes, ids_hash, scores, path_hashes of :func:`encode`'s rows."""
     return encoded.select(
-        "doc_id", F.size("ids").cast("long").alias("n_ids"), "score", "second_score", "decodes", F.xxhash64("ids").alias("ids_hash")
-    )
+        "doc_id", F.size("ids").cast("long").alias("n_ids"), "score", "second_score", "decodes", F.xxhash64("ids").alias("ids_hash"),
+        "scores", F.transform("paths", lambda x: F.xxhash64(x)).alias("path_hashes"),
+    )
