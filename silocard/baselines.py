@@ -12,7 +12,7 @@ from silocard.functions.prng import sql_u32, u32
 from silocard.methods import ENC, EPS, few, few_encoded, people
 from silocard.operators import kmeans as K
 from silocard.operators.components import connected_components
-from silocard.sources.fixtures import corrupt
+from silocard.sources.fixtures import corrupt, roster
 from silocard.sources.tables import events, load_table
 
 QUERIES: dict = {}
@@ -63,14 +63,14 @@ def hll_expression_estimate(spark, d):
 @query()
 def hll_builtin(spark, d):
     """One sketch a silo, merged: estimate of people seen anywhere, next to the exact count."""
-    r = people(spark, d)
+    r = roster(spark, d, None)
     silos = r.groupBy("client_id").agg(F.hll_sketch_agg("entity_id", F.lit(12)).alias("sketch"))
     return silos.agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("estimate")).crossJoin(r.agg(F.count_distinct("entity_id").alias("exact")))
 
 
 @query()
 def theta_builtin(spark, d):
-    r = people(spark, d)
+    r = roster(spark, d, None)
     silos = r.groupBy("client_id").agg(F.theta_sketch_agg("entity_id").alias("sketch"))
     return silos.agg(F.theta_sketch_estimate(F.theta_union_agg("sketch")).alias("estimate")).crossJoin(r.agg(F.count_distinct("entity_id").alias("exact")))
 

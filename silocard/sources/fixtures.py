@@ -20,9 +20,11 @@ def _name(kind: str, key: Column, syllables: int) -> Column:
     return F.concat(*[F.element_at(table, (F.conv(F.substring(hexed, i + 1, 1), 16, 10).cast("int") + 1)) for i in range(syllables)])
 
 
-def roster(spark: SparkSession, sf_dir: str, people: int = PEOPLE, clients: int = CLIENTS, one_per_client: bool = False) -> DataFrame:
-    """client_id, record_id, entity_id, given, surname, gender, postcode, suburb: one row an order, or a person and client."""
-    orders = load_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey").filter(F.col("o_custkey") < people)
+def roster(spark: SparkSession, sf_dir: str, people: int | None = PEOPLE, clients: int = CLIENTS, one_per_client: bool = False) -> DataFrame:
+    """client_id, record_id, entity_id, given, surname, gender, postcode, suburb: one row an order, or a person and client. ``people`` None: all."""
+    orders = load_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
+    if people is not None:
+        orders = orders.filter(F.col("o_custkey") < people)
     customers = load_table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey")
     nations = load_table(spark, sf_dir, "nation").select("n_nationkey", "n_name")
     key = F.col("o_custkey")

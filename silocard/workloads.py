@@ -108,7 +108,7 @@ def flip_count(spark, d) -> DataFrame:
     from silocard.functions.privacy import flip_mask
 
     p = ldp_flip_p(3.0)
-    r = roster(spark, d).select(F.size(flip_mask(p, 500, "ldp", F.col("record_id"))).alias("f"))
+    r = roster(spark, d, None).select(F.size(flip_mask(p, 500, "ldp", F.col("record_id"))).alias("f"))
     return r.agg(F.round(F.avg("f"), 4).alias("observed")).withColumn("expected", F.lit(round(composition(3.0, 500, 1)["expected_flips"], 4)))
 
 

@@ -2,7 +2,9 @@
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
+from silocard import baselines
 from silocard.config import FedConfig
 from silocard.llm import decontaminate, pieces
 from silocard.operators.estimate import estimate_cardinality_blocked, near_pairs
@@ -73,3 +75,14 @@ def test_a_star_completes_ties_one_by_one():
     lattice = pieces.Lattice(pieces.read_model())
     found = pieces.a_star(lattice, pieces.MARK + "ab" * 2000, 8)
     assert len(found) == 8 and [s for s, _ in found] == sorted((s for s, _ in found), reverse=True)
+
+
+@pytest.mark.parametrize("name", ["hll_builtin", "theta_builtin"])
+def test_sketches_see_all_orders(spark, sf, name):
+    people = spark.read.parquet(f"{sf}/orders.parquet").join(spark.read.parquet(f"{sf}/customer.parquet"), F.expr("o_custkey = c_custkey")).select("o_custkey").distinct().count()
+    small = "/root/testdata/sf0.01"
+    more = spark.read.parquet(f"{small}/orders.parquet").join(spark.read.parquet(f"{small}/customer.parquet"), F.expr("o_custkey = c_custkey")).select("o_custkey").distinct().count()
+    assert more > 360
+    for d, n in ((sf, people), (small, more)):
+        row = baselines.QUERIES[name](spark, d).first()
+        assert row.exact == n and abs(row.estimate - n) < 0.1 * n
