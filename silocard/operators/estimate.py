@@ -76,6 +76,25 @@ def estimate_coarse_fine(encoded: DataFrame, low: int, high: int, config: FedCon
     return estimate(curve, {0: config}, curve.count())
 
 
+def k_bounds(encoded: DataFrame) -> tuple[int, int]:
+    """The most distinct filters of a client, and those of all: what the data allow where a client holds a person once."""
+    own = encoded.groupBy("client_id").agg(F.count_distinct("words").alias("n")).agg(F.max("n")).first()[0]
+    return max(1, own or 0), max(1, encoded.agg(F.count_distinct("words")).first()[0])
+
+
+def searched_curve(curve, encoded: DataFrame, low: int, high: int, grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
+    """A stride over the range for all grid points, then every k around each point's best; ``curve`` is :func:`purity_curve` or :func:`central_curve`."""
+    stride = max(1, round((high - low) ** 0.5))
+    coarse = sorted({*range(low, high + 1, stride), high})
+    out = curve(encoded, coarse, grid, length)
+    best = {r.grid_id: r.k_star for r in choose_k(out, max(c.purity.tie_tol for c in grid.values()), ("grid_id",)).collect()}
+    for k in sorted(set(best.values())):
+        near = sorted(set(range(max(low, k - stride + 1), min(high, k + stride - 1) + 1)) - set(coarse))
+        if near:
+            out = out.union(curve(encoded, near, {g: c for g, c in grid.items() if best[g] == k}, length))
+    return out
+
+
 def near_pairs(encoded: DataFrame, radius: int, length: int, seed: str = "block") -> DataFrame:
     """All pairs of filters within ``radius`` bits, and no others: (a, b, apart).
 

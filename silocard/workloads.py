@@ -1,8 +1,8 @@
 """The experiments, re-expressed on the given tables: estimates over the parameter grids, beside the truth.
 
-Each workload has a small form (24 people, a chosen subset of the grid) that the
-registry runs, and takes the full lists as arguments. Nothing here is tuned to
-the truth; the truth is only a column of the result.
+The registry runs w1 to w5 on 24 people over the full lists, with the range of k
+taken from the data. Nothing here is tuned to the truth; the truth is only a
+column of the result.
 """
 
 from __future__ import annotations
@@ -26,8 +26,8 @@ from silocard.sources.tables import load_table
 EPS = (1.0, 2.0, 3.0, 4.0, 5.0, 10.0, 1000.0)
 FLIPS = tuple(round(0.02 * i, 2) for i in range(17))
 FRACTIONS = tuple(round(0.1 * i, 1) for i in range(1, 11))
-#: What the registry runs: fewer points, 24 people.
-SMALL_EPS, SMALL_FLIPS, SMALL_FRACTIONS, SMALL_KS = (2.0, 4.0, 1000.0), (0.04, 0.08, 0.3), (0.1, 0.5, 1.0), tuple(range(16, 37, 2))
+#: The ks of single estimates on 24 people.
+SMALL_KS = tuple(range(16, 37, 2))
 RESULT = "fixture string, method string, client_fraction double, flip_p double, eps_ldp double, eps_fed double, k_star int, truth long, purity double, plateau_width long, k_at_edge boolean"
 
 
@@ -37,7 +37,10 @@ def encoded_set(spark: SparkSession, d: str, people: int, spoilt: bool, eps_ldp:
 
 
 def measured(spark: SparkSession, d: str, people: int, spoilt: bool, ks, points: list[tuple[str, float, float, float, float]], **fed) -> DataFrame:
-    """Estimates of points (method, fraction, flip, eps_ldp, eps_fed): all points with the same local budget share one encoded set and one job a round."""
+    """Estimates of points (method, fraction, flip, eps_ldp, eps_fed): all points with the same local budget share one encoded set and one job a round.
+
+    ``ks`` None: from the data, by the coarse and fine search.
+    """
     truth = roster(spark, d, people).agg(F.count_distinct("entity_id")).first()[0]
     rows = []
     for eps in sorted({p[3] for p in points}):
@@ -47,8 +50,9 @@ def measured(spark: SparkSession, d: str, people: int, spoilt: bool, ks, points:
             if not own:
                 continue
             grid = {i: FedConfig(client_fraction=p[1], eps_fed=p[4], purity=PurityConfig(dummy_flip_p=p[2]), **fed) for i, p in enumerate(own)}
-            curve = (E.purity_curve if method == "federated" else E.central_curve)(encoded, list(ks), grid)
-            for r in E.estimate(curve, grid, len(ks)).collect():
+            of = E.purity_curve if method == "federated" else E.central_curve
+            curve = E.searched_curve(of, encoded, *E.k_bounds(encoded), grid) if ks is None else of(encoded, list(ks), grid)
+            for r in E.estimate(curve, grid, curve.select("k").distinct().count()).collect():
                 p = own[r.grid_id]
                 rows.append(("corrupted" if spoilt else "clean", method, p[1], p[2], eps, p[4], r.k_star, truth, r.purity, r.plateau_width, r.k_at_edge))
     return spark.createDataFrame(rows, RESULT)
@@ -58,32 +62,32 @@ def both(spark, d, people, ks, points, **fed) -> DataFrame:
     return measured(spark, d, people, False, ks, points, **fed).union(measured(spark, d, people, True, ks, points, **fed))
 
 
-def flip_by_fraction(spark, d, people=24, ks=SMALL_KS, flips=SMALL_FLIPS, fractions=SMALL_FRACTIONS) -> DataFrame:
+def flip_by_fraction(spark, d, people=24, ks=None, flips=FLIPS, fractions=FRACTIONS) -> DataFrame:
     """No noise: dummy flip probability by client fraction, and the central baseline."""
     points = [("federated", f, p, 1000.0, 1000.0) for f, p in itertools.product(fractions, flips)] + [("central", 1.0, p, 1000.0, 1000.0) for p in flips]
     return both(spark, d, people, ks, points)
 
 
-def flip_by_eps_ldp(spark, d, people=24, ks=SMALL_KS, flips=SMALL_FLIPS[:2], budgets=SMALL_EPS, fractions=(0.1, 0.5)) -> DataFrame:
+def flip_by_eps_ldp(spark, d, people=24, ks=None, flips=FLIPS, budgets=EPS, fractions=(0.1, 0.5)) -> DataFrame:
     points = [(m, f, p, e, 1000.0) for (m, f), p, e in itertools.product([("central", 1.0), *(("federated", f) for f in fractions)], flips, budgets)]
     return both(spark, d, people, ks, points)
 
 
-def fraction_by_eps_ldp(spark, d, people=24, ks=SMALL_KS, fractions=SMALL_FRACTIONS, budgets=SMALL_EPS, flip_clean=0.04, flip_spoilt=0.06) -> DataFrame:
+def fraction_by_eps_ldp(spark, d, people=24, ks=None, fractions=FRACTIONS, budgets=EPS, flip_clean=0.04, flip_spoilt=0.06) -> DataFrame:
     def points(p):
         return [("federated", f, p, e, 1000.0) for f, e in itertools.product(fractions, budgets)]
 
     return measured(spark, d, people, False, ks, points(flip_clean)).union(measured(spark, d, people, True, ks, points(flip_spoilt)))
 
 
-def fraction_by_eps_fed(spark, d, people=24, ks=SMALL_KS, fractions=SMALL_FRACTIONS, budgets=SMALL_EPS, flip_clean=0.04, flip_spoilt=0.08) -> DataFrame:
+def fraction_by_eps_fed(spark, d, people=24, ks=None, fractions=FRACTIONS, budgets=EPS, flip_clean=0.04, flip_spoilt=0.08) -> DataFrame:
     def points(p):
         return [("federated", f, p, 1000.0, e) for f, e in itertools.product(fractions, budgets)]
 
     return measured(spark, d, people, False, ks, points(flip_clean)).union(measured(spark, d, people, True, ks, points(flip_spoilt)))
 
 
-def flip_by_eps_fed(spark, d, people=24, ks=SMALL_KS, flips=SMALL_FLIPS[:2], budgets=SMALL_EPS, locals_=(10.0, 4.0)) -> DataFrame:
+def flip_by_eps_fed(spark, d, people=24, ks=None, flips=FLIPS, budgets=EPS, locals_=(10.0, 4.0)) -> DataFrame:
     points = [("federated", 0.1, p, e, f) for p, e, f in itertools.product(flips, locals_, budgets)] + [("central", 1.0, p, 1000.0, f) for p, f in itertools.product(flips, budgets)]
     return both(spark, d, people, ks, points)
 

@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from silocard import baselines
+from silocard import baselines, workloads
 from silocard.config import FedConfig
 from silocard.llm import decontaminate, pieces
 from silocard.operators.estimate import estimate_cardinality_blocked, near_pairs
@@ -86,3 +86,17 @@ def test_sketches_see_all_orders(spark, sf, name):
     for d, n in ((sf, people), (small, more)):
         row = baselines.QUERIES[name](spark, d).first()
         assert row.exact == n and abs(row.estimate - n) < 0.1 * n
+
+
+def test_workloads_take_the_full_lists_and_k_from_the_data(spark, sf, monkeypatch):
+    asked = []
+    monkeypatch.setattr(workloads, "measured", lambda s, d, people, spoilt, ks, points, **fed: asked.append((ks, points)) or s.range(0))
+    for name, n in (("w1_flip_by_fraction", 187), ("w2_flip_by_eps_ldp", 357), ("w3_fraction_by_eps_ldp", 70), ("w4_fraction_by_eps_fed", 70), ("w5_flip_by_eps_fed", 357)):
+        asked.clear()
+        workloads.QUERIES[name](spark, sf)
+        assert [(ks, len(set(points))) for ks, points in asked] == [(None, n)] * 2
+
+
+def test_the_range_of_k_comes_from_the_data(spark, sf):
+    got = workloads.measured(spark, sf, 60, False, None, [("central", 1.0, 0.04, 1000.0, 1000.0)]).first()
+    assert got.truth == 60 and 36 < got.k_star <= 62  # beyond the fixed band; the estimate itself is 59
