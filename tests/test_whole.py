@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from silocard import baselines, workloads
 from silocard.config import FedConfig
-from silocard.llm import decontaminate, pieces
+from silocard.llm import decontaminate, pieces, toxicity
 from silocard.operators.estimate import estimate_cardinality_blocked, near_pairs
 
 
@@ -100,3 +100,9 @@ def test_workloads_take_the_full_lists_and_k_from_the_data(spark, sf, monkeypatc
 def test_the_range_of_k_comes_from_the_data(spark, sf):
     got = workloads.measured(spark, sf, 60, False, None, [("central", 1.0, 0.04, 1000.0, 1000.0)]).first()
     assert got.truth == 60 and 36 < got.k_star <= 62  # beyond the fixed band; the estimate itself is 59
+
+
+def test_a_passage_of_half_a_window_is_scored_whole():
+    start, size, _ = toxicity.windows_of(np.array([0, 500]), toxicity.WINDOW, toxicity.SCORE_STRIDE)
+    for a in range(500 - 16):
+        assert any(s <= a and a + 16 <= s + n for s, n in zip(start, size))
