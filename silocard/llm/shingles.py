@@ -35,11 +35,11 @@ class Powers:
             n = max(n, 2 * len(self.up))
             self.up, self.down = (np.multiply.accumulate(np.concatenate(([np.uint64(1)], np.full(n - 1, b)))) for b in (_BASE, _INVERSE))
 
-    def prefix(self, data: np.ndarray, values: np.ndarray) -> np.ndarray:
-        """Sums s so that (s[j] - s[i]) * down[i] depends on data[i:j] alone."""
+    def prefix(self, data: np.ndarray, values: np.ndarray | None = None) -> np.ndarray:
+        """Sums s so that (s[j] - s[i]) * down[i] depends on data[i:j] alone; ``values`` by number, or else the data are values."""
         self.reach(len(data) + 1)
         out = np.zeros(len(data) + 1, np.uint64)
-        np.cumsum(values[data] * self.up[: len(data)], out=out[1:])
+        np.cumsum((data if values is None else values[data]) * self.up[: len(data)], out=out[1:])
         return out
 
     def between(self, sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:

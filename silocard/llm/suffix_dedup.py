@@ -1,29 +1,32 @@
 """Removal of repeated byte strings by merging Burrows-Wheeler transforms.
 
 Every byte covered by a string of ``length`` bytes that also starts somewhere
-else in the corpus goes. Texts are UTF-8 bytes and no string crosses texts.
+else in the corpus goes. Texts are UTF-8 bytes and no string crosses texts. The
+same machinery over words instead of bytes finds passages of ``PASSAGE`` words that
+occur again; they are reported beside and remove nothing.
 
-1. *Anchors.* A string's anchor is the ``gram``-byte substring with the least hash
+1. *Anchors.* A string's anchor is the ``gram``-unit substring with the least hash
    in it, the leftmost of equals. Equal strings have equal anchors at equal
    places, so strings need comparing only under one anchor. The starts that share
-   an anchor are a run; a run's *region* is all bytes its strings cover. A region
-   that occurs twice repeats whole; an anchor that occurs once repeats nowhere.
-   Hashes decide both, so texts are not moved for this.
-2. *Transforms.* What is left are the distinct regions under repeated anchors.
-   Their letters are the ``length / letters``-byte blocks at every place, read as
-   as many interleaved texts, so that a string is ``letters`` letters. The
-   regions of a task are cut into shards; each shard's transform is built by
-   itself, and the shards are merged by refining their interleave: round h sorts
-   the interleave of round h-1 stably by the letters that precede its suffixes,
-   which orders all suffixes by h letters, and marks where neighbours' h-letter
-   prefixes differ. After ``letters`` rounds an interval without a mark is a set
-   of suffixes with a common prefix of ``length`` bytes: a repeated interval if it
-   has two members. No suffix is sorted again.
-3. *Removal.* Repeated starts return to their texts as ranges.
+   an anchor are a run; a run's *region* is all units its strings cover. An anchor
+   that occurs once repeats nowhere. Of regions with the same anchor and hash two
+   stand for all, so a group of copies moves two of its texts.
+2. *Transforms.* The letters of a region are the ``length / letters``-unit blocks at
+   every place, read as as many interleaved texts, so that a string is ``letters``
+   letters. The regions that meet are cut into shards; each shard's transform is
+   built by itself, and the shards are merged by refining their interleave: round h
+   sorts the interleave of round h-1 stably by the letters that precede its
+   suffixes, which orders all suffixes by h letters, and marks where neighbours'
+   h-letter prefixes differ. After ``letters`` rounds an interval without a mark is a
+   set of suffixes with a common prefix of ``length`` units: a repeated interval if it
+   has two members. No suffix is sorted again. Keys are merged some at a time, so
+   that a merge has fewer than 65,536 letters and its sorts are radix sorts; a key
+   with more is merged all the same.
+3. *Removal.* Repeated starts return to all texts that hold their region, as ranges.
 
 An anchor with more than ``hot`` distinct regions is not gathered in one task: its
 starts are dealt by their distance from the anchor, ``band`` at a time, and by the
-bytes that all strings of the band hold, which equal strings share.
+units that all strings of the band hold, which equal strings share.
 
 Defined cases: null text is empty; a text shorter than ``length`` keeps all; a
 repeated row repeats all its strings; overlaps within a text count; an empty
@@ -40,22 +43,29 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from silocard.llm.shingles import Powers, byte_values, byte_views, mixed
-from silocard.plans.materialize import release, stored
+from silocard.llm.shingles import WHITE, Powers, Shingler, byte_values, byte_views, mixed
+from silocard.plans.materialize import forget, release, stored
 
 LENGTH, GRAM, LETTERS = 400, 100, 4
-HOT, BAND, SHARD, BATCH = 4000, 50, 500_000, 2_000_000
+#: A passage of over 50 words: words in it, in its anchor, and letters it is cut into.
+PASSAGE, PASSAGE_GRAM, PASSAGE_LETTERS = 51, 12, 3
+HOT, BAND, SHARD, BATCH = 4000, 50, 16_000, 60_000
 _PLACE = np.uint64((1 << 28) - 1)
 
 
+def units_of(data: np.ndarray, words: Shingler | None) -> np.ndarray:
+    """What strings are made of: a text's bytes, or a number for each of its words."""
+    return data if words is None else words.words(data)
+
+
 class Hashes:
-    """64-bit hashes of all substrings of given lengths."""
+    """64-bit hashes of all substrings of given lengths, of bytes or of numbered words."""
 
     def __init__(self) -> None:
         self.values, self.powers = byte_values(folded=False), Powers()
 
-    def sums(self, data: np.ndarray) -> np.ndarray:
-        return self.powers.prefix(data, self.values)
+    def sums(self, units: np.ndarray) -> np.ndarray:
+        return self.powers.prefix(units, self.values) if units.dtype == np.uint8 else self.powers.prefix(units)
 
     def of(self, sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mixed(self.powers.between(sums, start, end) + (end - start).astype(np.uint64))
@@ -75,9 +85,9 @@ def window_minimum(values: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(low[:n], low[width - span : width - span + n])
 
 
-def anchors_of(hashes: Hashes, data: np.ndarray, length: int, gram: int):
+def anchors_of(hashes: Hashes, units: np.ndarray, length: int, gram: int):
     """Per run of strings: anchor hash, region hash, first and last start, place of the anchor."""
-    sums = hashes.sums(data)
+    sums = hashes.sums(units)
     own = hashes.every(sums, gram)
     ranked = (own & ~_PLACE) | np.arange(len(own), dtype=np.uint64)
     place = (window_minimum(ranked, length - gram + 1) & _PLACE).astype(np.int64)
@@ -88,18 +98,19 @@ def anchors_of(hashes: Hashes, data: np.ndarray, length: int, gram: int):
     return own[at], region, low, high, at
 
 
-def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
+def anchor_table(docs: DataFrame, length: int, gram: int, by_words: bool) -> DataFrame:
     """fp, region, doc_id, text_hash, low, high, at: one row a run."""
     kind = dict(docs.dtypes)["doc_id"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = Hashes()
+        hashes, words = Hashes(), Shingler(1, WHITE) if by_words else None
         for batch in batches:
             rows, held, size = [], [], 0
             views = byte_views(batch.column(1))
             for i, data in enumerate(views):
-                if len(data) >= length:
-                    found = anchors_of(hashes, data, length, gram)
+                units = units_of(data, words)
+                if len(units) >= length:
+                    found = anchors_of(hashes, units, length, gram)
                     held.append(found)
                     rows.append(np.full(len(found[0]), i))
                     size += len(found[0])
@@ -114,56 +125,62 @@ def anchor_table(docs: DataFrame, length: int, gram: int) -> DataFrame:
     return docs.select("doc_id", "text", "text_hash").mapInArrow(run, f"fp long, region long, doc_id {kind}, text_hash long, low int, high int, at int")
 
 
+def narrow(x: np.ndarray) -> np.ndarray:
+    """The same numbers in 16 bits if they fit: a stable sort of these is a radix sort."""
+    return x.astype(np.uint16 if x.max(initial=0) < 1 << 16 else np.int64)
+
+
 class Transform:
     """The transform of one shard: its suffixes in order of their first letters, and the letter before each."""
 
     def __init__(self, names: np.ndarray, place: np.ndarray, size: np.ndarray, step: int, letters: int) -> None:
         n = len(names)
-        rank, reach = names.astype(np.int64), step
-        index = np.arange(n)
-        while reach < step * letters:
-            inside = place + reach <= size
-            after = np.where(inside, rank[np.minimum(index + reach, n - 1)], 0)
-            rank = np.unique(rank * (int(after.max(initial=0)) + 1) + after, return_inverse=True)[1]
-            reach *= 2
-        self.order = np.argsort(rank, kind="stable")
-        before = self.order - step
-        self.letters = np.where(place[self.order] >= step, names[np.maximum(before, 0)], 0)
+        order = np.arange(n)
+        for far in range((letters - 1) * step, -1, -step):
+            key = np.zeros(n, names.dtype)
+            key[: max(0, n - far)] = np.where(place[: max(0, n - far)] + far < size[: max(0, n - far)], names[far:], 0)
+            order = order[np.argsort(key[order], kind="stable")]
+        self.order = order
+        self.letters = np.where(place[order] >= step, names[np.maximum(order - step, 0)], 0).astype(names.dtype)
 
 
 def merged_classes(shards: list[Transform], letters: int) -> list[np.ndarray]:
     """Merge transforms; for each shard, the class of every suffix (in the shard's text order) by its first ``letters`` letters."""
-    source = np.repeat(np.arange(len(shards)), [len(s.order) for s in shards])
+    sizes = [len(s.order) for s in shards]
+    source, held = narrow(np.repeat(np.arange(len(shards)), sizes)), np.concatenate([s.letters for s in shards])
     block = np.zeros(len(source), np.int64)
+    mark = np.zeros(len(source), bool)
     for _ in range(letters):
-        preceding = np.empty(len(source), np.int64)
-        for i, shard in enumerate(shards):
-            preceding[source == i] = shard.letters
+        preceding = np.empty_like(held)
+        preceding[np.argsort(source, kind="stable")] = held  # a shard's letters in its own order, wherever they lie now
         order = np.argsort(preceding, kind="stable")
         symbol, before = preceding[order], block[order]
-        mark = np.concatenate(([False], (symbol[1:] != symbol[:-1]) | (before[1:] != before[:-1])))
+        mark[1:] = (symbol[1:] != symbol[:-1]) | (before[1:] != before[:-1])
         source, block = source[order], np.cumsum(mark)
-    out = []
-    for i, shard in enumerate(shards):
-        own = np.empty(len(shard.order), np.int64)
-        own[shard.order] = block[source == i]
+    where, out, a = np.argsort(source, kind="stable"), [], 0
+    for shard, n in zip(shards, sizes):
+        own = np.empty(n, np.int64)
+        own[shard.order] = block[where[a : a + n]]
         out.append(own)
+        a += n
     return out
 
 
 def repeated_starts(hashes: Hashes, regions: list[np.ndarray], length: int, letters: int, shard: int = SHARD) -> list[np.ndarray]:
-    """For each region, which of its strings of ``length`` bytes also start elsewhere in these regions."""
+    """For each region, which of its strings of ``length`` units also start elsewhere in these regions."""
     step = length // letters
     sizes = np.array([len(r) for r in regions])
-    data = np.concatenate([np.concatenate((r, np.zeros(1, np.uint8))) for r in regions])
     first = np.concatenate(([0], np.cumsum(sizes + 1)))
+    data = np.zeros(int(first[-1]), regions[0].dtype)
+    for a, r in zip(first.tolist(), regions):
+        data[a : a + len(r)] = r
     place = np.arange(len(data)) - np.repeat(first[:-1], sizes + 1)
     size = np.repeat(sizes, sizes + 1)
-    letter = place + step <= size
     sums = hashes.sums(data)
-    starts = np.flatnonzero(letter)
+    starts = np.flatnonzero(place + step <= size)
     names = np.zeros(len(data), np.int64)
     names[starts] = np.unique(hashes.of(sums, starts, starts + step), return_inverse=True)[1] + 1
+    names = narrow(names)
     cuts, at = [0], 0
     for i, n in enumerate(sizes.tolist()):
         at += n + 1
@@ -184,110 +201,122 @@ def ranges(flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.flatnonzero(edge == 1), np.flatnonzero(edge == -1) - 1
 
 
-def regions_of(docs: DataFrame, wanted: DataFrame, length: int, hot: int, band: int) -> DataFrame:
-    """key, doc_id, text_hash, low, bytes of the regions in ``wanted``; hot anchors' regions come banded."""
-    kind = dict(docs.dtypes)["doc_id"]
-    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("fp", "low", "high", "at", (F.col("n_regions") > hot).alias("hot"))).alias("runs"))
-    rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash"))
-    rows = rows.select("d.doc_id", "d.text_hash", "text", "runs")
+def regions_of(docs: DataFrame, wanted: DataFrame, length: int, hot: int, band: int, by_words: bool) -> DataFrame:
+    """key, fp, region, shift, units of the regions in ``wanted``; hot anchors' regions come banded, ``shift`` units from their region's first."""
+    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("fp", "region", "low", "high", "at", (F.col("n_regions") > hot).alias("hot"))).alias("runs"))
+    rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash")).select("text", "runs")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = Hashes()
+        hashes, words = Hashes(), Shingler(1, WHITE) if by_words else None
         for batch in batches:
-            for i, (data, runs) in enumerate(zip(byte_views(batch.column(2)), batch.column(3).to_pylist())):
-                keys, lows, cuts = [], [], []
-                sums = hashes.sums(data) if any(r["hot"] for r in runs) else None
+            for data, runs in zip(byte_views(batch.column(0)), batch.column(1).to_pylist()):
+                units, out = units_of(data, words), []
+                sums = hashes.sums(units) if any(r["hot"] for r in runs) else None
                 for r in runs:
                     if not r["hot"]:
-                        keys.append(r["fp"]), lows.append(r["low"]), cuts.append(data[r["low"] : r["high"] + length].tobytes())
+                        out.append((r["fp"], r["fp"], r["region"], 0, units[r["low"] : r["high"] + length].tobytes()))
                         continue
                     for b in range((r["at"] - r["high"]) // band, (r["at"] - r["low"]) // band + 1):
-                        core = np.array([r["at"] - b * band]), np.array([r["at"] - b * band - band + 1 + length])
-                        if core[0][0] < 0 or core[1][0] > len(data):
-                            core = np.array([max(0, core[0][0])]), np.array([min(len(data), core[1][0])])
-                        low, high = max(r["low"], r["at"] - b * band - band + 1), min(r["high"], r["at"] - b * band)
-                        key = mixed(hashes.of(sums, *core) + np.uint64(b + 1) + np.array([r["fp"]]).view(np.uint64))
-                        keys.append(int(key.view(np.int64)[0])), lows.append(low), cuts.append(data[low : high + length].tobytes())
-                where = pa.array(np.full(len(keys), i))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(keys, pa.int64()), batch.column(0).take(where), batch.column(1).take(where), pa.array(lows, pa.int32()), pa.array(cuts, pa.binary())],
-                    ["key", "doc_id", "text_hash", "low", "bytes"])
+                        top = r["at"] - b * band  # the last start of the band; the first is band - 1 before
+                        core = hashes.of(sums, np.array([top]), np.array([top - band + 1 + length]))
+                        key = mixed(core + np.uint64(b + 1) + np.array([r["fp"]]).view(np.uint64))
+                        low, high = max(r["low"], top - band + 1), min(r["high"], top)
+                        out.append((int(key.view(np.int64)[0]), r["fp"], r["region"], low - r["low"], units[low : high + length].tobytes()))
+                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], ["key", "fp", "region", "shift", "units"])
 
-    return rows.mapInArrow(cut, f"key long, doc_id {kind}, text_hash long, low int, bytes binary")
+    return rows.mapInArrow(cut, "key long, fp long, region long, shift int, units binary")
 
 
-def compared(regions: DataFrame, length: int, letters: int, batch_bytes: int = BATCH) -> DataFrame:
-    """doc_id, text_hash, first, last: ranges of repeated starts, from regions that meet by key."""
-    kind = dict(regions.dtypes)["doc_id"]
+def compared(regions: DataFrame, length: int, letters: int, by_words: bool, batch_units: int = BATCH) -> DataFrame:
+    """fp, region, first, last: ranges of repeated starts in regions that meet by key, counted from the region's first."""
+    kind = np.uint64 if by_words else np.uint8
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = Hashes()
         held, size, last = [], 0, None
 
         def merge() -> pa.RecordBatch:
-            flags = repeated_starts(hashes, [np.frombuffer(b, np.uint8) for *_, b in held], length, letters)
-            ids, texts, firsts, lasts = [], [], [], []
-            for (doc, text, low, _), f in zip(held, flags):
-                for a, b in zip(*ranges(f)):
-                    ids.append(doc), texts.append(text), firsts.append(low + int(a)), lasts.append(low + int(b))
-            return pa.RecordBatch.from_arrays(
-                [pa.array(ids, id_type), pa.array(texts, pa.int64()), pa.array(firsts, pa.int32()), pa.array(lasts, pa.int32())], ["doc_id", "text_hash", "first", "last"]
-            )
+            flags = repeated_starts(hashes, [np.frombuffer(b, kind) for *_, b in held], length, letters)
+            out = [(fp, region, shift + int(a), shift + int(b)) for (fp, region, shift, _), f in zip(held, flags) for a, b in zip(*ranges(f))]
+            kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32())
+            return pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], ["fp", "region", "first", "last"])
 
         for batch in batches:
-            id_type = batch.column(1).type
-            for key, doc, text, low, data in zip(*(c.to_pylist() for c in batch.columns)):
-                if size >= batch_bytes and key != last:  # only between keys
+            for key, fp, region, shift, units in zip(*(c.to_pylist() for c in batch.columns)):
+                if size >= batch_units and key != last:  # only between keys
                     yield merge()
                     held, size = [], 0
-                held.append((doc, text, low, data))
-                size += len(data)
+                held.append((fp, region, shift, units))
+                size += len(units) // np.dtype(kind).itemsize
                 last = key
         if held:
             yield merge()
 
-    dealt = regions.repartition("key").sortWithinPartitions("key", "doc_id", "low")
-    return dealt.mapInArrow(run, f"doc_id {kind}, text_hash long, first int, last int")
+    dealt = regions.repartition("key").sortWithinPartitions("key", "fp", "region", "shift")
+    return dealt.mapInArrow(run, "fp long, region long, first int, last int")
+
+
+def repeated_ranges(docs: DataFrame, length: int, gram: int, letters: int, hot: int, band: int, by_words: bool = False) -> DataFrame:
+    """doc_id, text_hash, first, last: ranges of starts of strings that also start elsewhere; ``docs(doc_id, text, text_hash)``."""
+    if length % letters or gram > length:
+        raise ValueError("length must be a multiple of letters and no less than gram")
+    spark = docs.sparkSession
+    anchors = stored(anchor_table(docs, length, gram, by_words), "anchors")
+    by_region = anchors.groupBy("fp", "region").agg(F.count(F.lit(1)).alias("n"))
+    by_anchor = by_region.groupBy("fp").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("n_regions")).filter("total > 1")
+    known = by_region.join(by_anchor, "fp").select("fp", "region", "n", "n_regions")
+    repeated = stored(anchors.join(known, ["fp", "region"]), "repeated-anchors")
+    forget(anchors)
+    release(spark)
+    run = F.struct("doc_id", "text_hash", "low", "high", "at")
+    two = repeated.groupBy("fp", "region", "n", "n_regions").agg(F.min(run).alias("a"), F.max(run).alias("b"))
+    wanted = two.select("fp", "region", "n_regions", F.explode(F.when(F.col("n") > 1, F.array("a", "b")).otherwise(F.array("a"))).alias("r")).select("fp", "region", "n_regions", "r.*")
+    parts = stored(compared(regions_of(docs, wanted, length, hot, band, by_words), length, letters, by_words).distinct(), "repeated-parts")
+    release(spark)
+    found = repeated.join(parts, ["fp", "region"]).select("doc_id", "text_hash", (F.col("low") + F.col("first")).alias("first"), (F.col("low") + F.col("last")).alias("last"))
+    out = stored(found, "repeated-starts")
+    forget(repeated), forget(parts)
+    release(spark)
+    return out
 
 
-def removed(docs: DataFrame, found: DataFrame, length: int) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 from ranges of repeated starts by text."""
+def removed(docs: DataFrame, found: DataFrame, length: int, passage: int) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, n_passage_words from ``found(doc_id, text_hash, in_words, first, last)``."""
     kind = dict(docs.dtypes)["doc_id"]
-    lists = found.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("first", "last")).alias("runs"))
+    lists = found.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("in_words", "first", "last")).alias("runs"))
     rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash"), "left").select("d.doc_id", "text", "runs")
 
+    def covered(size: int, runs: list[dict], width: int) -> np.ndarray:
+        cover = np.zeros(size + 1, np.int32)
+        np.add.at(cover, [r["first"] for r in runs], 1)
+        np.add.at(cover, [r["last"] + width for r in runs], -1)
+        return np.cumsum(cover)[:-1] > 0
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
             for data, runs in zip(byte_views(batch.column(1)), batch.column(2).to_pylist()):
-                cover = np.zeros(len(data) + 1, np.int32)
-                if runs:
-                    np.add.at(cover, [r["first"] for r in runs], 1)
-                    np.add.at(cover, [r["last"] + length for r in runs], -1)
-                gone = np.cumsum(cover)[:-1] > 0
-                out.append((len(data), int(gone.sum()), len(ranges(gone)[0]), hashlib.sha256(data[~gone].tobytes()).hexdigest()))
-            columns = [pa.array([o[i] for o in out], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.string()))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+                gone = covered(len(data), [r for r in runs or () if not r["in_words"]], length)
+                again = [r for r in runs or () if r["in_words"]]
+                again = covered(max(r["last"] for r in again) + passage, again, passage) if again else np.zeros(0, bool)
+                out.append((len(data), int(gone.sum()), len(ranges(gone)[0]), hashlib.sha256(data[~gone].tobytes()).hexdigest(), len(ranges(again)[0]), int(again.sum())))
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64())
+            columns = [pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages", "n_passage_words"])
 
-    return rows.mapInArrow(run, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return rows.mapInArrow(run, f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_passages long, n_passage_words long")
 
 
-def suffix_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, letters: int = LETTERS, hot: int = HOT, band: int = BAND) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 for every row of ``docs``."""
-    if length % letters or gram > length:
-        raise ValueError("length must be a multiple of letters and no less than gram")
-    spark = docs.sparkSession
+def suffix_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, letters: int = LETTERS, hot: int = HOT, band: int = BAND, passage: int = PASSAGE) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, n_passage_words for every row of ``docs``.
+
+    Only strings of ``length`` bytes are removed. ``n_passages`` counts the runs of
+    words covered by strings of ``passage`` words (A-Z folded, any white space
+    between) that start anywhere else too, and ``n_passage_words`` their words.
+    """
     docs = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("text_hash", F.xxhash64("text"))
-    anchors = stored(anchor_table(docs, length, gram), "anchors")
-    by_region = anchors.groupBy("fp", "region").agg(F.count(F.lit(1)).alias("n"))
-    by_anchor = by_region.groupBy("fp").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("n_regions")).filter("total > 1")
-    known = by_region.join(by_anchor, "fp").select("fp", "region", "n", "n_regions")
-    repeated = stored(anchors.join(known, ["fp", "region"]), "repeated-anchors")
-    release(spark)
-    whole = repeated.filter("n > 1").select("doc_id", "text_hash", F.col("low").alias("first"), F.col("high").alias("last"))
-    one = F.min(F.struct("doc_id", "text_hash", "low", "high", "at"))
-    several = repeated.filter("n_regions > 1").groupBy("fp", "region", "n_regions").agg(one.alias("r"))
-    wanted = several.select("fp", "n_regions", "r.*")
-    part = stored(compared(regions_of(docs, wanted, length, hot, band), length, letters), "repeated-starts")
-    release(spark)
-    return removed(docs, whole.union(part), length)
+    by_bytes = repeated_ranges(docs, length, gram, letters, hot, band)
+    by_words = repeated_ranges(docs, passage, min(PASSAGE_GRAM, passage), PASSAGE_LETTERS, hot, max(1, band * passage // length), by_words=True)
+    found = by_bytes.withColumn("in_words", F.lit(False)).unionByName(by_words.withColumn("in_words", F.lit(True)))
+    return removed(docs, found, length, passage)

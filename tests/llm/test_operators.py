@@ -88,30 +88,45 @@ def test_out_of_place_distance_by_hand():
 # ---- 2
 
 
-def repeated_bytes(rows, length):
+def repeated_words(rows, length):
+    """Runs and words covered by strings of ``length`` words that occur again, by row."""
+    texts = [re.findall(rb"[^\x20\x09-\x0D]+", re.sub(rb"[A-Z]", lambda m: m[0].lower(), (t or "").encode())) for _, t in rows]
+    seen = collections.Counter(tuple(w[i : i + length]) for w in texts for i in range(len(w) - length + 1))
+    out = []
+    for w in texts:
+        again = np.zeros(len(w), bool)
+        for i in range(len(w) - length + 1):
+            if seen[tuple(w[i : i + length])] > 1:
+                again[i : i + length] = True
+        out.append((int((np.diff(np.concatenate(([0], again.astype(int)))) == 1).sum()), int(again.sum())))
+    return out
+
+
+def repeated_bytes(rows, length, passage=51):
+    words = repeated_words(rows, passage)
     seen = collections.Counter()
     for _, t in rows:
         b = (t or "").encode()
         seen.update(b[i : i + length] for i in range(len(b) - length + 1))
     out = []
-    for d, t in rows:
+    for (d, t), own in zip(rows, words):
         b = (t or "").encode()
         gone = np.zeros(len(b), bool)
         for i in range(len(b) - length + 1):
             if seen[b[i : i + length]] > 1:
                 gone[i : i + length] = True
         runs = int((np.diff(np.concatenate(([0], gone.astype(int)))) == 1).sum())
-        out.append((d, len(b), int(gone.sum()), runs, hashlib.sha256(bytes(np.frombuffer(b, np.uint8)[~gone])).hexdigest()))
+        out.append((d, len(b), int(gone.sum()), runs, hashlib.sha256(bytes(np.frombuffer(b, np.uint8)[~gone])).hexdigest(), *own))
     return sorted(map(str, out))
 
 
-@pytest.mark.parametrize("options", [{}, {"hot": 1, "band": 9}, {"length": 40, "gram": 12, "hot": 2, "band": 7}])
+@pytest.mark.parametrize("options", [{}, {"hot": 1, "band": 9}, {"length": 40, "gram": 12, "hot": 2, "band": 7, "passage": 6}, {"passage": 15, "hot": 1}])
 def test_suffix_dedup_equals_brute_force(docs, odd, options):
     for table in (docs.limit(120), odd.filter("coalesce(length(text), 0) < 5000")):
         table = table.cache()
         rows = [(r.doc_id, r.text) for r in table.select("doc_id", "text").collect()]
         got = suffix_dedup.suffix_dedup(table, **options).collect()
-        assert sorted(str(tuple(r)) for r in got) == repeated_bytes(rows, options.get("length", 400))
+        assert sorted(str(tuple(r)) for r in got) == repeated_bytes(rows, options.get("length", 400), options.get("passage", 51))
 
 
 def test_suffix_dedup_periodic_and_empty(spark, none):
