@@ -12,7 +12,9 @@ into segments. Texts are encoded segment-wise: the distinct segments of a chunk
 share one vectorised forward pass, which also tells how much a segment's second
 path costs (:meth:`Lattice.best`). The ``n`` best paths of a text leave the best
 one in no more than the ``n - 1`` segments where that costs least, so A-star runs
-in those alone, and their paths are merged (:func:`least_sums`).
+in those alone, and their paths are merged (:func:`least_sums`). The paths after the
+best are kept as what they change in it: from which place, how many ids go, and
+which come instead (:func:`applied` spells them out).
 
 Decoding joins the pieces' bytes, turns space marks into spaces and drops the
 first. It gives the text back unless the text holds the space mark itself.
@@ -230,9 +232,10 @@ def a_star(lattice: Lattice, s: str, n: int) -> list[tuple[float, list[int]]]:
             elif end - start == 1:
                 yield start, lattice.floor, lattice.single(s[start])
 
+    into = [list(edges(end)) for end in range(size + 1)]
     high = [0.0] + [float("-inf")] * size
     for end in range(1, size + 1):
-        high[end] = max(high[a] + w for a, w, _ in edges(end))
+        high[end] = max(high[a] + w for a, w, _ in into[end])
     queue, tick, found = [(-high[size], size, 0, 0.0, None)], 0, []
     while queue and len(found) < n:
         _, at, _, tail, path = heapq.heappop(queue)
@@ -243,7 +246,7 @@ def a_star(lattice: Lattice, s: str, n: int) -> list[tuple[float, list[int]]]:
                 path = path[1]
             found.append((tail, ids))
             continue
-        for start, worth, ids in edges(at):
+        for start, worth, ids in into[at]:
             tick += 1
             heapq.heappush(queue, (-round(tail + worth + high[start], 9), start, tick, tail + worth, (ids, path)))
     return found
@@ -291,11 +294,11 @@ class Encoder:
 
     def __call__(self, texts: list[str | None]) -> Iterator[tuple[np.ndarray, float, float | None]]:
         """ids, best score and second-best score of each text."""
-        for found in self.paths(texts, 2):
-            yield found[0][1], found[0][0], found[1][0] if len(found) > 1 else None
+        for ids, found in self.paths(texts, 2):
+            yield ids, found[0][0], found[1][0] if len(found) > 1 else None
 
-    def paths(self, texts: list[str | None], n: int) -> Iterator[list[tuple[float, np.ndarray]]]:
-        """Score and ids of the ``n`` best paths of each text, best first."""
+    def paths(self, texts: list[str | None], n: int) -> Iterator[tuple[np.ndarray, list[tuple[float, list[tuple[int, int, np.ndarray]]]]]]:
+        """Ids of each text's best path, and of its ``n`` best paths, best first, the score and what they change in the best."""
         a = held = 0
         for b, text in enumerate(texts):
             held += len(text or "")
@@ -312,7 +315,7 @@ class Encoder:
             self.others[key] = [(0.0, best), *((top - s, np.array(ids, np.int32)) for s, ids in found if ids != own)][:n]
         return self.others[key]
 
-    def chunk(self, texts: list[str | None], n: int) -> Iterator[list[tuple[float, np.ndarray]]]:
+    def chunk(self, texts: list[str | None], n: int) -> Iterator[tuple]:
         cut = [segments_of(t or "") for t in texts]
         codes, distinct = pd.factorize(np.array([s for own in cut for s in own], object))
         kept = self.rows(list(distinct))
@@ -325,7 +328,7 @@ class Encoder:
             mine = codes[at : at + len(own)]
             at += len(own)
             if not len(mine):
-                yield [(0.0, np.empty(0, np.int32))]
+                yield np.empty(0, np.int32), [(0.0, [])]
                 continue
             many = sizes[mine]
             ends = np.cumsum(many)
@@ -334,25 +337,44 @@ class Encoder:
             left = np.argpartition(less, n - 2)[: n - 1] if 1 < n <= len(less) else np.arange(len(less) if n > 1 else 0)
             left = np.sort(left[np.isfinite(less[left])])
             ways = [self.ways(own[i], ids[mine[i]], n) for i in left.tolist()]
-            found = []
-            for cost, taken in least_sums([[x for x, _ in w] for w in ways], n):
-                parts, a = [], 0
-                for i, w, x in zip(left.tolist(), ways, taken):
-                    if x:
-                        parts += [best[a : ends[i] - many[i]], w[x][1]]
-                        a = ends[i]
-                found.append((total - cost, np.concatenate((*parts, best[a:])) if parts else best))
-            yield found
+            begins = (ends[left] - many[left]).tolist()
+            found = [
+                (total - cost, [(at, len(w[0][1]), w[x][1]) for at, w, x in zip(begins, ways, taken) if x])
+                for cost, taken in least_sums([[x for x, _ in w] for w in ways], n)
+            ]
+            yield best, found
+
+
+def applied(ids, changes) -> list[int]:
+    """The ids of a path from those of the best one and its changes (place, ids that go, ids that come)."""
+    out, a = [], 0
+    for at, drop, fresh in changes:
+        out += [*ids[a:at], *fresh]
+        a = at + drop
+    return [int(i) for i in (*out, *ids[a:])]
+
+
+CHANGES = "array<array<struct<at:int,drop:int,ids:array<int>>>>"
+
+
+def lists(values: pa.Array, sizes: list[int]) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))).astype(np.int32)), values)
+
+
+def flat(arrays: list[np.ndarray]) -> pa.ListArray:
+    return lists(pa.array(np.concatenate(arrays).astype(np.int32) if arrays else np.empty(0, np.int32)), [len(x) for x in arrays])
 
 
 def encode(docs: DataFrame, path: str = MODEL, n: int = PATHS) -> DataFrame:
-    """doc_id, ids, score, second_score, decodes, scores, paths for every row of ``docs(doc_id, text)``.
+    """doc_id, ids, score, second_score, decodes, scores, changes for every row of ``docs(doc_id, text)``.
 
-    ``scores`` and ``paths`` are those of the ``n`` best paths, best first; the
-    first is ``ids``. ``decodes``: decoding the ids gives the text.
+    ``scores`` and ``changes`` are those of the ``n`` best paths, best first: the
+    first changes nothing in ``ids``, the others name the places where they leave
+    it (:func:`nbest_paths` gives their ids). ``decodes``: decoding the ids gives
+    the text.
     """
     kind = dict(docs.dtypes)["doc_id"]
-    schema = f"doc_id {kind}, ids array<int>, score double, second_score double, decodes boolean, scores array<double>, paths array<array<int>>"
+    schema = f"doc_id {kind}, ids array<int>, score double, second_score double, decodes boolean, scores array<double>, changes {CHANGES}"
     shared = docs.sparkSession.sparkContext.broadcast(read_model(path))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -364,42 +386,39 @@ def encode(docs: DataFrame, path: str = MODEL, n: int = PATHS) -> DataFrame:
                 rows, same, held, first = [], [], 0, 0
                 for i, found in enumerate(encoder.paths(texts, n)):
                     rows.append(found)
-                    same.append(encoder.lattice.decode(found[0][1]) == (texts[i] or "").encode())
-                    held += sum(len(ids) for _, ids in found)
+                    same.append(encoder.lattice.decode(found[0]) == (texts[i] or "").encode())
+                    held += len(found[0])
                     if held > FLAT or i == len(texts) - 1:
                         yield batch_of(part.column(0).slice(first, len(rows)), rows, same)
                         rows, same, held, first = [], [], 0, i + 1
 
-    def batch_of(keys: pa.Array, rows: list[list[tuple[float, np.ndarray]]], same: list[bool]) -> pa.RecordBatch:
-        def lists(values: pa.Array, sizes: list[int]) -> pa.ListArray:
-            return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))).astype(np.int32)), values)
-
-        def flat(arrays: list[np.ndarray]) -> pa.ListArray:
-            return lists(pa.array(np.concatenate(arrays).astype(np.int32)), [len(x) for x in arrays])
-
-        sizes = [len(r) for r in rows]
-        scores = pa.array([s for r in rows for s, _ in r], pa.float64())
+    def batch_of(keys: pa.Array, rows: list[tuple], same: list[bool]) -> pa.RecordBatch:
+        ways = [way for _, found in rows for way in found]
+        moves = [move for _, own in ways for move in own]
+        sizes = [len(found) for _, found in rows]
+        told = pa.StructArray.from_arrays([pa.array([m[0] for m in moves], pa.int32()), pa.array([m[1] for m in moves], pa.int32()), flat([m[2] for m in moves])], ["at", "drop", "ids"])
         columns = [
-            keys, flat([r[0][1] for r in rows]), pa.array([r[0][0] for r in rows], pa.float64()), pa.array([r[1][0] if len(r) > 1 else None for r in rows], pa.float64()),
-            pa.array(same, pa.bool_()), lists(scores, sizes), lists(flat([ids for r in rows for _, ids in r]), sizes),
+            keys, flat([ids for ids, _ in rows]), pa.array([found[0][0] for _, found in rows], pa.float64()), pa.array([found[1][0] if len(found) > 1 else None for _, found in rows], pa.float64()),
+            pa.array(same, pa.bool_()), lists(pa.array([s for s, _ in ways], pa.float64()), sizes), lists(lists(told, [len(own) for _, own in ways]), sizes),
         ]
-        return pa.RecordBatch.from_arrays(columns, ["doc_id", "ids", "score", "second_score", "decodes", "scores", "paths"])
+        return pa.RecordBatch.from_arrays(columns, ["doc_id", "ids", "score", "second_score", "decodes", "scores", "changes"])
 
     return docs.select("doc_id", "text").mapInArrow(run, schema)
 
 
-def nbest_encode(docs: DataFrame, n: int, path: str = MODEL) -> DataFrame:
-    """doc_id, rank, score, ids: the ``n`` best paths of every text."""
-    shared = docs.sparkSession.sparkContext.broadcast(read_model(path))
+def nbest_paths(encoded: DataFrame) -> DataFrame:
+    """doc_id, rank, score, ids: every path of :func:`encode`'s rows, spelled out."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lattice = Lattice(shared.value)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = (pa.int32(), pa.float64(), pa.list_(pa.int32()))
         for batch in batches:
-            rows = [(d, i + 1, s, ids) for d, t in zip(batch.doc_id, batch.text) for i, (s, ids) in enumerate(nbest(lattice, t or "", n))]
-            yield pd.DataFrame(rows, columns=["doc_id", "rank", "score", "ids"])
+            for i in range(len(batch)):
+                ids, scores, changes = (batch.column(c)[i].as_py() for c in (1, 2, 3))
+                rows = [(r + 1, s, applied(ids, [(m["at"], m["drop"], m["ids"]) for m in own])) for r, (s, own) in enumerate(zip(scores, changes))]
+                key = batch.column(0).take(pa.array([i] * len(rows), pa.int32()))
+                yield pa.RecordBatch.from_arrays([key, *(pa.array([r[j] for r in rows], t) for j, t in enumerate(kinds))], ["doc_id", "rank", "score", "ids"])
 
-    kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {kind}, rank int, score double, ids array<int>")
+    return encoded.select("doc_id", "ids", "scores", "changes").mapInArrow(run, f"doc_id {dict(encoded.dtypes)['doc_id']}, rank int, score double, ids array<int>")
 
 
 def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
@@ -416,8 +435,8 @@ def decode(encoded: DataFrame, path: str = MODEL) -> DataFrame:
 
 
 def digest(encoded: DataFrame) -> DataFrame:
-    """doc_id, n_ids, score, second_score, decodes, ids_hash, scores, path_hashes of :func:`encode`'s rows."""
-    return encoded.select(
-        "doc_id", F.size("ids").cast("long").alias("n_ids"), "score", "second_score", "decodes", F.xxhash64("ids").alias("ids_hash"),
-        "scores", F.transform("paths", lambda x: F.xxhash64(x)).alias("path_hashes"),
+    """doc_id, n_ids, score, second_score, decodes, ids_hash, scores, path_hashes of :func:`encode`'s rows; a path's hash is that of the best ids and of its changes."""
+    return encoded.withColumn("ids_hash", F.xxhash64("ids")).select(
+        "doc_id", F.size("ids").cast("long").alias("n_ids"), "score", "second_score", "decodes", "ids_hash",
+        "scores", F.transform("changes", lambda c: F.xxhash64("ids_hash", c)).alias("path_hashes"),
     )

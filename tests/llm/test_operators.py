@@ -307,9 +307,17 @@ def test_encode_decode_round_trip(odd, docs, none):
     back = pieces.decode(pieces.encode(docs)).join(docs.select("doc_id", F.col("text").alias("was")), "doc_id")
     assert back.count() == docs.count() and back.filter("text <> was").count() == 0
     assert pieces.digest(pieces.encode(none)).count() == 0
-    two = pieces.nbest_encode(docs.filter("n_chars < 300"), 2).groupBy("doc_id").agg(F.max("score").alias("a"), F.min("score").alias("b"))
-    both = two.join(pieces.encode(docs), "doc_id")
-    assert both.count() and both.filter("abs(a - score) > 1e-3 OR abs(b - second_score) > 1e-3").count() == 0
+    short = docs.filter("n_chars < 300").union(odd.select(docs.columns[:1] + ["text"]).selectExpr("coalesce(doc_id, -1) + 1000000 AS doc_id", "text", "'' AS lang", "'' AS source", "0L AS n_chars").filter("length(text) < 300")).select("doc_id", "text").cache()
+    lattice, texts = pieces.Lattice(pieces.read_model()), {r.doc_id: r.text for r in short.collect()}
+    found = collections.defaultdict(list)
+    for r in pieces.nbest_paths(pieces.encode(short.dropDuplicates(["doc_id"]), n=6)).collect():
+        found[r.doc_id].append((r.rank, round(r.score, 6), r.ids))
+    assert set(found) == set(texts) and len(texts) > 12
+    for key, own in found.items():
+        want = pieces.nbest(lattice, texts[key] or "", 6)
+        assert [s for _, s, _ in sorted(own)] == [pytest.approx(s, abs=1e-4) for s, _ in want]
+        assert len({tuple(ids) for *_, ids in own}) == len(own)
+        assert {lattice.decode(np.array(ids, np.int64)) for *_, ids in own} == {(texts[key] or "").encode()}
 
 
 # ---- 8
