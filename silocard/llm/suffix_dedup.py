@@ -9,8 +9,8 @@ occur again; they are reported beside and remove nothing.
    in it, the leftmost of equals. Equal strings have equal anchors at equal
    places, so strings need comparing only under one anchor. The starts that share
    an anchor are a run; a run's *region* is all units its strings cover. An anchor
-   that occurs once repeats nowhere. Of regions with the same anchor and hash two
-   stand for all, so a group of copies moves two of its texts.
+   that occurs once repeats nowhere. Of regions with the same anchor and hash one
+   stands for all, with their number, so a group of copies moves one of its texts.
 2. *Transforms.* The letters of a region are the ``length / letters``-unit blocks at
    every place, read as as many interleaved texts, so that a string is ``letters``
    letters. The regions that meet are cut into shards; each shard's transform is
@@ -18,8 +18,8 @@ occur again; they are reported beside and remove nothing.
    sorts the interleave of round h-1 stably by the letters that precede its
    suffixes, which orders all suffixes by h letters, and marks where neighbours'
    h-letter prefixes differ. After ``letters`` rounds an interval without a mark is a
-   set of suffixes with a common prefix of ``length`` units: a repeated interval if it
-   has two members. No suffix is sorted again. Keys are merged some at a time, so
+   set of suffixes with a common prefix of ``length`` units: a repeated interval if its
+   members stand for two places. No suffix is sorted again. Keys are merged some at a time, so
    that a merge has fewer than 65,536 letters and its sorts are radix sorts; a key
    with more is merged all the same.
 3. *Removal.* Repeated starts return to all texts that hold their region, as ranges.
@@ -166,8 +166,8 @@ def merged_classes(shards: list[Transform], letters: int) -> list[np.ndarray]:
     return out
 
 
-def repeated_starts(hashes: Hashes, regions: list[np.ndarray], length: int, letters: int, shard: int = SHARD) -> list[np.ndarray]:
-    """For each region, which of its strings of ``length`` units also start elsewhere in these regions."""
+def repeated_starts(hashes: Hashes, regions: list[np.ndarray], length: int, letters: int, shard: int = SHARD, copies: list[int] | None = None) -> list[np.ndarray]:
+    """For each region, which of its strings of ``length`` units also start elsewhere in these regions, or in a copy of it."""
     step = length // letters
     sizes = np.array([len(r) for r in regions])
     first = np.concatenate(([0], np.cumsum(sizes + 1)))
@@ -190,7 +190,8 @@ def repeated_starts(hashes: Hashes, regions: list[np.ndarray], length: int, lett
     transforms = [Transform(names[a:b], place[a:b], size[a:b], step, letters) for a, b in zip(cuts, cuts[1:])]
     classes = np.concatenate(merged_classes(transforms, letters))
     whole = place + length <= size
-    count = np.bincount(classes[whole], minlength=int(classes.max(initial=0)) + 1)
+    held = None if copies is None else np.repeat(np.array(copies, np.float64), sizes + 1)[whole]
+    count = np.bincount(classes[whole], held, minlength=int(classes.max(initial=0)) + 1)
     again = whole & (count[classes] > 1)
     return [again[a : a + n - length + 1] for a, n in zip(first.tolist(), sizes.tolist())]
 
@@ -201,31 +202,38 @@ def ranges(flags: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.flatnonzero(edge == 1), np.flatnonzero(edge == -1) - 1
 
 
-def regions_of(docs: DataFrame, wanted: DataFrame, length: int, hot: int, band: int, by_words: bool) -> DataFrame:
-    """key, fp, region, shift, units of the regions in ``wanted``; hot anchors' regions come banded, ``shift`` units from their region's first."""
-    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("fp", "region", "low", "high", "at", (F.col("n_regions") > hot).alias("hot"))).alias("runs"))
+def flattened(column: pa.Array) -> tuple[list[int], list[np.ndarray]]:
+    """Where each row's list begins and ends, and the fields of all rows' structs."""
+    offsets, inner = column.offsets.to_numpy(), column.values
+    return offsets.tolist(), [inner.field(i).to_numpy(zero_copy_only=False) for i in range(inner.type.num_fields)]
+
+
+def regions_of(docs: DataFrame, wanted: DataFrame, length: int, band: int, by_words: bool) -> DataFrame:
+    """key, fp, region, copies, shift, units of the regions in ``wanted``; hot anchors' regions come banded, ``shift`` units from their region's first."""
+    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("fp", "region", "low", "high", "at", "hot", "copies")).alias("runs"))
     rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash")).select("text", "runs")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, words = Hashes(), Shingler(1, WHITE) if by_words else None
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
         for batch in batches:
-            for data, runs in zip(byte_views(batch.column(0)), batch.column(1).to_pylist()):
-                units, out = units_of(data, words), []
-                sums = hashes.sums(units) if any(r["hot"] for r in runs) else None
-                for r in runs:
-                    if not r["hot"]:
-                        out.append((r["fp"], r["fp"], r["region"], 0, units[r["low"] : r["high"] + length].tobytes()))
+            cuts, fields = flattened(batch.column(1))
+            for i, data in enumerate(byte_views(batch.column(0))):
+                units, sums, out = units_of(data, words), None, []
+                for fp, region, low, high, at, hot, copies in zip(*(f[cuts[i] : cuts[i + 1]].tolist() for f in fields)):
+                    if not hot:
+                        out.append((fp, fp, region, copies, 0, units[low : high + length].tobytes()))
                         continue
-                    for b in range((r["at"] - r["high"]) // band, (r["at"] - r["low"]) // band + 1):
-                        top = r["at"] - b * band  # the last start of the band; the first is band - 1 before
+                    sums = hashes.sums(units) if sums is None else sums
+                    for b in range((at - high) // band, (at - low) // band + 1):
+                        top = at - b * band  # the last start of the band; the first is band - 1 before
                         core = hashes.of(sums, np.array([top]), np.array([top - band + 1 + length]))
-                        key = mixed(core + np.uint64(b + 1) + np.array([r["fp"]]).view(np.uint64))
-                        low, high = max(r["low"], top - band + 1), min(r["high"], top)
-                        out.append((int(key.view(np.int64)[0]), r["fp"], r["region"], low - r["low"], units[low : high + length].tobytes()))
-                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], ["key", "fp", "region", "shift", "units"])
+                        key = mixed(core + np.uint64(b + 1) + np.array([fp]).view(np.uint64))
+                        first, last = max(low, top - band + 1), min(high, top)
+                        out.append((int(key.view(np.int64)[0]), fp, region, copies, first - low, units[first : last + length].tobytes()))
+                yield pa.RecordBatch.from_arrays([pa.array([o[j] for o in out], t) for j, t in enumerate(kinds)], ["key", "fp", "region", "copies", "shift", "units"])
 
-    return rows.mapInArrow(cut, "key long, fp long, region long, shift int, units binary")
+    return rows.mapInArrow(cut, "key long, fp long, region long, copies long, shift int, units binary")
 
 
 def compared(regions: DataFrame, length: int, letters: int, by_words: bool, batch_units: int = BATCH) -> DataFrame:
@@ -237,18 +245,18 @@ def compared(regions: DataFrame, length: int, letters: int, by_words: bool, batc
         held, size, last = [], 0, None
 
         def merge() -> pa.RecordBatch:
-            flags = repeated_starts(hashes, [np.frombuffer(b, kind) for *_, b in held], length, letters)
-            out = [(fp, region, shift + int(a), shift + int(b)) for (fp, region, shift, _), f in zip(held, flags) for a, b in zip(*ranges(f))]
+            flags = repeated_starts(hashes, [np.frombuffer(h[-1], kind) for h in held], length, letters, copies=[h[2] for h in held])
+            out = [(fp, region, shift + int(a), shift + int(b)) for (fp, region, _, shift, _), f in zip(held, flags) for a, b in zip(*ranges(f))]
             kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32())
             return pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], ["fp", "region", "first", "last"])
 
         for batch in batches:
-            for key, fp, region, shift, units in zip(*(c.to_pylist() for c in batch.columns)):
+            for key, *row in zip(*(c.to_pylist() for c in batch.columns)):
                 if size >= batch_units and key != last:  # only between keys
                     yield merge()
                     held, size = [], 0
-                held.append((fp, region, shift, units))
-                size += len(units) // np.dtype(kind).itemsize
+                held.append(row)
+                size += len(row[-1]) // np.dtype(kind).itemsize
                 last = key
         if held:
             yield merge()
@@ -263,16 +271,15 @@ def repeated_ranges(docs: DataFrame, length: int, gram: int, letters: int, hot:
         raise ValueError("length must be a multiple of letters and no less than gram")
     spark = docs.sparkSession
     anchors = stored(anchor_table(docs, length, gram, by_words), "anchors")
-    by_region = anchors.groupBy("fp", "region").agg(F.count(F.lit(1)).alias("n"))
-    by_anchor = by_region.groupBy("fp").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("n_regions")).filter("total > 1")
-    known = by_region.join(by_anchor, "fp").select("fp", "region", "n", "n_regions")
-    repeated = stored(anchors.join(known, ["fp", "region"]), "repeated-anchors")
+    again = anchors.groupBy("fp").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("fp")
+    repeated = stored(anchors.join(again, "fp", "left_semi"), "repeated-anchors")
     forget(anchors)
     release(spark)
-    run = F.struct("doc_id", "text_hash", "low", "high", "at")
-    two = repeated.groupBy("fp", "region", "n", "n_regions").agg(F.min(run).alias("a"), F.max(run).alias("b"))
-    wanted = two.select("fp", "region", "n_regions", F.explode(F.when(F.col("n") > 1, F.array("a", "b")).otherwise(F.array("a"))).alias("r")).select("fp", "region", "n_regions", "r.*")
-    parts = stored(compared(regions_of(docs, wanted, length, hot, band, by_words), length, letters, by_words).distinct(), "repeated-parts")
+    one = F.min(F.struct("doc_id", "text_hash", "low", "high", "at"))
+    regions = repeated.groupBy("fp", "region").agg(F.count(F.lit(1)).alias("copies"), one.alias("r"))
+    crowded = repeated.groupBy("fp").agg(F.approx_count_distinct("region").alias("n")).filter(F.col("n") > hot).select("fp", F.lit(True).alias("hot"))
+    wanted = regions.join(crowded, "fp", "left").select("fp", "region", "copies", "r.*", F.coalesce("hot", F.lit(False)).alias("hot"))
+    parts = stored(compared(regions_of(docs, wanted, length, band, by_words), length, letters, by_words), "repeated-parts")
     release(spark)
     found = repeated.join(parts, ["fp", "region"]).select("doc_id", "text_hash", (F.col("low") + F.col("first")).alias("first"), (F.col("low") + F.col("last")).alias("last"))
     out = stored(found, "repeated-starts")
@@ -285,22 +292,26 @@ def removed(docs: DataFrame, found: DataFrame, length: int, passage: int) -> Dat
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, n_passage_words from ``found(doc_id, text_hash, in_words, first, last)``."""
     kind = dict(docs.dtypes)["doc_id"]
     lists = found.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("in_words", "first", "last")).alias("runs"))
-    rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash"), "left").select("d.doc_id", "text", "runs")
+    rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash"), "left")
+    rows = rows.select("d.doc_id", "text", F.coalesce("runs", F.array().cast("array<struct<in_words:boolean,first:int,last:int>>")).alias("runs"))
 
-    def covered(size: int, runs: list[dict], width: int) -> np.ndarray:
-        cover = np.zeros(size + 1, np.int32)
-        np.add.at(cover, [r["first"] for r in runs], 1)
-        np.add.at(cover, [r["last"] + width for r in runs], -1)
+    def covered(size: int, first: np.ndarray, last: np.ndarray, width: int) -> np.ndarray:
+        if not len(first):
+            return np.zeros(size, bool)
+        cover = np.bincount(first, minlength=size + 1) - np.bincount(last + width, minlength=size + 1)
         return np.cumsum(cover)[:-1] > 0
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
-            for data, runs in zip(byte_views(batch.column(1)), batch.column(2).to_pylist()):
-                gone = covered(len(data), [r for r in runs or () if not r["in_words"]], length)
-                again = [r for r in runs or () if r["in_words"]]
-                again = covered(max(r["last"] for r in again) + passage, again, passage) if again else np.zeros(0, bool)
-                out.append((len(data), int(gone.sum()), len(ranges(gone)[0]), hashlib.sha256(data[~gone].tobytes()).hexdigest(), len(ranges(again)[0]), int(again.sum())))
+            out, (cuts, (in_words, first, last)) = [], flattened(batch.column(2))
+            for i, data in enumerate(byte_views(batch.column(1))):
+                own = slice(cuts[i], cuts[i + 1])
+                words, a, b = in_words[own], first[own], last[own]
+                gone = covered(len(data), a[~words], b[~words], length)
+                again = covered(int(b[words].max(initial=0)) + passage, a[words], b[words], passage)
+                n_removed = int(gone.sum())
+                kept = hashlib.sha256(data[~gone].tobytes() if n_removed else data).hexdigest()
+                out.append((len(data), n_removed, len(ranges(gone)[0]) if n_removed else 0, kept, len(ranges(again)[0]), int(again.sum())))
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64())
             columns = [pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)]
             yield pa.RecordBatch.from_arrays([batch.column(0), *columns], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages", "n_passage_words"])
