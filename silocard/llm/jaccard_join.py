@@ -25,11 +25,16 @@ copies of much the same text thus costs about n pairs, and no link between
 different sets is lost: two documents either were compared, or were in one
 component already.
 
+Equal sets are one node, told by 128 bits: a node's number is 64 bits of the set, and
+where two sets of one number differ in 64 further bits all nodes are numbered anew.
+
 Defined cases: null and empty texts and texts without words are empty sets, linked
 with nothing; a text of fewer than ``k`` words is one shingle; equal sets (copies
-included) are one node; repeated rows of an id share its fate; an empty table
-gives an empty result; further columns are ignored by :func:`jaccard_components`
-and kept by :func:`keep_one`.
+included) are one node; rows are told by id and text, so rows that repeat an id with
+other texts are documents of their own, and rows that repeat both share a fate; a row
+without an id links like any other and stands behind those with one; a component
+of rows without ids has none; an empty table gives an empty result; further columns
+are ignored by :func:`jaccard_components` and kept by :func:`keep_one`.
 """
 
 from __future__ import annotations
@@ -45,7 +50,7 @@ from pyspark.sql import functions as F
 from silocard.llm.rows import packed, unpacked
 from silocard.llm.shingles import WHITE, Shingler, byte_views, mixed
 from silocard.operators.components import connected_components
-from silocard.plans.materialize import release, stored
+from silocard.plans.materialize import forget, release, stored
 
 #: Words a shingle and the threshold as a fraction, by default; ratio of a band's ends; spare parts; bits of the sketch.
 K, NUM, DEN = 5, 80, 100
@@ -105,11 +110,11 @@ class Keys:
         return np.concatenate(out)
 
 
-def node_of(hashes: np.ndarray) -> int:
-    """One id for equal sets."""
+def node_of(hashes: np.ndarray, salt: int = 0) -> int:
+    """One number for equal sets."""
     if not len(hashes):
         return 0
-    total = np.add.reduce(mixed(hashes ^ np.uint64(0x5851F42D4C957F2D))) + np.uint64(len(hashes))
+    total = np.add.reduce(mixed(hashes ^ mixed(np.array([0x5851F42D4C957F2D + salt], np.uint64)))) + np.uint64(len(hashes))
     return int(mixed(np.array([total]))[0].astype(np.int64))
 
 
@@ -132,21 +137,31 @@ def common_shingles(docs: DataFrame, k: int) -> list[int]:
     return [r.h for r in counted.orderBy(F.desc("count"), "h").limit(KEPT).collect()]
 
 
-def nodes_of(docs: DataFrame, k: int) -> DataFrame:
-    """doc_id, n, node for every row."""
+def nodes_of(docs: DataFrame, k: int, salt: int = 0) -> DataFrame:
+    """doc_id, text_hash, n, node, check for every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(k, WHITE)
         for batch in batches:
             sets = [shingler.distinct(d) for d in byte_views(batch.column(1))]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([node_of(s) for s in sets], pa.int64())], ["doc_id", "n", "node"]
-            )
+            numbers = [pa.array(x, pa.int64()) for x in ([len(s) for s in sets], [node_of(s, salt) for s in sets], [node_of(s, -1 - salt) for s in sets])]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), *numbers], ["doc_id", "text_hash", "n", "node", "check"])
+
+    rows = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
+    return rows.mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, text_hash long, n long, node long, check long")
+
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n long, node long")
+def numbered(docs: DataFrame, k: int) -> tuple[DataFrame, int]:
+    """The nodes of all rows, and the salt under which no two sets share a number."""
+    for salt in range(8):
+        nodes = stored(nodes_of(docs, k, salt), "nodes")
+        if nodes.groupBy("node").agg(F.min("check").alias("a"), F.max("check").alias("b")).filter("a <> b").isEmpty():
+            return nodes, salt
+        forget(nodes)
+    raise RuntimeError("sets cannot be told apart by their numbers")
 
 
-def keys_of(docs: DataFrame, k: int, num: int, den: int, common: list[int]) -> DataFrame:
+def keys_of(docs: DataFrame, k: int, num: int, den: int, common: list[int], salt: int) -> DataFrame:
     """(key, node) rows."""
     shared = docs.sparkSession.sparkContext.broadcast(np.sort(np.array(common, np.int64).view(np.uint64)))
 
@@ -157,7 +172,7 @@ def keys_of(docs: DataFrame, k: int, num: int, den: int, common: list[int]) -> D
             for data in byte_views(batch.column(0)):
                 own = shingler.distinct(data)
                 held.append(keys(own))
-                nodes.append(np.full(len(held[-1]), node_of(own), np.int64))
+                nodes.append(np.full(len(held[-1]), node_of(own, salt), np.int64))
                 size += len(nodes[-1])
                 if size > 200_000:
                     yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(held).view(np.int64)), pa.array(np.concatenate(nodes))], ["key", "node"])
@@ -201,7 +216,7 @@ def verified(pairs: DataFrame, texts: DataFrame, k: int, num: int, den: int) ->
     return rows.select("a", "b", "ta", "tb").mapInArrow(check, "a long, b long")
 
 
-def with_sketch(docs: DataFrame, k: int) -> DataFrame:
+def with_sketch(docs: DataFrame, k: int, salt: int) -> DataFrame:
     """node, n, the sketch's words, text of each row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -210,17 +225,17 @@ def with_sketch(docs: DataFrame, k: int) -> DataFrame:
             sets = [shingler.distinct(d) for d in byte_views(batch.column(0))]
             words = np.frombuffer(b"".join(map(sketch_of, sets)), np.int64).reshape(len(sets), len(SKETCH))
             yield pa.RecordBatch.from_arrays(
-                [pa.array([node_of(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), *(pa.array(w) for w in words.T.copy()), batch.column(0)],
+                [pa.array([node_of(s, salt) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), *(pa.array(w) for w in words.T.copy()), batch.column(0)],
                 ["node", "n", *SKETCH, "text"],
             )
 
     return docs.select("text").mapInArrow(run, "node long, n long, " + ", ".join(f"{s} long" for s in SKETCH) + ", text string")
 
 
-def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> DataFrame:
+def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int, salt: int = 0) -> DataFrame:
     """(node, component) of all nodes that are linked with another."""
     spark = docs.sparkSession
-    keys = keys_of(docs, k, num, den, common_shingles(docs, k))
+    keys = keys_of(docs, k, num, den, common_shingles(docs, k), salt)
     repeated = stored(keys.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key"), "repeated-keys")
     release(spark)  # so that the keys are on disk once at a time
     shared = stored(keys.join(repeated, "key", "left_semi").distinct(), "shared-keys")
@@ -231,9 +246,11 @@ def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> Data
     pivot = F.explode(F.array("first", "second", "third")).alias("pivot")
     star = members.select("node", pivot).filter("node <> pivot").select(F.least("node", "pivot").alias("a"), F.greatest("node", "pivot").alias("b"))
     first = stored(star.distinct(), "pairs")
-    wanted = members.select("node").distinct().join(nodes.groupBy("node").agg(F.min("doc_id").alias("doc_id")), "node").select("doc_id")
-    one = docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi")
-    texts = stored(with_sketch(one, k).dropDuplicates(["node"]), "texts")
+    first_row = nodes.groupBy("node").agg(F.min(F.struct("doc_id", "text_hash")).alias("r"))
+    wanted = members.select("node").distinct().join(first_row, "node").select("r.*")
+    rows = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash")).alias("d")
+    one = rows.join(wanted.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash"), "left_semi")
+    texts = stored(with_sketch(one, k, salt).dropDuplicates(["node"]), "texts")
     release(spark)
     edges = stored(verified(first, texts, k, num, den), "links")
     found = connected_components(edges)
@@ -247,28 +264,39 @@ def links(docs: DataFrame, nodes: DataFrame, k: int, num: int, den: int) -> Data
     pairs = others.alias("x").join(split.alias("y"), F.expr("x.key = y.key AND x.component <> y.component") & likely("x", "y", num, den))
     pairs = pairs.select(F.least("x.node", "y.node").alias("a"), F.greatest("x.node", "y.node").alias("b")).distinct()
     more = stored(verified(pairs.join(first, ["a", "b"], "left_anti"), texts, k, num, den), "links")
+    for table in (repeated, shared, members, first, texts, named):
+        forget(table)
     if more.isEmpty():
         return found
     return connected_components(edges.union(more))
 
 
+def placed(docs: DataFrame, k: int, num: int, den: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Nodes of all rows; doc_id, text_hash, n, component of those with words; and each component's least id and first row."""
+    nodes, salt = numbered(docs, k)
+    found = links(docs, nodes, k, num, den, salt)
+    named = nodes.filter("n > 0").join(found, "node", "left").select("doc_id", "text_hash", "n", F.coalesce("component", "node").alias("component"))
+    row = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash")
+    # written apart, so that a component with very many documents is a side that Spark can split
+    return nodes, named, stored(named.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min(row).alias("first")), "least-ids")
+
+
 def jaccard_components(docs: DataFrame, k: int = K, num: int = NUM, den: int = DEN) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of ``docs``."""
-    nodes = stored(nodes_of(docs, k), "nodes")
-    found = links(docs, nodes, k, num, den)
-    named = nodes.filter("n > 0").join(found, "node", "left").select("doc_id", "n", F.coalesce("component", "node").alias("component"))
-    # written apart, so that a component with very many documents is a side that Spark can split
-    least = stored(named.groupBy("component").agg(F.min("doc_id").alias("component_id")), "least-ids")
+    nodes, named, least = placed(docs, k, num, den)
     linked = named.join(least, "component").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return linked.union(nodes.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
 
 def keep_one(docs: DataFrame, k: int = K, num: int = NUM, den: int = DEN) -> DataFrame:
     """The rows of ``docs`` that stay, the least id of each component, all columns kept."""
-    gone = stored(jaccard_components(docs, k, num, den).filter("doc_id <> component_id").select("doc_id").distinct(), "near-copies")
+    nodes, named, least = placed(docs, k, num, den)
+    other = named.join(least, "component").filter(~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_hash") == F.col("first.text_hash"))))
+    gone = stored(other.select("doc_id", "text_hash").distinct(), "near-copies")
+    forget(nodes), forget(least)
     release(docs.sparkSession)
-    rows = packed(docs, doc_id=F.col("doc_id"))
-    return unpacked(rows.join(gone, "doc_id", "left_anti"), docs.columns)
+    rows = packed(docs, doc_id=F.col("doc_id"), text_hash=F.xxhash64("text")).alias("r")
+    return unpacked(rows.join(gone.alias("g"), F.expr("r.doc_id <=> g.doc_id AND r.text_hash = g.text_hash"), "left_anti"), docs.columns)
 
 
 ORACLE = r"""
