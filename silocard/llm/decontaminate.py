@@ -20,7 +20,8 @@ Words are runs of ASCII letters and digits and of non-ASCII bytes, A-Z folded.
 
 Defined cases: null and empty texts have no shingles and match nothing; a text of
 fewer than ``k`` words is one shingle; repeated items and repeated rows are
-reported each; an empty table on either side gives an empty result; further
+reported each, under whatever id they have, null too; item ids are of any type; an
+empty table on either side gives an empty result; further
 columns are ignored by the search and kept by :func:`clean`.
 """
 
@@ -33,6 +34,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from silocard.llm.shingles import PUNCTUATED, Shingler, byte_views
 
@@ -129,7 +131,7 @@ def contaminated(
     """doc_id, item_id, n_shared, n_item, containment: every pair found and verified."""
     ids, items = dict(docs.dtypes)["doc_id"], dict(benchmark.dtypes)["item_id"]
     schema = f"doc_id {ids}, item_id {items}, n_shared long, n_item long, containment double"
-    found = docs.sparkSession.createDataFrame([], schema)
+    found, item_type = docs.sparkSession.createDataFrame([], schema), to_arrow_type(benchmark.schema["item_id"].dataType)
     for keys, texts in item_blocks(benchmark, block):
 
         def scan(batches: Iterator[pa.RecordBatch], keys=keys, texts=texts) -> Iterator[pa.RecordBatch]:
@@ -143,7 +145,7 @@ def contaminated(
                 yield pa.RecordBatch.from_arrays(
                     [
                         batch.column(0).take(pa.array(rows, pa.int64())),
-                        pa.array([keys[i] for i in hits], {"int": pa.int32(), "bigint": pa.int64()}.get(items, pa.string())),
+                        pa.array([keys[i] for i in hits], item_type),
                         pa.array(shared, pa.int64()),
                         pa.array(sizes, pa.int64()),
                         pa.array([n / s for n, s in zip(shared, sizes)], pa.float64()),

@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-PROFILE_SIZE, PER_LANGUAGE, FOLDS = 300, 4000, 5
+PROFILE_SIZE, PER_LANGUAGE, LANGUAGES, FOLDS = 300, 4000, 10_000, 5
 UNKNOWN = "und"
 
 
@@ -66,9 +66,11 @@ def ranked(text: str | None, letters: np.ndarray, size: int) -> np.ndarray:
 def fit_profiles(docs: DataFrame, size: int = PROFILE_SIZE, per_language: int = PER_LANGUAGE) -> dict[str, list[int]]:
     """Ranked n-gram codes by language from ``docs(doc_id, text, lang)``, a bounded sample of each language."""
     usable = docs.filter("lang IS NOT NULL AND text IS NOT NULL AND doc_id IS NOT NULL")
-    share = {r.lang: min(1.0, per_language / r["count"]) for r in usable.groupBy("lang").count().collect()}
+    share = {r.lang: min(1.0, per_language / r["count"]) for r in usable.groupBy("lang").count().limit(LANGUAGES + 1).collect()}
     if not share:
         return {}
+    if len(share) > LANGUAGES:
+        raise ValueError("more languages than profiles are kept for")
     shares = F.create_map(*[F.lit(x) for pair in share.items() for x in pair])
     draw = F.pmod(F.xxhash64("doc_id", F.lit("profile")), F.lit(1 << 20)) / float(1 << 20)
     sample = usable.filter(draw < shares[F.col("lang")]).select("lang", "text")
