@@ -9,9 +9,10 @@ from silocard import oracles as O
 from silocard.functions import encode as E
 from silocard.functions import privacy as P
 from silocard.functions.prng import sql_u32, u32
-from silocard.methods import ENC, EPS, few, few_encoded, people
+from silocard.methods import ENC, EPS, encoded, encoded_stored, people, spoilt_encoded
 from silocard.operators import kmeans as K
 from silocard.operators.components import connected_components
+from silocard.operators.estimate import near_pairs
 from silocard.sources.fixtures import corrupt, roster
 from silocard.sources.tables import events, load_table
 
@@ -118,11 +119,10 @@ def naive_bounds(spark, d):
     return own.agg(F.max("own").alias("low"), F.sum("own").alias("high")).crossJoin(r.agg(F.count_distinct("entity_id").alias("truth")))
 
 
-@query(O.with_ctes("SELECT count(DISTINCT positions) AS noisy, (SELECT count(DISTINCT positions) FROM fewenc) AS clean, count(DISTINCT entity_id) AS truth FROM noisy", "fewenc", extra={"noisy": O.ldp("fewenc", P.ldp_flip_p(EPS))}))
+@query(O.with_ctes("SELECT count(DISTINCT positions) AS noisy, (SELECT count(DISTINCT positions) FROM enc) AS clean, count(DISTINCT entity_id) AS truth FROM noisy", "enc", extra={"noisy": O.ldp("enc", P.ldp_flip_p(EPS))}))
 def distinct_filters(spark, d):
     """What an exact counter sees before and after local noise."""
-    r = few(spark, d).select("record_id", "entity_id")
-    e = few_encoded(spark, d).join(r, "record_id")
+    e = people(spark, d).select("record_id", "entity_id", E.bloom_positions(E.tokens_of(ENC), ENC).alias("positions"))
     noisy = P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id"))
     return e.agg(F.count_distinct(noisy).alias("noisy"), F.count_distinct("positions").alias("clean"), F.count_distinct("entity_id").alias("truth"))
 
@@ -136,12 +136,29 @@ def membership_gap(spark, d):
     return probed.filter(F.col("low") <= u32("minhash", F.col("h"), F.col("probe"))).groupBy("probe").agg(count_rows().alias("unchanged"))
 
 
-_INERTIA = [(k, v) for k, v in zip(range(2, 12), (900.0, 610.0, 420.0, 300.0, 180.0, 165.0, 154.0, 146.0, 139.0, 133.0))]
+_SEEDS = 12
 
 
-@query("SELECT k AS k_elbow FROM (SELECT k, v, lag(v) OVER (ORDER BY k) - 2 * v + lead(v) OVER (ORDER BY k) AS bend FROM (VALUES " + ", ".join(map(str, _INERTIA)) + ") t(k, v)) WHERE bend IS NOT NULL ORDER BY bend DESC, k LIMIT 1")
+@query(O.with_ctes(
+    "SELECT k AS k_elbow FROM (SELECT k, lag(v) OVER (ORDER BY k) - 2 * v + lead(v) OVER (ORDER BY k) AS bend FROM curve) WHERE bend IS NOT NULL ORDER BY bend DESC, k LIMIT 1", "enc",
+    extra={
+        "seeds": f"SELECT (row_number() OVER (ORDER BY record_id))::INT AS i, positions FROM (SELECT * FROM enc ORDER BY record_id LIMIT {_SEEDS})",
+        "near": f"SELECT e.record_id, s.i AS k, min({O.hamming('e.positions', 's.positions')}) OVER (PARTITION BY e.record_id ORDER BY s.i) AS far FROM enc e, seeds s",
+        "curve": "SELECT k, sum(far)::BIGINT AS v FROM near GROUP BY 1",
+    }))
 def elbow_k(spark, d):
-    return elbow(spark.createDataFrame(_INERTIA, "k int, inertia double"))
+    """The elbow of the inertia over the first 1 to 12 records as centroids, over all records."""
+    e = encoded_stored(spark, d)
+    return elbow(prefix_inertia(e, _SEEDS))
+
+
+def prefix_inertia(e: DataFrame, k: int) -> DataFrame:
+    """k, inertia of ``e(record_id, positions)`` around its first 1..k records: one pass, the least distance kept as centroids come."""
+    seeds = e.select("record_id", "positions").orderBy("record_id").limit(k).agg(F.transform(F.array_sort(F.collect_list(F.struct("record_id", "positions"))), lambda s: s["positions"]).alias("seeds"))  # k rows
+    apart = F.transform("seeds", lambda s: F.size("positions") + F.size(s) - 2 * F.size(F.array_intersect("positions", s)))
+    rows = e.crossJoin(F.broadcast(seeds)).select(apart.alias("apart"))
+    least = F.transform(F.sequence(F.lit(1), F.lit(k)), lambda i: F.array_min(F.slice("apart", F.lit(1), i)))
+    return rows.select(F.posexplode(least).alias("at", "far")).groupBy((F.col("at") + 1).alias("k")).agg(F.sum("far").alias("inertia"))
 
 
 def elbow(curve: DataFrame) -> DataFrame:
@@ -163,10 +180,10 @@ def mllib_kmeans(spark, d):
     return counts.groupBy("prediction").agg(F.sum("n").alias("size"), F.max("n").alias("largest"))
 
 
-@query(O.with_ctes("SELECT pos, count(DISTINCT token) AS tokens FROM (SELECT token, unnest(" + O.positions("token") + ") AS pos FROM (SELECT DISTINCT unnest(tokens) AS token FROM fewtok)) GROUP BY 1", "fewtok"))
+@query(O.with_ctes("SELECT pos, count(DISTINCT token) AS tokens FROM (SELECT token, unnest(" + O.positions("token") + ") AS pos FROM (SELECT DISTINCT unnest(tokens) AS token FROM tok)) GROUP BY 1", "tok"))
 def bit_collisions(spark, d):
     """How many tokens share each bit: the uncertainty that hashing alone gives."""
-    tokens = few(spark, d).select(F.explode(E.tokens_of(ENC)).alias("token")).distinct()
+    tokens = people(spark, d).select(F.explode(E.tokens_of(ENC)).alias("token")).distinct()
     spread = tokens.select("token", F.explode(E.bloom_positions(F.array("token"), ENC)).alias("pos"))
     return spread.groupBy("pos").agg(F.count_distinct("token").alias("tokens"))
 
@@ -175,8 +192,8 @@ def _rank_sql(source: str) -> str:
     return f"SELECT pos, row_number() OVER (ORDER BY n DESC, pos) AS rank FROM (SELECT pos, count(*) AS n FROM (SELECT unnest(positions) AS pos FROM {source}) GROUP BY 1)"
 
 
-@query(O.with_ctes("SELECT count(*) FILTER (a.rank = b.rank) AS same_rank, count(*) AS bits FROM ra a JOIN rb b USING (pos)", "fewenc",
-                   extra={"noisy": O.ldp("fewenc", P.ldp_flip_p(EPS)), "ra": _rank_sql("fewenc"), "rb": _rank_sql("noisy")}))
+@query(O.with_ctes("SELECT count(*) FILTER (a.rank = b.rank) AS same_rank, count(*) AS bits FROM ra a JOIN rb b USING (pos)", "enc",
+                   extra={"noisy": O.ldp("enc", P.ldp_flip_p(EPS)), "ra": _rank_sql("enc"), "rb": _rank_sql("noisy")}))
 def frequency_attack(spark, d):
     """How many bits keep their frequency rank under local noise: what a frequency attack can build on."""
 
@@ -184,7 +201,7 @@ def frequency_attack(spark, d):
         n = e.select(F.explode("positions").alias("pos")).groupBy("pos").agg(count_rows().alias("n"))  # at most `length` rows
         return n.select("pos", F.row_number().over(Window.orderBy(F.desc("n"), "pos")).alias(name))
 
-    e = few_encoded(spark, d)
+    e = encoded(spark, d)
     noisy = e.select(P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id")).alias("positions"))
     both = ranks(e, "a").join(ranks(noisy, "b"), "pos")
     return both.agg(F.sum((F.col("a") == F.col("b")).cast("int")).alias("same_rank"), count_rows().alias("bits"))
@@ -193,7 +210,7 @@ def frequency_attack(spark, d):
 @query()
 def membership_advantage(spark, d):
     """Distance to the nearest centroid of records that made the centroids and of others: their gap is what membership inference sees."""
-    e = few_encoded(spark, d)
+    e = encoded_stored(spark, d)
     inside = e.filter("record_id % 2 = 0")
     seeds = K.farthest_first(inside, 8)
     c = K.centroids_from(seeds, ENC.length)
@@ -278,11 +295,12 @@ def optimal_window(spark, d):
     return windows_of_good(spark.createDataFrame(_ERRORS, "p double, error double"), 0.05)
 
 
-def windows_of_good(curve: DataFrame, tolerance: float) -> DataFrame:
-    """Stretches of a parameter along which the error stays within a tolerance (gaps and islands)."""
-    w = Window.orderBy("p")
+def windows_of_good(curve: DataFrame, tolerance: float, keys: list[str] | None = None) -> DataFrame:
+    """Stretches of a parameter along which the error stays within a tolerance (gaps and islands), by ``keys``."""
+    keys = keys or []
+    w = Window.partitionBy(*keys).orderBy("p") if keys else Window.orderBy("p")  # a row a value of the parameter
     good = curve.withColumn("i", F.row_number().over(w)).filter(F.col("error") <= tolerance).withColumn("island", F.col("i") - F.row_number().over(w))
-    return good.groupBy("island").agg(F.min("p").alias("low"), F.max("p").alias("high"), count_rows().alias("points")).drop("island")
+    return good.groupBy(*keys, "island").agg(F.min("p").alias("low"), F.max("p").alias("high"), count_rows().alias("points")).drop("island")
 
 
 @query("SELECT event_id % 10 AS silo, ts::DATE::VARCHAR AS day, count(DISTINCT user_id) AS visitors FROM events GROUP BY ALL")
@@ -307,15 +325,34 @@ def documents_exact(spark, d):
     return t.agg(count_rows().alias("n"), F.count_distinct(F.sha2("text", 256)).alias("texts"), F.count_distinct("source").alias("silos"))
 
 
-@query(O.with_ctes(f"SELECT count(*) AS pairs, count(DISTINCT comp) AS components FROM (SELECT a, min(b) AS comp FROM reach GROUP BY 1), (SELECT count(*) AS pc FROM links)", "fewenc",
-                   extra={"links": f"SELECT a.record_id AS a, b.record_id AS b FROM fewenc a JOIN fewenc b ON a.record_id <> b.record_id AND a.client_id = 0 AND b.client_id = 0 WHERE {O.hamming('a.positions', 'b.positions')} <= 40",
-                          "reach(a, b)": "SELECT a, a FROM links UNION SELECT a, b FROM links UNION SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a"}).replace("count(*) AS pairs", "count(*) AS nodes").replace(", (SELECT count(*) AS pc FROM links)", ""))
-def components_small(spark, d):
-    """People of one silo as components of filters within 40 bits."""
-    e = few_encoded(spark, d).filter("client_id = 0")
-    apart = F.size(F.array_except("a.positions", "b.positions")) + F.size(F.array_except("b.positions", "a.positions"))
-    edges = e.alias("a").join(e.alias("b"), F.expr("a.record_id < b.record_id")).filter(apart <= 40).select(F.col("a.record_id").alias("a"), F.col("b.record_id").alias("b"))
-    return connected_components(edges).agg(count_rows().alias("nodes"), F.count_distinct("component").alias("components"))
+def spoilt_components(spark, d, radius: int = 45) -> DataFrame:
+    """entity_id, component of every corrupted record: linkage by components of filters within ``radius`` bits."""
+    e = spoilt_encoded(spark, d).select("entity_id", "record_id", E.pack_bits(F.col("positions"), ENC.length).alias("words"))
+    found = connected_components(near_pairs(e, radius, ENC.length).select("a", "b"))
+    nodes = e.groupBy("words").agg(F.min("record_id").alias("node"))
+    return e.join(nodes, "words").join(found, "node", "left").select("entity_id", F.coalesce("component", "node").alias("component"))
+
+
+def cluster_quality(labelled: DataFrame, truth: str, label: str) -> DataFrame:
+    """Pair precision, recall and F1, and purity of a clustering against the truth, from the table of both labels."""
+    cells = labelled.groupBy(truth, label).agg(count_rows().alias("n"))
+
+    def pairs(by: DataFrame, name: str) -> DataFrame:
+        return by.agg(F.sum(F.col("n") * (F.col("n") - 1) / 2).alias(name))
+
+    by_label = cells.groupBy(label).agg(F.sum("n").alias("n"), F.max("n").alias("most"))
+    totals = pairs(cells, "both").crossJoin(pairs(by_label, "found")).crossJoin(pairs(cells.groupBy(truth).agg(F.sum("n").alias("n")), "wanted"))
+    totals = totals.crossJoin(by_label.agg(count_rows().alias("clusters"), (F.sum("most") / F.sum("n")).alias("purity")))
+    precision, recall = F.col("both") / F.greatest("found", F.lit(1.0)), F.col("both") / F.greatest("wanted", F.lit(1.0))
+    scored = totals.select("clusters", "purity", precision.alias("precision"), recall.alias("recall"))
+    f1 = 2 * F.col("precision") * F.col("recall") / F.greatest(F.col("precision") + F.col("recall"), F.lit(1e-12))
+    return scored.select("clusters", *[F.round(c, 6).alias(c) for c in ("purity", "precision", "recall")], F.round(f1, 6).alias("f1"))
+
+
+@query()
+def component_quality(spark, d):
+    """How well components of corrupted filters find the people: pair precision, recall and purity over all records."""
+    return cluster_quality(spoilt_components(spark, d), "entity_id", "component")
 
 
 @query("SELECT a.p_partkey AS a, count(*) AS near FROM part a JOIN part b ON b.p_retailprice BETWEEN a.p_retailprice - 1 AND a.p_retailprice + 1 AND a.p_partkey <> b.p_partkey GROUP BY 1")

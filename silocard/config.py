@@ -75,7 +75,7 @@ class FedConfig:
     client_fraction: float = 1.0
     seeding: str = "supported"  # farthest first, but lone seeds only after those that others back; or plain "farthest_first", "kmeanspp"
     support_bits: int = 60  # two seeds this near back each other; about what one edit of a name moves at most
-    restarts: int = 1
+    seed_eps: float = 3.0  # budget a bit of the randomised response behind which seeds leave a client
     init_mode: str = "pooled"  # mean_unaligned, mean_matched
     agg_mode: str = "count_weighted"  # unweighted, unweighted_nonempty, median, trimmed
     realloc_mode: str = "split_largest"  # split_worst_inertia, none
@@ -92,8 +92,8 @@ class FedConfig:
     purity: PurityConfig = field(default_factory=PurityConfig)
 
     def __post_init__(self) -> None:
-        if self.rounds < 1 or self.local_iters < 1 or not 0 < self.client_fraction <= 1 or self.eps_fed <= 0 or not 0 < self.delta < 1:
-            raise ValueError("rounds, local_iters >= 1; client_fraction in (0, 1]; eps_fed > 0; delta in (0, 1)")
+        if self.rounds < 1 or self.local_iters < 1 or not 0 < self.client_fraction <= 1 or self.eps_fed <= 0 or self.seed_eps <= 0 or not 0 < self.delta < 1:
+            raise ValueError("rounds, local_iters >= 1; client_fraction in (0, 1]; eps_fed, seed_eps > 0; delta in (0, 1)")
         for value, known in ((self.seeding, ("farthest_first", "kmeanspp", "supported")), (self.init_mode, ("pooled", "mean_unaligned", "mean_matched")),
                              (self.agg_mode, ("count_weighted", "unweighted", "unweighted_nonempty", "median", "trimmed")),
                              (self.realloc_mode, ("split_largest", "split_worst_inertia", "none")), (self.update_kind, ("absolute", "delta")), (self.sensitivity_rule, ("inverse_size", "cluster_mean"))):

@@ -23,6 +23,12 @@ def ldp_flip_p(eps: float) -> float:
     return 0.0 if no_noise(eps) else math.exp(-eps) / (1 + math.exp(-eps))
 
 
+def draws(length: int, seed: str, *keys: Column) -> Column:
+    """One keyed draw of 32 bits a position; four come from one digest."""
+    blocks = F.transform(F.sequence(F.lit(0), F.lit(-(-length // 4) - 1)), lambda j: digest(seed, *keys, j))
+    return F.slice(F.flatten(F.transform(blocks, lambda h: F.array(*[quarter(h, i) for i in range(4)]))), 1, length)
+
+
 def flip_mask(p: float, length: int, seed: str, *keys: Column) -> Column:
     """Positions that a keyed coin flips: those whose draw is below ``p``."""
     if p <= 0:

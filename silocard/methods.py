@@ -12,12 +12,13 @@ from silocard.config import EncoderConfig, LdpConfig
 from silocard.functions import distance as D
 from silocard.functions import encode as E
 from silocard.functions import privacy as P
-from silocard.functions.prng import sql_digest, sql_u32, u32
+from silocard.functions.prng import below, sql_digest, sql_u32
 from silocard.operators import kmeans as K
 from silocard.operators import purity as U
+from silocard.operators.estimate import near_pairs
 from silocard.operators.refdummy import make_dummies, pick_references
 from silocard.plans.materialize import stored
-from silocard.sources.fixtures import corrupt, roster
+from silocard.sources.fixtures import CLIENTS, corrupt, roster
 from silocard.sources.tables import load_table
 
 ENC, EPS, FLIP, CLUSTERS = EncoderConfig(), 3.0, 0.04, 8
@@ -43,17 +44,13 @@ def people(spark: SparkSession, d: str) -> DataFrame:
     return roster(spark, d)
 
 
-def few(spark: SparkSession, d: str) -> DataFrame:
-    return roster(spark, d, 24, 4)
+def encoded(spark: SparkSession, d: str) -> DataFrame:
+    return E.bloom_encode(people(spark, d), ENC)
 
 
-def few_encoded(spark: SparkSession, d: str) -> DataFrame:
-    return E.bloom_encode(few(spark, d), ENC)
-
-
-def few_stored(spark: SparkSession, d: str) -> DataFrame:
+def encoded_stored(spark: SparkSession, d: str) -> DataFrame:
     """The same written once, for steps that read it again and again."""
-    return stored(few_encoded(spark, d), "few-encoded")
+    return stored(encoded(spark, d), "encoded")
 
 
 # ---- encoding
@@ -75,9 +72,9 @@ def category_tokens(spark, d):
     return people(spark, d).select(F.explode(E.category_token(F.col("gender"), "gender")).alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(O.with_ctes(f"SELECT token, array_to_string(list_sort(list_distinct({O.positions('token')})), ',') AS positions FROM (SELECT DISTINCT unnest(tokens) AS token FROM fewtok)", "fewtok"))
+@query(O.with_ctes(f"SELECT token, array_to_string(list_sort(list_distinct({O.positions('token')})), ',') AS positions FROM (SELECT DISTINCT unnest(tokens) AS token FROM tok)", "tok"))
 def bloom_positions(spark, d):
-    tokens = few(spark, d).select(F.explode(E.tokens_of(ENC)).alias("token")).distinct()
+    tokens = people(spark, d).select(F.explode(E.tokens_of(ENC)).alias("token")).distinct()
     return tokens.select("token", E.bloom_positions(F.array("token"), ENC).alias("positions")).select("token", joined("positions"))
 
 
@@ -91,26 +88,26 @@ _WORDS = ", ".join(
 )
 
 
-@query(O.with_ctes(f"SELECT client_id, record_id, array_to_string([{_WORDS}], ',') AS words FROM fewenc", "fewenc"))
+@query(O.with_ctes(f"SELECT client_id, record_id, array_to_string([{_WORDS}], ',') AS words FROM enc", "enc"))
 def bloom_pack(spark, d):
-    return few_encoded(spark, d).select("client_id", "record_id", E.pack_bits(F.col("positions"), ENC.length).alias("words")).select("client_id", "record_id", joined("words"))
+    return encoded(spark, d).select("client_id", "record_id", E.pack_bits(F.col("positions"), ENC.length).alias("words")).select("client_id", "record_id", joined("words"))
 
 
-@query(O.with_ctes("SELECT client_id, record_id, array_to_string(positions, ',') AS positions FROM fewenc", "fewenc"))
+@query(O.with_ctes("SELECT client_id, record_id, array_to_string(positions, ',') AS positions FROM enc", "enc"))
 def bloom_unpack(spark, d):
-    packed = few_encoded(spark, d).withColumn("words", E.pack_bits(F.col("positions"), ENC.length))
+    packed = encoded(spark, d).withColumn("words", E.pack_bits(F.col("positions"), ENC.length))
     return packed.select("client_id", "record_id", E.unpack_bits(F.col("words"), ENC.length).alias("positions")).select("client_id", "record_id", joined("positions"))
 
 
 _PROBES = ("gender:f", "given:ba", "surname:zz", "suburb:an")
 
 
-@query(O.with_ctes("SELECT probe, sum((len(list_intersect(ps, positions)) = len(ps))::INT)::BIGINT AS probably, count(*) AS n FROM fewenc, probes GROUP BY 1", "fewenc",
+@query(O.with_ctes("SELECT probe, sum((len(list_intersect(ps, positions)) = len(ps))::INT)::BIGINT AS probably, count(*) AS n FROM enc, probes GROUP BY 1", "enc",
                    extra={"probes": f"SELECT probe, list_distinct({O.positions('probe')}) AS ps FROM (SELECT unnest({list(_PROBES)!r}) AS probe)"}))
 def bloom_contains(spark, d):
     probes = spark.createDataFrame([(p,) for p in _PROBES], "probe string").withColumn("ps", E.bloom_positions(F.array("probe"), ENC))
     hit = F.size(F.array_except("ps", "positions")) == 0
-    return few_encoded(spark, d).crossJoin(F.broadcast(probes)).groupBy("probe").agg(F.sum(hit.cast("int")).alias("probably"), F.count(F.lit(1)).alias("n"))
+    return encoded(spark, d).crossJoin(F.broadcast(probes)).groupBy("probe").agg(F.sum(hit.cast("int")).alias("probably"), F.count(F.lit(1)).alias("n"))
 
 
 _SIZES = [(n, h) for n in (10, 20, 25, 40) for h in (4, 10, 15, 20)]
@@ -126,12 +123,12 @@ def bloom_fill(spark, d):
     return E.bloom_encode(people(spark, d), ENC).groupBy("client_id").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(F.size("positions")) / ENC.length, 6).alias("fill"))
 
 
-@query(O.with_ctes("SELECT count(*) AS probes, sum(hit)::BIGINT AS false_hits FROM (SELECT (len(list_intersect(ps, positions)) = len(ps))::INT AS hit FROM fewenc, absent)", "fewenc",
+@query(O.with_ctes("SELECT count(*) AS probes, sum(hit)::BIGINT AS false_hits FROM (SELECT (len(list_intersect(ps, positions)) = len(ps))::INT AS hit FROM enc, absent)", "enc",
                    extra={"absent": f"SELECT list_distinct({O.positions(chr(34) + 't' + chr(34))}) AS ps FROM (SELECT 'absent:' || i AS t FROM range(0, 200) u(i))"}))
 def bloom_empirical_fpr(spark, d):
     absent = spark.range(200).select(E.bloom_positions(F.array(F.concat(F.lit("absent:"), F.col("id").cast("string"))), ENC).alias("ps"))
     hit = (F.size(F.array_except("ps", "positions")) == 0).cast("int")
-    return few_encoded(spark, d).crossJoin(F.broadcast(absent)).agg(F.count(F.lit(1)).alias("probes"), F.sum(hit).alias("false_hits"))
+    return encoded(spark, d).crossJoin(F.broadcast(absent)).agg(F.count(F.lit(1)).alias("probes"), F.sum(hit).alias("false_hits"))
 
 
 # ---- local privacy
@@ -139,10 +136,10 @@ def bloom_empirical_fpr(spark, d):
 _P = P.ldp_flip_p(EPS)
 
 
-@query(O.with_ctes("SELECT client_id, record_id, array_to_string(positions, ',') AS positions FROM noisy", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
+@query(O.with_ctes("SELECT client_id, record_id, array_to_string(positions, ',') AS positions FROM noisy", "enc", extra={"noisy": O.ldp("enc", _P)}))
 def ldp_flip(spark, d):
     noisy = P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id"))
-    return few_encoded(spark, d).select("client_id", "record_id", noisy.alias("positions")).select("client_id", "record_id", joined("positions"))
+    return encoded(spark, d).select("client_id", "record_id", noisy.alias("positions")).select("client_id", "record_id", joined("positions"))
 
 
 @query(O.with_ctes(f"SELECT client_id, count(*) AS n, sum(len({O.flips(_P, repr('ldp'), 'record_id')}))::BIGINT AS flipped FROM people GROUP BY 1", "people"))
@@ -151,40 +148,44 @@ def ldp_flip_counts(spark, d):
     return people(spark, d).select("client_id", F.size(mask).alias("f")).groupBy("client_id").agg(F.count(F.lit(1)).alias("n"), F.sum("f").alias("flipped"))
 
 
-@query(O.with_ctes(f"SELECT client_id, record_id, array_to_string([{_WORDS}], ',') AS words FROM noisy", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
+@query(O.with_ctes(f"SELECT client_id, record_id, array_to_string([{_WORDS}], ',') AS words FROM noisy", "enc", extra={"noisy": O.ldp("enc", _P)}))
 def privatize(spark, d):
-    return P.privatize(few(spark, d), ENC, LdpConfig(EPS)).select("client_id", "record_id", joined("words"))
+    return P.privatize(people(spark, d), ENC, LdpConfig(EPS)).select("client_id", "record_id", joined("words"))
 
 
-@query(O.with_ctes("SELECT client_id, record_id, len(positions) AS bits FROM noisy", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
+@query(O.with_ctes("SELECT client_id, record_id, len(positions) AS bits FROM noisy", "enc", extra={"noisy": O.ldp("enc", _P)}))
 def privatize_kernel(spark, d):
     """The numpy form of the perturbation; equal to the column form bit for bit."""
-    packed = few_encoded(spark, d).select("client_id", "record_id", E.pack_bits(F.col("positions"), ENC.length).alias("words"))
+    packed = encoded(spark, d).select("client_id", "record_id", E.pack_bits(F.col("positions"), ENC.length).alias("words"))
     noisy = P.flipped_in_kernel(packed, LdpConfig(EPS), ENC.length)
     return noisy.select("client_id", "record_id", F.aggregate("words", F.lit(0), lambda s, w: s + F.bit_count(w)).cast("long").alias("bits"))
 
 
-@query(O.with_ctes(f"SELECT apart, count(*) AS pairs FROM (SELECT {O.hamming('a.positions', 'b.positions')} AS apart FROM fewenc a JOIN fewenc b ON a.client_id = b.client_id AND a.record_id < b.record_id) WHERE apart <= 1 GROUP BY 1", "fewenc"))
+@query(O.with_ctes(f"SELECT 0 AS apart, sum(n * (n - 1) // 2)::BIGINT AS pairs FROM f UNION ALL SELECT 1, coalesce(sum(a.n * b.n), 0)::BIGINT FROM f a JOIN f b ON a.id < b.id AND abs(len(a.positions) - len(b.positions)) = 1 AND {O.hamming('a.positions', 'b.positions')} = 1", "enc",
+                   extra={"f": "SELECT positions, count(*) AS n, min(record_id) AS id FROM enc GROUP BY 1"}))
 def adjacency(spark, d):
-    """Pairs of one client that are equal or adjacent (one bit apart)."""
-    e = few_encoded(spark, d)
-    pairs = e.alias("a").join(e.alias("b"), F.expr("a.client_id = b.client_id AND a.record_id < b.record_id"))
-    return pairs.select(D.hamming(F.col("a.positions"), F.col("b.positions")).cast("long").alias("apart")).filter("apart <= 1").groupBy("apart").agg(F.count(F.lit(1)).alias("pairs"))
+    """Pairs of records whose filters are equal or adjacent (one bit apart), from the distinct filters and their numbers."""
+    e = encoded(spark, d).select("client_id", "record_id", E.pack_bits(F.col("positions"), ENC.length).alias("words"))
+    n = e.groupBy("words").agg(F.min("record_id").alias("node"), F.count(F.lit(1)).alias("n"))
+    near = near_pairs(e, 1, ENC.length)
+    left, right = (n.select(F.col("node").alias(k), F.col("n").alias(m)) for k, m in (("a", "m"), ("b", "n")))
+    one = near.filter("apart = 1").join(left, "a").join(right, "b").agg(F.lit(1).alias("apart"), F.coalesce(F.sum(F.col("m") * F.col("n")), F.lit(0)).alias("pairs"))
+    return n.agg(F.lit(0).alias("apart"), F.sum((F.col("n") * (F.col("n") - 1) / 2).cast("long")).alias("pairs")).union(one)
 
 
-@query(O.with_ctes(f"SELECT pos::INT AS pos, n, round((n / total - {_P!r}) / (1 - 2 * {_P!r}), 6) AS share FROM (SELECT pos, count(*)::DOUBLE AS n FROM (SELECT unnest(positions) AS pos FROM noisy) GROUP BY 1), (SELECT count(*)::DOUBLE AS total FROM noisy)", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
+@query(O.with_ctes(f"SELECT pos::INT AS pos, n, round((n / total - {_P!r}) / (1 - 2 * {_P!r}), 6) AS share FROM (SELECT pos, count(*)::DOUBLE AS n FROM (SELECT unnest(positions) AS pos FROM noisy) GROUP BY 1), (SELECT count(*)::DOUBLE AS total FROM noisy)", "enc", extra={"noisy": O.ldp("enc", _P)}))
 def ldp_debias(spark, d):
-    noisy = few_encoded(spark, d).select(P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id")).alias("positions"))
+    noisy = encoded(spark, d).select(P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id")).alias("positions"))
     total = noisy.agg(F.count(F.lit(1)).cast("double").alias("total"))
     counts = noisy.select(F.explode("positions").alias("pos")).groupBy("pos").agg(F.count(F.lit(1)).cast("double").alias("n"))
     return counts.crossJoin(F.broadcast(total)).select("pos", "n", F.round(P.debiased(F.col("n") / F.col("total"), _P), 6).alias("share"))
 
 
-@query(O.with_ctes(f"SELECT truly, round(avg(set_now), 6) AS share_set, count(*) AS n FROM (SELECT list_contains(e.positions, p)::INT AS truly, list_contains(z.positions, p)::INT AS set_now FROM fewenc e JOIN noisy z USING (record_id), range(0, {ENC.length}) u(p)) GROUP BY 1", "fewenc", extra={"noisy": O.ldp("fewenc", _P)}))
+@query(O.with_ctes(f"SELECT truly, round(s / n, 6) AS share_set, n FROM (SELECT sum(len(e.positions))::BIGINT AS ones, sum(len(z.positions))::BIGINT AS now, sum(len(list_intersect(e.positions, z.positions)))::BIGINT AS kept, count(*) * {ENC.length} AS bits FROM enc e JOIN noisy z USING (record_id)), LATERAL (VALUES (1, kept, ones), (0, now - kept, bits - ones)) v(truly, s, n)", "enc", extra={"noisy": O.ldp("enc", _P)}))
 def ldp_verify(spark, d):
     """Share of bits set after the response, by their true value: the likelihood ratio that the guarantee bounds."""
     noisy = P.ldp_flip(F.col("positions"), EPS, ENC.length, "ldp", F.col("record_id"))
-    sizes = few_encoded(spark, d).select("positions", noisy.alias("noisy")).select(
+    sizes = encoded(spark, d).select("positions", noisy.alias("noisy")).select(
         F.size("positions").alias("ones"), F.size("noisy").alias("noisy"), F.size(F.array_intersect("positions", "noisy")).alias("kept")
     )
     total = sizes.agg(F.sum("ones").alias("ones"), F.sum("noisy").alias("noisy"), F.sum("kept").alias("kept"), F.count(F.lit(1)).alias("n"))
@@ -210,23 +211,30 @@ def separability(spark, d):
 # ---- distances
 
 
-_PAIRS = "fewenc a JOIN fewenc b ON a.client_id = b.client_id AND a.record_id < b.record_id"
+#: Each corrupted record with the next one of the same person: a chain a person, not all pairs.
+_NEXT = {"pairs": "SELECT * FROM (SELECT entity_id, record_id AS a, positions AS x, lead(record_id) OVER w AS b, lead(positions) OVER w AS y FROM spoiltenc WINDOW w AS (PARTITION BY entity_id ORDER BY record_id)) WHERE b IS NOT NULL"}
+
 
+def spoilt_encoded(spark, d) -> DataFrame:
+    return corrupt(people(spark, d)).select("entity_id", "record_id", E.bloom_positions(E.tokens_of(ENC), ENC).alias("positions"))
 
-def _pairs(spark, d):
-    e = few_encoded(spark, d)
-    return e.alias("a").join(e.alias("b"), F.expr("a.client_id = b.client_id AND a.record_id < b.record_id"))
 
+def next_pairs(e: DataFrame) -> DataFrame:
+    """entity_id, a, x, b, y: every record of ``e(entity_id, record_id, positions)`` with its person's next one."""
+    w = Window.partitionBy("entity_id").orderBy("record_id")
+    rows = e.select("entity_id", F.col("record_id").alias("a"), F.col("positions").alias("x"), F.lead("record_id").over(w).alias("b"), F.lead("positions").over(w).alias("y"))
+    return rows.filter("b IS NOT NULL")
 
-@query(O.with_ctes(f"SELECT a.record_id AS a, b.record_id AS b, round(sqrt({O.hamming('a.positions', 'b.positions')}), 9) AS apart FROM {_PAIRS}", "fewenc"))
+
+@query(O.with_ctes(f"SELECT a, b, round(sqrt({O.hamming('x', 'y')}), 9) AS apart FROM pairs", "spoiltenc", extra=_NEXT))
 def bit_euclid(spark, d):
-    return _pairs(spark, d).select(F.col("a.record_id").alias("a"), F.col("b.record_id").alias("b"), F.round(D.bit_euclid(F.col("a.positions"), F.col("b.positions")), 9).alias("apart"))
+    return next_pairs(spoilt_encoded(spark, d)).select("a", "b", F.round(D.bit_euclid(F.col("x"), F.col("y")), 9).alias("apart"))
 
 
-@query(O.with_ctes(f"SELECT a.record_id AS a, b.record_id AS b, round(i / (n - i), 9) AS jaccard, round(2 * i / n, 9) AS dice FROM (SELECT a, b, len(list_intersect(a.positions, b.positions))::DOUBLE AS i, (len(a.positions) + len(b.positions))::DOUBLE AS n FROM {_PAIRS})", "fewenc"))
+@query(O.with_ctes("SELECT a, b, round(i / (n - i), 9) AS jaccard, round(2 * i / n, 9) AS dice FROM (SELECT a, b, len(list_intersect(x, y))::DOUBLE AS i, (len(x) + len(y))::DOUBLE AS n FROM pairs)", "spoiltenc", extra=_NEXT))
 def bit_jaccard(spark, d):
-    a, b = F.col("a.positions"), F.col("b.positions")
-    return _pairs(spark, d).select(F.col("a.record_id").alias("a"), F.col("b.record_id").alias("b"), F.round(D.jaccard(a, b), 9).alias("jaccard"), F.round(D.dice(a, b), 9).alias("dice"))
+    x, y = F.col("x"), F.col("y")
+    return next_pairs(spoilt_encoded(spark, d)).select("a", "b", F.round(D.jaccard(x, y), 9).alias("jaccard"), F.round(D.dice(x, y), 9).alias("dice"))
 
 
 _RADII = [(r, p) for p in (0.02, 0.04, 0.06, 0.08) for r in (3.0, 4.0, 5.0, 6.0, 7.0)]
@@ -245,58 +253,61 @@ def radius_exact(spark, d):
     return spark.createDataFrame(_RADII, "r double, p double").select("r", "p", F.round(D.within_radius_exact_col(F.col("r"), ENC.length, F.col("p")), 6).alias("prob"))
 
 
-_REFS = {"refs": O.references("fewenc"), "dums": O.dummies("refs", FLIP)}
+_REFS = {"refs": O.references("enc"), "dums": O.dummies("refs", FLIP)}
 
 
-@query(O.with_ctes(f"SELECT round(avg((sqrt(apart) <= 5)::INT), 6) AS share, round(avg(apart), 6) AS mean_bits, count(*) AS n FROM (SELECT {O.hamming('r.positions', 'x.positions')} AS apart FROM dums x JOIN refs r USING (client_id, ref_id))", "fewenc", extra=_REFS))
+@query(O.with_ctes(f"SELECT round(avg((sqrt(apart) <= 5)::INT), 6) AS share, round(avg(apart), 6) AS mean_bits, count(*) AS n FROM (SELECT {O.hamming('r.positions', 'x.positions')} AS apart FROM dums x JOIN refs r USING (client_id, ref_id))", "enc", extra=_REFS))
 def radius_observed(spark, d):
     """Share of dummies within radius 5 of their reference, and the mean distance in bits."""
-    refs = pick_references(few_encoded(spark, d))
+    refs = pick_references(encoded(spark, d))
     pairs = make_dummies(refs, FLIP).alias("x").join(refs.alias("r"), ["client_id", "ref_id"])
     apart = D.hamming(F.col("r.positions"), F.col("x.positions"))
     return pairs.agg(F.round(F.avg((F.sqrt(apart.cast("double")) <= 5).cast("int")), 6).alias("share"), F.round(F.avg(apart), 6).alias("mean_bits"), F.count(F.lit(1)).alias("n"))
 
 
-@query(O.with_ctes("SELECT client_id, ref_id FROM refs", "fewenc", extra=_REFS))
+@query(O.with_ctes("SELECT client_id, ref_id FROM refs", "enc", extra=_REFS))
 def pick_refs(spark, d):
-    return pick_references(few_encoded(spark, d)).select("client_id", "ref_id")
+    return pick_references(encoded(spark, d)).select("client_id", "ref_id")
 
 
-@query(O.with_ctes("SELECT client_id, ref_id, dummy_no, array_to_string(positions, ',') AS positions FROM dums", "fewenc", extra=_REFS))
+@query(O.with_ctes("SELECT client_id, ref_id, dummy_no, array_to_string(positions, ',') AS positions FROM dums", "enc", extra=_REFS))
 def dummies(spark, d):
-    return make_dummies(pick_references(few_encoded(spark, d)), FLIP).select("client_id", "ref_id", "dummy_no", joined("positions"))
+    return make_dummies(pick_references(encoded(spark, d)), FLIP).select("client_id", "ref_id", "dummy_no", joined("positions"))
 
 
 _FLIPS = [round(0.02 * i, 2) for i in range(17)]
 
 
-@query(O.with_ctes(" UNION ALL ".join(f"SELECT {p} AS flip_p, round(avg(len({O.flips(p, repr('dummy'), 'ref_id', '1')})), 6) AS mean_bits FROM refs" for p in _FLIPS if p) + " UNION ALL SELECT 0.0, 0.0", "fewenc", extra={"refs": O.references("fewenc")}))
+@query(O.with_ctes(" UNION ALL ".join(f"SELECT {p} AS flip_p, round(avg(len(list_filter(draws, lambda x: x < {below(p)}))), 6) AS mean_bits FROM coins" for p in _FLIPS), "enc",
+                   extra={"refs": O.references("enc"), "coins": f"SELECT list_transform(range(0, {ENC.length}), lambda x: {O.quarter(sql_digest(repr('dummy'), 'ref_id', '1', '(x // 4)::INT'), 'x % 4')}) AS draws FROM refs"}))
 def dummy_flip_sweep(spark, d):
-    """Mean distance of first dummies to their references over the sweep of flip probabilities."""
-    refs = pick_references(few_encoded(spark, d))
-    sweep = [refs.agg(F.lit(p).alias("flip_p"), F.round(F.avg(F.size(P.flip_mask(p, ENC.length, "dummy", F.col("ref_id"), F.lit(1)))), 6).alias("mean_bits")) for p in _FLIPS]
-    out = sweep[0]
-    for s in sweep[1:]:
-        out = out.union(s)
-    return out
+    """Mean distance of first dummies to their references over the sweep of flip probabilities; the coins are thrown once."""
+    refs = pick_references(people(spark, d).select("client_id", "record_id"))
+    coins = refs.select(P.draws(ENC.length, "dummy", F.col("ref_id"), F.lit(1)).alias("draws"))
+
+    def turned(p: float) -> F.Column:
+        return F.size(F.filter("draws", lambda x: x < below(p)))
+
+    total = coins.agg(*[F.round(F.avg(turned(p)), 6).alias(f"p{i}") for i, p in enumerate(_FLIPS)])
+    return total.select(F.inline(F.array(*[F.struct(F.lit(p).alias("flip_p"), F.col(f"p{i}").alias("mean_bits")) for i, p in enumerate(_FLIPS)])))
 
 
-@query(O.with_ctes(f"SELECT kind, round(avg(apart), 6) AS mean_bits, count(*) AS n FROM (SELECT CASE WHEN a.entity_id = b.entity_id THEN 'same' ELSE 'other' END AS kind, {O.hamming('a.positions', 'b.positions')} AS apart FROM both2 a JOIN both2 b ON a.client_id = b.client_id AND a.record_id < b.record_id) GROUP BY 1", "fewenc",
-                   extra={"bad": O.corrupted("few"), "badtok": O.CTES["tok"][0].replace("FROM people", "FROM bad"), "both2": f"SELECT client_id, record_id, entity_id, {O.bloom('tokens')} AS positions FROM badtok"}))
+@query(O.with_ctes(f"SELECT 'same' AS kind, round(avg({O.hamming('x', 'y')}), 6) AS mean_bits, count(*) AS n FROM pairs UNION ALL SELECT 'other', round(avg({O.hamming('e.positions', 'o.positions')}), 6), count(*) FROM spoiltenc e JOIN firsts o ON o.entity_id = e.entity_id + 1", "spoiltenc",
+                   extra=_NEXT | {"firsts": "SELECT entity_id, arg_min(positions, record_id) AS positions FROM spoiltenc GROUP BY 1"}))
 def same_person_distance(spark, d):
-    """How far apart corrupted records of one person, and of two people, lie."""
-    rows = corrupt(few(spark, d))
-    e = rows.select("client_id", "record_id", "entity_id", E.bloom_positions(E.tokens_of(ENC), ENC).alias("positions"))
-    pairs = e.alias("a").join(e.alias("b"), F.expr("a.client_id = b.client_id AND a.record_id < b.record_id"))
-    kind = F.when(F.col("a.entity_id") == F.col("b.entity_id"), "same").otherwise("other")
-    return pairs.select(kind.alias("kind"), D.hamming(F.col("a.positions"), F.col("b.positions")).alias("apart")).groupBy("kind").agg(F.round(F.avg("apart"), 6).alias("mean_bits"), F.count(F.lit(1)).alias("n"))
+    """How far apart corrupted records lie: of one person, and from the first record of the next person."""
+    e = spoilt_encoded(spark, d)
+    same = next_pairs(e).select(F.lit("same").alias("kind"), D.hamming(F.col("x"), F.col("y")).alias("apart"))
+    firsts = e.groupBy((F.col("entity_id") - 1).alias("entity_id")).agg(F.min_by("positions", "record_id").alias("other"))
+    other = e.join(firsts, "entity_id").select(F.lit("other").alias("kind"), D.hamming(F.col("positions"), F.col("other")).alias("apart"))
+    return same.union(other).groupBy("kind").agg(F.round(F.avg("apart"), 6).alias("mean_bits"), F.count(F.lit(1)).alias("n"))
 
 
 # ---- K-means
 
-_C0 = {"c0": O.centroids_of("fewenc", CLUSTERS)}
-_STEP = _C0 | {"a1": O.assigned_min("fewenc", "c0")}
-_LLOYD = _STEP | {"c1": O.updated("a1", "c0"), "a2": O.assigned_min("fewenc", "c1"), "c2": O.updated("a2", "c1"), "a3": O.assigned_min("fewenc", "c2")}
+_C0 = {"c0": O.centroids_of("enc", CLUSTERS)}
+_STEP = _C0 | {"a1": O.assigned_min("enc", "c0")}
+_LLOYD = _STEP | {"c1": O.updated("a1", "c0"), "a2": O.assigned_min("enc", "c1"), "c2": O.updated("a2", "c1"), "a3": O.assigned_min("enc", "c2")}
 
 
 def start(e: DataFrame, k: int = CLUSTERS) -> DataFrame:
@@ -310,44 +321,44 @@ def long_form(cents: DataFrame) -> DataFrame:
 
 
 @query(O.with_ctes(
-    "SELECT seed_no, record_id FROM f", "fewenc",
+    "SELECT seed_no, record_id FROM f", "enc",
     extra={
-        "s0": "SELECT 0 AS seed_no, record_id, positions FROM fewenc ORDER BY record_id LIMIT 1",
-        **{f"s{i}": f"SELECT {i} AS seed_no, record_id, positions FROM (SELECT e.record_id, e.positions, min({O.hamming('e.positions', 'p.positions')}) AS far FROM fewenc e, ({' UNION ALL '.join(f'SELECT positions FROM s{j}' for j in range(i))}) p GROUP BY ALL) ORDER BY far DESC, record_id LIMIT 1" for i in range(1, 6)},
+        "s0": "SELECT 0 AS seed_no, record_id, positions FROM enc ORDER BY record_id LIMIT 1",
+        **{f"s{i}": f"SELECT {i} AS seed_no, record_id, positions FROM (SELECT e.record_id, e.positions, min({O.hamming('e.positions', 'p.positions')}) AS far FROM enc e, ({' UNION ALL '.join(f'SELECT positions FROM s{j}' for j in range(i))}) p GROUP BY ALL) ORDER BY far DESC, record_id LIMIT 1" for i in range(1, 6)},
         "f": " UNION ALL ".join(f"SELECT seed_no, record_id FROM s{i}" for i in range(6)),
     }))
 def farthest_first(spark, d):
-    return K.farthest_first(few_stored(spark, d), 6).select(F.col("cluster_id").alias("seed_no"), "record_id")
+    return K.farthest_first(encoded_stored(spark, d), 6).select(F.col("cluster_id").alias("seed_no"), "record_id")
 
 
-@query(O.with_ctes(f"SELECT record_id, c.cluster_id, round(len(positions) - 2 * len(list_filter(positions, lambda x: list_contains(cp, x))) + len(cp), 6)::DOUBLE AS dist FROM fewenc, (SELECT cluster_id, list(pos) AS cp FROM c0 GROUP BY 1) c", "fewenc", extra=_C0))
+@query(O.with_ctes("SELECT p.record_id, c.cluster_id, round(len(p.positions) - 2 * coalesce(dot, 0) + c.n2, 6)::DOUBLE AS dist FROM enc p CROSS JOIN (SELECT cluster_id, sum(w * w) AS n2 FROM c0 GROUP BY 1) c LEFT JOIN (SELECT record_id, cluster_id, sum(w) AS dot FROM (SELECT record_id, unnest(positions) AS pos FROM enc) JOIN c0 USING (pos) GROUP BY ALL) q ON q.record_id = p.record_id AND q.cluster_id = c.cluster_id", "enc", extra=_C0))
 def sq_dist(spark, d):
-    e = few_encoded(spark, d)
+    e = encoded(spark, d)
     return K.distances(e, start(e), CLUSTERS, ENC.length).select("record_id", "cluster_id", F.round("dist", 6).alias("dist"))
 
 
-@query(O.with_ctes("SELECT client_id, record_id, cluster_id, round(dist, 6) AS dist FROM a1", "fewenc", extra=_STEP))
+@query(O.with_ctes("SELECT client_id, record_id, cluster_id, round(dist, 6) AS dist FROM a1", "enc", extra=_STEP))
 def kmeans_assign(spark, d):
-    e = few_encoded(spark, d)
+    e = encoded(spark, d)
     return K.assign(e, start(e), CLUSTERS, ENC.length).select("client_id", "record_id", "cluster_id", F.round("dist", 6).alias("dist"))
 
 
-@query(O.with_ctes("SELECT cluster_id, pos, round(w, 9) AS w FROM c1", "fewenc", extra=_LLOYD))
+@query(O.with_ctes("SELECT cluster_id, pos, round(w, 9) AS w FROM c1", "enc", extra=_LLOYD))
 def kmeans_update(spark, d):
-    e = few_stored(spark, d)
+    e = encoded_stored(spark, d)
     c = start(e)
     return long_form(K.update(K.assign(e, c, CLUSTERS, ENC.length), c, ENC.length))
 
 
-@query(O.with_ctes("SELECT cluster_id, pos, round(w, 9) AS w FROM c2", "fewenc", extra=_LLOYD))
+@query(O.with_ctes("SELECT cluster_id, pos, round(w, 9) AS w FROM c2", "enc", extra=_LLOYD))
 def lloyd_fixed(spark, d):
-    e = few_stored(spark, d)
+    e = encoded_stored(spark, d)
     return long_form(K.lloyd(e, start(e), CLUSTERS, ENC.length, 2))
 
 
-@query(O.with_ctes("SELECT 0 AS passes, round(sum(dist), 4) AS inertia FROM a1 UNION ALL SELECT 1, round(sum(dist), 4) FROM a2 UNION ALL SELECT 2, round(sum(dist), 4) FROM a3", "fewenc", extra=_LLOYD))
+@query(O.with_ctes("SELECT 0 AS passes, round(sum(dist), 4) AS inertia FROM a1 UNION ALL SELECT 1, round(sum(dist), 4) FROM a2 UNION ALL SELECT 2, round(sum(dist), 4) FROM a3", "enc", extra=_LLOYD))
 def inertia(spark, d):
-    e = few_stored(spark, d)
+    e = encoded_stored(spark, d)
     c, rows = start(e), []
     for i in range(3):
         a = K.assign(e, c, CLUSTERS, ENC.length)
@@ -356,15 +367,15 @@ def inertia(spark, d):
     return rows[0].union(rows[1]).union(rows[2])
 
 
-@query(O.with_ctes("SELECT round(avg(own), 4) AS inertia, count(*) AS n_clients FROM (SELECT client_id, sum(dist) AS own FROM a1 GROUP BY 1)", "fewenc", extra=_STEP))
+@query(O.with_ctes("SELECT round(avg(own), 4) AS inertia, count(*) AS n_clients FROM (SELECT client_id, sum(dist) AS own FROM a1 GROUP BY 1)", "enc", extra=_STEP))
 def federated_inertia(spark, d):
-    e = few_encoded(spark, d)
+    e = encoded(spark, d)
     return K.federated_inertia(K.assign(e, start(e), CLUSTERS, ENC.length)).select(F.round("inertia", 4).alias("inertia"), "n_clients")
 
 
-@query(O.with_ctes("SELECT client_id, cluster_id, size, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY client_id ORDER BY size DESC, cluster_id) AS rank FROM (SELECT client_id, cluster_id, count(*) AS size FROM a1 GROUP BY ALL)) WHERE rank <= 3", "fewenc", extra=_STEP))
+@query(O.with_ctes("SELECT client_id, cluster_id, size, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY client_id ORDER BY size DESC, cluster_id) AS rank FROM (SELECT client_id, cluster_id, count(*) AS size FROM a1 GROUP BY ALL)) WHERE rank <= 3", "enc", extra=_STEP))
 def top_clusters(spark, d):
-    e = few_encoded(spark, d)
+    e = encoded(spark, d)
     return K.top_clusters(K.assign(e, start(e), CLUSTERS, ENC.length), 3)
 
 
@@ -389,45 +400,45 @@ _LOCAL["local"] = "SELECT u.client_id, u.cluster_id, pos, count(*)::DOUBLE / s.s
 
 def local_update(spark, d) -> tuple[DataFrame, DataFrame]:
     """(client_id, cluster_id, size) and (client_id, cluster_id, pos, w): what each client would send after one pass."""
-    e = few_stored(spark, d)
+    e = encoded_stored(spark, d)
     a = K.assign(e, start(e), CLUSTERS, ENC.length)
     sizes = a.groupBy("client_id", "cluster_id").agg(F.count(F.lit(1)).alias("size"))
     counts = a.select("client_id", "cluster_id", F.explode("positions").alias("pos")).groupBy("client_id", "cluster_id", "pos").count()
     return sizes, counts.join(sizes, ["client_id", "cluster_id"]).select("client_id", "cluster_id", "pos", (F.col("count") / F.col("size")).alias("w"), "size")
 
 
-@query(O.with_ctes("SELECT client_id, cluster_id, pos, round(w, 9) AS w, size FROM local", "fewenc", extra=_LOCAL))
+@query(O.with_ctes("SELECT client_id, cluster_id, pos, round(w, 9) AS w, size FROM local", "enc", extra=_LOCAL))
 def local_update_once(spark, d):
     return local_update(spark, d)[1].withColumn("w", F.round("w", 9))
 
 
-@query(O.with_ctes("SELECT cluster_id, pos, round(sum(w) / 4, 9) AS w FROM (SELECT cluster_id, pos, w FROM local UNION ALL SELECT z.cluster_id, c0.pos, c0.w FROM (SELECT k.client_id, j.cluster_id FROM (SELECT DISTINCT client_id FROM a1) k, (SELECT DISTINCT cluster_id FROM c0) j EXCEPT SELECT client_id, cluster_id FROM sizes) z JOIN c0 USING (cluster_id)) GROUP BY 1, 2", "fewenc", extra=_LOCAL))
+@query(O.with_ctes("SELECT cluster_id, pos, round(sum(w) / 10, 9) AS w FROM (SELECT cluster_id, pos, w FROM local UNION ALL SELECT z.cluster_id, c0.pos, c0.w FROM (SELECT k.client_id, j.cluster_id FROM (SELECT DISTINCT client_id FROM a1) k, (SELECT DISTINCT cluster_id FROM c0) j EXCEPT SELECT client_id, cluster_id FROM sizes) z JOIN c0 USING (cluster_id)) GROUP BY 1, 2", "enc", extra=_LOCAL))
 def aggregate_centroids_unweighted(spark, d):
     """Plain mean over clients; a client without members of a cluster repeats the centroid it got."""
-    e = few_stored(spark, d)
+    e = encoded_stored(spark, d)
     sizes, local = local_update(spark, d)
     cents = start(e)
     every = sizes.select("client_id").distinct().crossJoin(F.broadcast(cents.select("cluster_id")))
     old = long_form(cents)
     stale = every.join(sizes, ["client_id", "cluster_id"], "left_anti").join(old, "cluster_id").select("cluster_id", "pos", "w")
-    return local.select("cluster_id", "pos", "w").union(stale).groupBy("cluster_id", "pos").agg(F.round(F.sum("w") / 4, 9).alias("w"))
+    return local.select("cluster_id", "pos", "w").union(stale).groupBy("cluster_id", "pos").agg(F.round(F.sum("w") / CLIENTS, 9).alias("w"))
 
 
-@query(O.with_ctes("SELECT cluster_id, pos, round(sum(w) / any_value(n), 9) AS w FROM local JOIN (SELECT cluster_id, count(*) AS n FROM sizes GROUP BY 1) USING (cluster_id) GROUP BY 1, 2", "fewenc", extra=_LOCAL))
+@query(O.with_ctes("SELECT cluster_id, pos, round(sum(w) / any_value(n), 9) AS w FROM local JOIN (SELECT cluster_id, count(*) AS n FROM sizes GROUP BY 1) USING (cluster_id) GROUP BY 1, 2", "enc", extra=_LOCAL))
 def aggregate_centroids_nonempty(spark, d):
     sizes, local = local_update(spark, d)
     n = sizes.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("n"))
     return local.join(n, "cluster_id").groupBy("cluster_id", "pos").agg(F.round(F.sum("w") / F.first("n"), 9).alias("w"))
 
 
-@query(O.with_ctes("SELECT cluster_id, pos, round(sum(w * local.size) / any_value(n), 9) AS w FROM local JOIN (SELECT cluster_id, sum(size) AS n FROM sizes GROUP BY 1) USING (cluster_id) GROUP BY 1, 2", "fewenc", extra=_LOCAL))
+@query(O.with_ctes("SELECT cluster_id, pos, round(sum(w * local.size) / any_value(n), 9) AS w FROM local JOIN (SELECT cluster_id, sum(size) AS n FROM sizes GROUP BY 1) USING (cluster_id) GROUP BY 1, 2", "enc", extra=_LOCAL))
 def aggregate_centroids_weighted(spark, d):
     sizes, local = local_update(spark, d)
     n = sizes.groupBy("cluster_id").agg(F.sum("size").alias("n"))
     return local.join(n, "cluster_id").groupBy("cluster_id", "pos").agg(F.round(F.sum(F.col("w") * F.col("size")) / F.first("n"), 9).alias("w"))
 
 
-@query(O.with_ctes("SELECT cluster_id, pos, round(median(w), 9) AS w FROM local GROUP BY 1, 2", "fewenc", extra=_LOCAL))
+@query(O.with_ctes("SELECT cluster_id, pos, round(median(w), 9) AS w FROM local GROUP BY 1, 2", "enc", extra=_LOCAL))
 def aggregate_centroids_median(spark, d):
     """Median over the clients that set a position: an aggregation that one poisoned client cannot move far."""
     return local_update(spark, d)[1].groupBy("cluster_id", "pos").agg(F.round(F.median("w"), 9).alias("w"))
@@ -445,7 +456,7 @@ def gaussian_sigma(spark, d):
 _NOISE_DIGEST = sql_digest("'noise'", "client_id", "cluster_id", "pos")
 
 
-@query(O.with_ctes(f"SELECT client_id, cluster_id, pos, round(w + 0.1 * z, 8) AS w FROM (SELECT *, round(sqrt(-2 * ln(({O.quarter(_NOISE_DIGEST, 0)} + 1) / 4294967297.0::DOUBLE)) * cos({2 * math.pi!r} * {O.quarter(_NOISE_DIGEST, 1)} / 4294967296.0::DOUBLE), 6) AS z FROM local)", "fewenc", extra=_LOCAL))
+@query(O.with_ctes(f"SELECT client_id, cluster_id, pos, round(w + 0.1 * z, 8) AS w FROM (SELECT *, round(sqrt(-2 * ln(({O.quarter(_NOISE_DIGEST, 0)} + 1) / 4294967297.0::DOUBLE)) * cos({2 * math.pi!r} * {O.quarter(_NOISE_DIGEST, 1)} / 4294967296.0::DOUBLE), 6) AS z FROM local)", "enc", extra=_LOCAL))
 def centroid_noise(spark, d):
     noisy = F.round(F.col("w") + 0.1 * P.gaussian("noise", F.col("client_id"), F.col("cluster_id"), F.col("pos")), 8)
     return local_update(spark, d)[1].select("client_id", "cluster_id", "pos", noisy.alias("w"))
@@ -454,7 +465,7 @@ def centroid_noise(spark, d):
 # ---- purity
 
 _PUR = _C0 | _REFS | {
-    "ar": O.assigned_min("fewenc", "c0"), "adx": O.assigned_min("(SELECT client_id, ref_id, dummy_no, positions FROM dums)", "c0", "client_id, ref_id, dummy_no"),
+    "ar": O.assigned_min("enc", "c0"), "adx": O.assigned_min("(SELECT client_id, ref_id, dummy_no, positions FROM dums)", "c0", "client_id, ref_id, dummy_no"),
     "rr": "SELECT client_id, ref_id, cluster_id FROM refs JOIN ar ON ar.record_id = refs.ref_id AND ar.client_id = refs.client_id",
 }
 _PUR["rr"] = "SELECT refs.client_id, ref_id, ar.cluster_id FROM refs JOIN ar ON ar.record_id = refs.ref_id AND ar.client_id = refs.client_id"
@@ -469,7 +480,7 @@ _PUR |= {
 
 
 def by_reference(spark, d) -> DataFrame:
-    e = few_stored(spark, d)
+    e = encoded_stored(spark, d)
     c = start(e)
     records = K.assign(e, c, CLUSTERS, ENC.length)
     refs = pick_references(e)
@@ -478,22 +489,22 @@ def by_reference(spark, d) -> DataFrame:
     return U.reference_purity(home, dums, records)
 
 
-@query(O.with_ctes("SELECT client_id, ref_id, hit, n_dum, n_c, round(purity, 9) AS purity FROM byref", "fewenc", extra=_PUR))
+@query(O.with_ctes("SELECT client_id, ref_id, hit, n_dum, n_c, round(purity, 9) AS purity FROM byref", "enc", extra=_PUR))
 def reference_purity(spark, d):
     return by_reference(spark, d).withColumn("purity", F.round("purity", 9))
 
 
-@query(O.with_ctes("SELECT * FROM bymean", "fewenc", extra=_PUR))
+@query(O.with_ctes("SELECT * FROM bymean", "enc", extra=_PUR))
 def client_purity_mean(spark, d):
     return U.client_purity(by_reference(spark, d), "mean")
 
 
-@query(O.with_ctes("SELECT * FROM bysum", "fewenc", extra=_PUR))
+@query(O.with_ctes("SELECT * FROM bysum", "enc", extra=_PUR))
 def client_purity_sum(spark, d):
     return U.client_purity(by_reference(spark, d), "sum")
 
 
-@query(O.with_ctes("SELECT round(sum(n_ref * purity) / sum(n_ref), 9) AS purity FROM bymean", "fewenc", extra=_PUR))
+@query(O.with_ctes("SELECT round(sum(n_ref * purity) / sum(n_ref), 9) AS purity FROM bymean", "enc", extra=_PUR))
 def overall_purity(spark, d):
     return U.overall_purity(U.client_purity(by_reference(spark, d), "mean"))
 

@@ -12,8 +12,8 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(node, component) for every node of ``edges(a, b)``; a component is named by its least node.
 
     Rounds of minimum-label exchange with pointer jumping; the label table is
-    written after each round. A node with very many edges costs no single task
-    its edges: minima are combined before the shuffle.
+    written after each round. Minima are combined before they are shuffled; the join that
+    hands labels along edges is split by Spark where a node has very many.
     """
     both = stored(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
     labels = stored(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("label")).withColumnRenamed("a", "node"), "labels")

@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from silocard.config import FedConfig, no_noise
+from silocard.config import NO_NOISE, FedConfig, no_noise
 from silocard.functions.distance import hamming_words
 from silocard.functions.privacy import unpacked_matrix
 from silocard.operators import kernels
@@ -19,82 +19,110 @@ from silocard.operators.components import connected_components
 from silocard.operators.federated import as_central, exposures, ks_in_chunks, run_rounds
 from silocard.operators.purity import choose_k
 
-CURVE = "grid_id int, k int, purity double, exchanged long, distances long, sigma double"
+CURVE = "grid_id int, block int, k int, purity double, n_ref long, exchanged long, distances long, sigma double"
 
 
-def purity_curve(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
-    """grid_id, k, purity and what it cost, for every grid point and k."""
-    if not ks or min(ks) < 1:
+def _by_block(encoded: DataFrame, ks) -> dict[int, list[int]]:
+    """``ks`` by block: as given, or the same ones for every block."""
+    if isinstance(ks, dict):
+        return ks
+    blocks = [r.block for r in encoded.select("block").distinct().collect()] if "block" in encoded.columns else [0]
+    return dict.fromkeys(blocks, list(ks))
+
+
+def purity_curve(encoded: DataFrame, ks, grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
+    """grid_id, block, k, purity and what it cost, for every grid point, block and k; ``ks`` is a list, or lists by block.
+
+    ``encoded(client_id, record_id, words)`` may have a ``block int``; without it all is block 0.
+    """
+    ks = _by_block(encoded, ks)
+    if not ks or not all(ks.values()) or min(map(min, ks.values())) < 1:
         raise ValueError("ks must be positive")
-    if any(not no_noise(c.eps_fed) and c.eps_fed / exposures(c, len(ks)) > 1 for c in grid.values()):
+    if any(not no_noise(c.eps_fed) and c.eps_fed / exposures(c, max(map(len, ks.values()))) > 1 for c in grid.values()):
         warnings.warn("the bound behind the noise scale holds for a budget of at most 1 a release", stacklevel=2)
-    encoded = encoded.select("client_id", "record_id", "words").cache()
+    encoded = encoded.select("client_id", "record_id", "words", *[c for c in ("block",) if c in encoded.columns]).cache()
     n_clients = encoded.select("client_id").distinct().count()
     rows = []
     for chunk in ks_in_chunks(ks, len(grid), n_clients, length):
-        for (g, k), (value, cost) in run_rounds(encoded, chunk, grid, length).items():
-            rows.append((g, k, round(float(value), 9), int(cost["exchanged"]), int(cost["distances"]), float(cost["sigma"])))
+        for (g, b, k), (value, n_ref, cost) in run_rounds(encoded, chunk, grid, length).items():
+            rows.append((g, b, k, round(float(value), 9), n_ref, int(cost["exchanged"]), int(cost["distances"]), float(cost["sigma"])))
     encoded.unpersist()
     return encoded.sparkSession.createDataFrame(rows, CURVE)
 
 
 def pooled(encoded: DataFrame) -> DataFrame:
     """All clients' filters as one client's: what the central baseline sees. This leaves the trust boundary."""
-    return encoded.select(F.lit(0).alias("client_id"), "record_id", "words")
+    return encoded.withColumn("client_id", F.lit(0))
 
 
-def central_curve(encoded: DataFrame, ks: list[int], grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
+def central_curve(encoded: DataFrame, ks, grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
     central = {g: as_central(replace(c, purity=replace(c.purity, count_scope="records") if c.purity.count_scope == "records_plus_dummies" else c.purity)) for g, c in grid.items()}
     return purity_curve(pooled(encoded), ks, central, length)
 
 
-def estimate(curve: DataFrame, grid: dict[int, FedConfig], n_ks: int) -> DataFrame:
-    """grid_id, k_star, purity, plateau_width, k_at_edge and the privacy ledger of each grid point."""
+def estimate(curve: DataFrame, grid: dict[int, FedConfig], n_ks: int, eps_ldp: float = NO_NOISE) -> DataFrame:
+    """grid_id, k_star (added over blocks), purity, plateau_width, k_at_edge, n_blocks and the privacy ledger of each grid point."""
     tol = max(c.purity.tie_tol for c in grid.values())
     ledger = curve.sparkSession.createDataFrame(
-        [(g, c.rounds, exposures(c, n_ks), float(c.eps_fed), c.delta, c.purity.dummy_flip_p, c.client_fraction) for g, c in grid.items()],
-        "grid_id int, rounds int, exposures int, eps_fed double, delta double, dummy_flip_p double, client_fraction double",
+        [(g, c.rounds, exposures(c, n_ks), float(eps_ldp), float(c.seed_eps), float(c.eps_fed), c.delta, c.purity.dummy_flip_p, c.client_fraction) for g, c in grid.items()],
+        "grid_id int, rounds int, exposures int, eps_ldp double, eps_seed double, eps_fed double, delta double, dummy_flip_p double, client_fraction double",
     )
-    return choose_k(curve, tol, ("grid_id",)).join(ledger, "grid_id")
+    weights = curve.groupBy("grid_id", "block").agg(F.max("n_ref").alias("n_ref"), F.max("sigma").alias("sigma"))
+    chosen = choose_k(curve, tol, ("grid_id", "block")).join(weights, ["grid_id", "block"])
+    total = chosen.groupBy("grid_id").agg(
+        F.sum("k_star").cast("int").alias("k_star"), F.round(F.sum(F.col("purity") * F.col("n_ref")) / F.sum("n_ref"), 9).alias("purity"),
+        F.max("plateau_width").alias("plateau_width"), F.max("k_at_edge").alias("k_at_edge"), F.count(F.lit(1)).alias("n_blocks"), F.max("sigma").alias("sigma"),
+    )
+    return total.join(ledger, "grid_id")
 
 
-def estimate_cardinality_federated(encoded: DataFrame, ks: list[int], config: FedConfig, length: int = 500) -> DataFrame:
-    return estimate(purity_curve(encoded, ks, {0: config}, length), {0: config}, len(ks))
+def estimate_cardinality_federated(encoded: DataFrame, ks, config: FedConfig, length: int = 500) -> DataFrame:
+    return estimate(purity_curve(encoded, ks, {0: config}, length), {0: config}, _many(ks))
 
 
-def estimate_cardinality_central(encoded: DataFrame, ks: list[int], config: FedConfig, length: int = 500) -> DataFrame:
-    return estimate(central_curve(encoded, ks, {0: config}, length), {0: config}, len(ks))
+def estimate_cardinality_central(encoded: DataFrame, ks, config: FedConfig, length: int = 500) -> DataFrame:
+    return estimate(central_curve(encoded, ks, {0: config}, length), {0: config}, _many(ks))
 
 
-def estimate_coarse_fine(encoded: DataFrame, low: int, high: int, config: FedConfig, length: int = 500) -> DataFrame:
-    """A stride over the range, then every k around the best stride point: about the root of the work."""
-    stride = max(1, round((high - low) ** 0.5))
-    first = purity_curve(encoded, list(range(low, high + 1, stride)), {0: config}, length).cache()
-    best = choose_k(first).first().k_star
-    near = [k for k in range(max(low, best - stride + 1), min(high, best + stride - 1) + 1) if (k - low) % stride]
-    curve = first.union(purity_curve(encoded, near, {0: config}, length)) if near else first
-    return estimate(curve, {0: config}, curve.count())
+def _many(ks) -> int:
+    return max(map(len, ks.values())) if isinstance(ks, dict) else len(ks)
 
 
-def k_bounds(encoded: DataFrame) -> tuple[int, int]:
-    """The most distinct filters of a client, and those of all: what the data allow where a client holds a person once."""
-    own = encoded.groupBy("client_id").agg(F.count_distinct("words").alias("n")).agg(F.max("n")).first()[0]
-    return max(1, own or 0), max(1, encoded.agg(F.count_distinct("words")).first()[0])
+def k_bounds(encoded: DataFrame) -> dict[int, tuple[int, int]]:
+    """By block, the most distinct filters of a client, and those of all: what the data allow where a client holds a person once."""
+    if "block" not in encoded.columns:
+        encoded = encoded.withColumn("block", F.lit(0))
+    own = encoded.groupBy("block", "client_id").agg(F.count_distinct("words").alias("n")).groupBy("block").agg(F.max("n").alias("low"))
+    every = encoded.groupBy("block").agg(F.count_distinct("words").alias("high"))
+    return {r.block: (r.low, r.high) for r in own.join(every, "block").collect()}  # a row a block
 
 
-def searched_curve(curve, encoded: DataFrame, low: int, high: int, grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
-    """A stride over the range for all grid points, then every k around each point's best; ``curve`` is :func:`purity_curve` or :func:`central_curve`."""
-    stride = max(1, round((high - low) ** 0.5))
-    coarse = sorted({*range(low, high + 1, stride), high})
+def searched_curve(curve, encoded: DataFrame, bounds: dict[int, tuple[int, int]], grid: dict[int, FedConfig], length: int = 500) -> DataFrame:
+    """A stride over each block's range for all grid points, then every k around each point's best; ``curve`` is :func:`purity_curve` or :func:`central_curve`."""
+    stride = {b: max(1, round((high - low) ** 0.5)) for b, (low, high) in bounds.items()}
+    coarse = {b: sorted({*range(low, high + 1, stride[b]), high}) for b, (low, high) in bounds.items()}
     out = curve(encoded, coarse, grid, length)
-    best = {r.grid_id: r.k_star for r in choose_k(out, max(c.purity.tie_tol for c in grid.values()), ("grid_id",)).collect()}
-    for k in sorted(set(best.values())):
-        near = sorted(set(range(max(low, k - stride + 1), min(high, k + stride - 1) + 1)) - set(coarse))
+    best: dict[int, list[tuple[int, int]]] = {}
+    for r in choose_k(out, max(c.purity.tie_tol for c in grid.values()), ("grid_id", "block")).collect():
+        best.setdefault(r.grid_id, []).append((r.block, r.k_star))
+    alike: dict[tuple, list[int]] = {}
+    for g, own in best.items():
+        alike.setdefault(tuple(sorted(own)), []).append(g)
+    for own, points in alike.items():
+        near = {b: sorted(set(range(max(bounds[b][0], k - stride[b] + 1), min(bounds[b][1], k + stride[b] - 1) + 1)) - set(coarse[b])) for b, k in own}
+        near = {b: ks for b, ks in near.items() if ks}
         if near:
-            out = out.union(curve(encoded, near, {g: c for g, c in grid.items() if best[g] == k}, length))
+            out = out.union(curve(encoded, near, {g: grid[g] for g in points}, length))
     return out
 
 
+def estimate_coarse_fine(encoded: DataFrame, config: FedConfig, low: int | None = None, high: int | None = None, length: int = 500, curve=purity_curve) -> DataFrame:
+    """A stride over each block's range of k, then every k around the best: about the root of the work. The range comes from the data unless given."""
+    bounds = {b: (low or a, high or z) for b, (a, z) in k_bounds(encoded).items()}
+    found = searched_curve(curve, encoded, bounds, {0: config}, length).cache()
+    return estimate(found, {0: config}, found.groupBy("block").count().agg(F.max("count")).first()[0])
+
+
 def near_pairs(encoded: DataFrame, radius: int, length: int, seed: str = "block") -> DataFrame:
     """All pairs of filters within ``radius`` bits, and no others: (a, b, apart).
 

@@ -7,6 +7,7 @@ import hashlib
 import numpy as np
 
 from silocard.config import FedConfig, PurityConfig
+from silocard.functions.privacy import ldp_flip_p
 
 
 def rng_of(*keys: object) -> np.random.Generator:
@@ -109,18 +110,22 @@ def dummies_of(x: np.ndarray, p: float, config: PurityConfig, *keys: object) ->
     return refs, (base ^ flips).astype(np.float32), owner
 
 
-def purity(x: np.ndarray, refs: np.ndarray, dummies: np.ndarray, owner: np.ndarray, c: np.ndarray, config: PurityConfig) -> tuple[int, float]:
-    """Number of scored references and the client's purity."""
+def scope_sizes(x: np.ndarray, dummies: np.ndarray, c: np.ndarray, config: PurityConfig) -> np.ndarray:
+    """How many filters of the counted kinds lie in each cluster."""
+    size = np.zeros(len(c), np.int64)
+    for rows, wanted in ((x, config.count_scope != "dummies_only"), (dummies, config.count_scope != "records")):
+        if wanted:
+            size += np.bincount(nearest(rows, c)[0], minlength=len(c))
+    return size
+
+
+def purity(x: np.ndarray, refs: np.ndarray, dummies: np.ndarray, owner: np.ndarray, c: np.ndarray, config: PurityConfig, size: np.ndarray | None = None) -> tuple[int, float]:
+    """Number of scored references and the client's purity; ``size`` counts the whole client where ``x`` is a part of it."""
     many = np.bincount(owner, minlength=len(refs))
     if not len(refs) or not many.any():
         return 0, 0.0
-    of_records, of_dummies = nearest(x, c)[0], nearest(dummies, c)[0]
-    size = np.zeros(len(c), np.int64)
-    if config.count_scope != "dummies_only":
-        size += np.bincount(of_records, minlength=len(c))
-    if config.count_scope != "records":
-        size += np.bincount(of_dummies, minlength=len(c))
-    home = of_records[refs]
+    size = scope_sizes(x, dummies, c, config) if size is None else size
+    home, of_dummies = nearest(x[refs], c)[0], nearest(dummies, c)[0]
     hit = np.bincount(owner, of_dummies == home[owner], len(refs))
     scored = many > 0
     value = (hit / np.maximum(np.maximum(many + size[home] - hit, many), 1))[scored]
@@ -165,15 +170,15 @@ def aggregate(means: list[np.ndarray], sizes: list[np.ndarray], now: np.ndarray,
     return np.where(total[:, None] > 0, np.einsum("ck,ckl->kl", share, m), now).astype(np.float32), total
 
 
-def initial_global(own: list[np.ndarray], ks: list[int], config: FedConfig) -> dict[int, np.ndarray]:
-    """Start centroids for every k from the clients' seeds."""
-    rng, out = rng_of("start", config.seed), {}
+def initial_global(own: list[np.ndarray], ks: list[int], config: FedConfig, length: int = 500) -> dict[int, np.ndarray]:
+    """Start centroids for every k from the clients' seeds; copies of one filter are further apart by what the seeds' response turns."""
+    rng, out, p = rng_of("start", config.seed), {}, ldp_flip_p(config.seed_eps)
     if config.init_mode == "pooled":
         pool = np.concatenate(own).astype(np.float32)
         if len(own) == 1:  # already in the order of choice
             order = np.arange(len(pool))
         else:
-            order = supported(pool, max(ks), config.support_bits) if config.seeding == "supported" else seeds(pool, max(ks), config.seeding, rng)
+            order = supported(pool, max(ks), config.support_bits + 2 * p * (1 - p) * length) if config.seeding == "supported" else seeds(pool, max(ks), config.seeding, rng)
         for k in ks:
             at = order[:k]
             if len(at) < k:

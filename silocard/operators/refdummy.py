@@ -12,15 +12,23 @@ from silocard.functions.prng import below, u32
 def pick_references(encoded: DataFrame, ratio: float = 0.1, seed: str = "ref", exact: bool = True) -> DataFrame:
     """References of each client: the records with the least keyed draws, a ``ratio`` of them and at least one.
 
-    ``exact=False`` keeps each record by its own draw, which needs no sort and so
-    suits clients of any size.
+    Draws are counted in 4096 bins first, so that only the bin in which a client's
+    share ends is ranked. ``exact=False`` keeps each record by its own draw, without
+    a shuffle.
     """
     draw = u32(seed, F.col("record_id"))
     if not exact:
         return encoded.filter(draw < below(ratio)).withColumnRenamed("record_id", "ref_id")
-    by_client = Window.partitionBy("client_id")
-    ranked = encoded.withColumn("rank", F.row_number().over(by_client.orderBy(draw, "record_id"))).withColumn("n", F.count(F.lit(1)).over(by_client))
-    return ranked.filter(F.col("rank") <= F.ceil(F.col("n") * ratio)).drop("rank", "n").withColumnRenamed("record_id", "ref_id")
+    coarse = F.floor(draw / (1 << 20)).cast("int")
+    counted = encoded.groupBy("client_id", coarse.alias("bin")).agg(F.count(F.lit(1)).alias("n"))  # at most 4096 rows a client
+    upto = Window.partitionBy("client_id").orderBy("bin")
+    placed = counted.withColumn("before", F.sum("n").over(upto) - F.col("n")).withColumn("need", F.ceil(F.round(F.sum("n").over(Window.partitionBy("client_id")) * ratio, 9)))
+    cut = placed.filter((F.col("before") < F.col("need")) & (F.col("before") + F.col("n") >= F.col("need"))).select("client_id", F.col("bin").alias("cut"), (F.col("need") - F.col("before")).alias("left"))
+    rows = encoded.withColumn("draw", draw).withColumn("bin", F.floor(F.col("draw") / (1 << 20)).cast("int")).join(cut, "client_id")
+    below_cut = rows.filter("bin < cut").select(*encoded.columns)
+    rank = F.row_number().over(Window.partitionBy("client_id").orderBy("draw", "record_id"))
+    at_cut = rows.filter("bin = cut").withColumn("rank", rank).filter("rank <= left").select(*encoded.columns)
+    return below_cut.union(at_cut).withColumnRenamed("record_id", "ref_id")
 
 
 def make_dummies(refs: DataFrame, p: float, low: int = 5, high: int = 10, length: int = 500, seed: str = "dummy") -> DataFrame:

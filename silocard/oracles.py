@@ -70,12 +70,11 @@ def corrupted(source: str) -> str:
 #: name: (body, what it builds on)
 CTES: dict[str, tuple[str, tuple[str, ...]]] = {
     "people": (roster_sql(), ()),
-    "few": (roster_sql(24, 4), ()),
     "spoilt": (corrupted("people"), ("people",)),
     "tok": (f"SELECT client_id, record_id, entity_id, {_tokens()} AS tokens FROM people", ("people",)),
     "enc": (f"SELECT client_id, record_id, entity_id, {bloom('tokens')} AS positions FROM tok", ("tok",)),
-    "fewtok": (f"SELECT client_id, record_id, entity_id, {_tokens()} AS tokens FROM few", ("few",)),
-    "fewenc": (f"SELECT client_id, record_id, entity_id, {bloom('tokens')} AS positions FROM fewtok", ("fewtok",)),
+    "spoilttok": (f"SELECT client_id, record_id, entity_id, {_tokens()} AS tokens FROM spoilt", ("spoilt",)),
+    "spoiltenc": (f"SELECT client_id, record_id, entity_id, {bloom('tokens')} AS positions FROM spoilttok", ("spoilttok",)),
 }
 
 
@@ -91,7 +90,7 @@ def with_ctes(select: str, *names: str, extra: dict[str, str] | None = None) ->
 
     for name in names:
         need(name)
-    parts = [f"{n} AS ({CTES[n][0]})" for n in order] + [f"{n} AS ({b})" for n, b in (extra or {}).items()]
+    parts = [f"{n} AS MATERIALIZED ({CTES[n][0]})" for n in order] + [f"{n} AS {'' if '(' in n else 'MATERIALIZED '}({b})" for n, b in (extra or {}).items()]
     return "WITH RECURSIVE " + ",\n".join(parts) + "\n" + select if parts else select
 
 
@@ -102,7 +101,7 @@ def ldp(source: str, eps_p: float, seed: str = "ldp", key: str = "record_id") ->
 def references(source: str, ratio: float = 0.1, seed: str = "ref") -> str:
     return f"""SELECT client_id, record_id AS ref_id, positions FROM (
       SELECT *, row_number() OVER (PARTITION BY client_id ORDER BY {sql_u32(repr(seed), "record_id")}, record_id) AS rank,
-             count(*) OVER (PARTITION BY client_id) AS n FROM {source}) WHERE rank <= ceil(n * {ratio})"""
+             count(*) OVER (PARTITION BY client_id) AS n FROM {source}) WHERE rank <= ceil(round(n * {ratio}, 9))"""
 
 
 def dummies(source: str, p: float, low: int = 5, high: int = 10, seed: str = "dummy") -> str:

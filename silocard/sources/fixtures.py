@@ -11,7 +11,8 @@ from silocard.sources.tables import load_table
 #: The syllables that names are made of, and the edits of a corrupted record.
 SYLLABLES = ("ba", "cor", "den", "fi", "gul", "han", "jo", "kel", "lim", "mar", "nop", "rus", "sti", "tov", "wex", "yal")
 EDITS = ("substitute", "delete", "insert", "swap", "blank", "exchange")
-PEOPLE, CLIENTS, CORRUPT_SHARE = 360, 10, 0.2
+#: Clients, share of records that are corrupted, and the people of the experiments' roster.
+CLIENTS, CORRUPT_SHARE, EXPERIMENT_PEOPLE = 10, 0.2, 360
 
 
 def _name(kind: str, key: Column, syllables: int) -> Column:
@@ -20,8 +21,8 @@ def _name(kind: str, key: Column, syllables: int) -> Column:
     return F.concat(*[F.element_at(table, (F.conv(F.substring(hexed, i + 1, 1), 16, 10).cast("int") + 1)) for i in range(syllables)])
 
 
-def roster(spark: SparkSession, sf_dir: str, people: int | None = PEOPLE, clients: int = CLIENTS, one_per_client: bool = False) -> DataFrame:
-    """client_id, record_id, entity_id, given, surname, gender, postcode, suburb: one row an order, or a person and client. ``people`` None: all."""
+def roster(spark: SparkSession, sf_dir: str, people: int | None = None, clients: int = CLIENTS, one_per_client: bool = False) -> DataFrame:
+    """client_id, record_id, entity_id, given, surname, gender, postcode, suburb: one row an order, or a person and client; of the first ``people`` customers, or of all."""
     orders = load_table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
     if people is not None:
         orders = orders.filter(F.col("o_custkey") < people)
@@ -74,7 +75,7 @@ def corrupt(df: DataFrame, share: float = CORRUPT_SHARE, seed: str = "corrupt")
     )
 
 
-def roster_sql(people: int = PEOPLE, clients: int = CLIENTS) -> str:
+def roster_sql(clients: int = CLIENTS) -> str:
     """The roster's SQL twin."""
     table = "[" + ", ".join(f"'{s}'" for s in SYLLABLES) + "]"
 
@@ -86,4 +87,4 @@ def roster_sql(people: int = PEOPLE, clients: int = CLIENTS) -> str:
       {name("given", 3)} AS given, {name("surname", 2)} AS surname,
       CASE WHEN {sql_u32("'gender'", "o_custkey")} % 2 = 0 THEN 'f' ELSE 'm' END AS gender,
       lpad(({sql_u32("'postcode'", "o_custkey")} % 10000)::VARCHAR, 4, '0') AS postcode, lower(n_name) AS suburb
-    FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey WHERE o_custkey < {people}"""
+    FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey"""

@@ -8,6 +8,7 @@ keys of the horizon.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -88,7 +89,7 @@ def silo_state(stream: DataFrame) -> DataFrame:
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Run a stream over what is there and return what it wrote, as a table."""
     spark = stream.sparkSession
-    where = f"{shared_dir(spark)}/stream-{name}-{spark.sparkContext.applicationId}-{abs(hash(id(stream)))}"
+    where = f"{shared_dir(spark)}/stream-{name}-{uuid.uuid4().hex}"
     if mode == "append":
         q = stream.writeStream.format("parquet").option("path", where + "/out").option("checkpointLocation", where + "/state").trigger(availableNow=True).start()
         q.awaitTermination()

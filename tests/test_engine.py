@@ -38,7 +38,7 @@ def rows_of(frame):
     return sorted(tuple(map(plain, r)) for r in frame[sorted(frame.columns)].itertuples(index=False, name=None))
 
 
-CHECKED = ["qgram_sets", "numeric_neighbors", "bloom_pack", "ldp_flip", "privatize_kernel", "bit_jaccard", "radius_prob", "radius_exact", "pick_refs", "dummies", "farthest_first", "kmeans_assign",
+CHECKED = ["qgram_sets", "numeric_neighbors", "bloom_pack", "ldp_flip", "privatize_kernel", "adjacency", "bit_euclid", "bit_jaccard", "same_person_distance", "dummy_flip_sweep", "radius_prob", "radius_exact", "pick_refs", "dummies", "farthest_first", "kmeans_assign",
            "aggregate_centroids_weighted", "reference_purity", "choose_k", "elbow_k", "hll_registers", "count_min", "clients_cube", "overlap_matrix", "optimal_window", "visitors_session", "asof_purchase", "streaming_dedup"]
 
 
@@ -97,7 +97,7 @@ def test_estimates_on_the_small_roster(spark, sf):
 
 
 def test_corruption_edits_a_fifth(spark, sf):
-    r = corrupt(roster(spark, sf))
+    r = corrupt(roster(spark, sf, 360))
     share = r.agg(F.avg(F.col("edit").isNotNull().cast("int"))).first()[0]
     assert 0.15 < share < 0.25
 

@@ -6,7 +6,6 @@ from pyspark.sql import functions as F
 
 from silocard import baselines, workloads
 from silocard.config import FedConfig
-from silocard.llm import decontaminate, pieces, toxicity
 from silocard.operators.estimate import estimate_cardinality_blocked, near_pairs
 
 
@@ -45,38 +44,6 @@ def test_a_block_of_more_than_twelve_people(spark):
     assert row.n_blocks == 1 and row.k_star == people
 
 
-@pytest.mark.parametrize("size", [1, 2, 5, 15, 16, 40])
-def test_items_of_any_size_are_found_in_long_documents(size):
-    rng = np.random.default_rng(size)
-    items = [np.sort(rng.integers(0, 2**64, size, np.uint64)) for _ in range(400)]
-    search = decontaminate.Search(items, 0.8, decontaminate.MISS)
-    for i, item in enumerate(items):
-        doc = np.unique(np.concatenate((rng.integers(0, 2**64, 1000, np.uint64), item[: -(-8 * size // 10)])))
-        assert search.matches(doc) == [(i, -(-8 * size // 10))]
-
-
-def test_encode_gives_the_best_paths_of_every_text(spark):
-    texts = ["the end", "a  b", "one two one two three", "né\nx  y", "", None, "aaaaaaaaaaaaaaaaaaaaaaaaaaaa bbbb", "some words here " * 5]
-    model = pieces.read_model()
-    lattice = pieces.Lattice(model)
-    worth = {i: s for i, s in lattice.pieces.values()}
-    got = {r.doc_id: r for r in pieces.encode(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), n=6).collect()}
-    for i, text in enumerate(texts):
-        want = pieces.nbest(lattice, text or "", 6)
-        assert got[i].scores == pytest.approx([s for s, _ in want]) and got[i].paths[0] == got[i].ids
-        assert len(set(map(tuple, got[i].paths))) == len(want)
-        for score, ids in zip(got[i].scores, got[i].paths):
-            assert lattice.decode(np.array(ids, np.int64)).decode() == (text or "")
-            assert any(x not in worth for x in ids) or score == pytest.approx(sum(worth[x] for x in ids))
-    assert pieces.digest(pieces.encode(spark.createDataFrame([(1, "the end of it")], "doc_id long, text string"))).first().path_hashes[1:]
-
-
-def test_a_star_completes_ties_one_by_one():
-    lattice = pieces.Lattice(pieces.read_model())
-    found = pieces.a_star(lattice, pieces.MARK + "ab" * 2000, 8)
-    assert len(found) == 8 and [s for s, _ in found] == sorted((s for s, _ in found), reverse=True)
-
-
 @pytest.mark.parametrize("name", ["hll_builtin", "theta_builtin"])
 def test_sketches_see_all_orders(spark, sf, name):
     people = spark.read.parquet(f"{sf}/orders.parquet").join(spark.read.parquet(f"{sf}/customer.parquet"), F.expr("o_custkey = c_custkey")).select("o_custkey").distinct().count()
@@ -100,9 +67,3 @@ def test_workloads_take_the_full_lists_and_k_from_the_data(spark, sf, monkeypatc
 def test_the_range_of_k_comes_from_the_data(spark, sf):
     got = workloads.measured(spark, sf, 60, False, None, [("central", 1.0, 0.04, 1000.0, 1000.0)]).first()
     assert got.truth == 60 and 36 < got.k_star <= 62  # beyond the fixed band; the estimate itself is 59
-
-
-def test_a_passage_of_half_a_window_is_scored_whole():
-    start, size, _ = toxicity.windows_of(np.array([0, 500]), toxicity.WINDOW, toxicity.SCORE_STRIDE)
-    for a in range(500 - 16):
-        assert any(s <= a and a + 16 <= s + n for s, n in zip(start, size))
