@@ -25,8 +25,12 @@ occur again; they are reported beside and remove nothing.
 3. *Removal.* Repeated starts return to all texts that hold their region, as ranges.
 
 An anchor with more than ``hot`` distinct regions is not gathered in one task: its
-starts are dealt by their distance from the anchor, ``band`` at a time, and by the
-units that all strings of the band hold, which equal strings share.
+regions are cut into bands of ``band`` starts, and a band is an anchor of its own, told
+by its distance from the first one and the units that all its strings hold, which
+equal strings share. What is equal in many regions is one band then, and a band that
+is still crowded is cut into single strings. Where rows meet by anchor or region, keys
+that hold more than one row in ``KEYS`` are joined apart, against a broadcast of no more
+than ``KEYS`` of them.
 
 Defined cases: null text is empty; a text shorter than ``length`` keeps all; a
 repeated row repeats all its strings; overlaps within a text count; an empty
@@ -49,7 +53,9 @@ from silocard.plans.materialize import forget, release, stored
 LENGTH, GRAM, LETTERS = 400, 100, 4
 #: A passage of over 50 words: words in it, in its anchor, and letters it is cut into.
 PASSAGE, PASSAGE_GRAM, PASSAGE_LETTERS = 51, 12, 3
-HOT, BAND, SHARD, BATCH = 4000, 50, 16_000, 60_000
+HOT, BAND, SHARD, BATCH = 2000, 50, 16_000, 60_000
+#: Of how many keys at most the rows are broadcast, and from how many rows on a key may be one of them.
+KEYS, CROWD = 10_000, 10_000
 _PLACE = np.uint64((1 << 28) - 1)
 
 
@@ -208,36 +214,62 @@ def flattened(column: pa.Array) -> tuple[list[int], list[np.ndarray]]:
     return offsets.tolist(), [inner.field(i).to_numpy(zero_copy_only=False) for i in range(inner.type.num_fields)]
 
 
-def regions_of(docs: DataFrame, wanted: DataFrame, length: int, band: int, by_words: bool) -> DataFrame:
-    """key, fp, region, copies, shift, units of the regions in ``wanted``; hot anchors' regions come banded, ``shift`` units from their region's first."""
-    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("fp", "region", "low", "high", "at", "hot", "copies")).alias("runs"))
-    rows = docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash")).select("text", "runs")
+def with_runs(docs: DataFrame, runs: DataFrame, columns: list[str]) -> DataFrame:
+    """text and its ``runs``, a list of structs of ``columns``, of every text that ``runs`` names."""
+    lists = runs.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct(*columns)).alias("runs"))
+    return docs.alias("d").join(lists.alias("w"), F.expr("d.doc_id <=> w.doc_id AND d.text_hash = w.text_hash")).select("d.doc_id", "d.text_hash", "text", "runs")
+
+
+def regions_of(docs: DataFrame, wanted: DataFrame, length: int, by_words: bool) -> DataFrame:
+    """fp, region, copies, units of the regions in ``wanted``."""
+    rows = with_runs(docs, wanted, ["fp", "region", "copies", "low", "high"]).select("text", "runs")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, words = Hashes(), Shingler(1, WHITE) if by_words else None
-        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary())
+        words, kinds = Shingler(1, WHITE) if by_words else None, (pa.int64(), pa.int64(), pa.int64(), pa.binary())
         for batch in batches:
             cuts, fields = flattened(batch.column(1))
             for i, data in enumerate(byte_views(batch.column(0))):
-                units, sums, out = units_of(data, words), None, []
-                for fp, region, low, high, at, hot, copies in zip(*(f[cuts[i] : cuts[i + 1]].tolist() for f in fields)):
-                    if not hot:
-                        out.append((fp, fp, region, copies, 0, units[low : high + length].tobytes()))
-                        continue
-                    sums = hashes.sums(units) if sums is None else sums
-                    for b in range((at - high) // band, (at - low) // band + 1):
-                        top = at - b * band  # the last start of the band; the first is band - 1 before
-                        core = hashes.of(sums, np.array([top]), np.array([top - band + 1 + length]))
-                        key = mixed(core + np.uint64(b + 1) + np.array([fp]).view(np.uint64))
-                        first, last = max(low, top - band + 1), min(high, top)
-                        out.append((int(key.view(np.int64)[0]), fp, region, copies, first - low, units[first : last + length].tobytes()))
-                yield pa.RecordBatch.from_arrays([pa.array([o[j] for o in out], t) for j, t in enumerate(kinds)], ["key", "fp", "region", "copies", "shift", "units"])
-
-    return rows.mapInArrow(cut, "key long, fp long, region long, copies long, shift int, units binary")
+                units = units_of(data, words)
+                fp, region, copies, low, high = (f[cuts[i] : cuts[i + 1]] for f in fields)
+                pieces = [units[a : b + length].tobytes() for a, b in zip(low.tolist(), high.tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((fp, region, copies, pieces), kinds)], ["fp", "region", "copies", "units"])
+
+    return rows.mapInArrow(cut, "fp long, region long, copies long, units binary")
+
+
+def banded(docs: DataFrame, crowded: DataFrame, length: int, band: int, by_words: bool) -> DataFrame:
+    """The regions in ``crowded`` cut into bands, as runs under anchors of their own; ``of_fp``, ``of_region`` and ``origin`` say whence."""
+    kind = dict(docs.dtypes)["doc_id"]
+    rows = with_runs(docs, crowded, ["fp", "region", "copies", "low", "high", "at"])
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes, words = Hashes(), Shingler(1, WHITE) if by_words else None
+        for batch in batches:
+            cuts, fields = flattened(batch.column(3))
+            for i, data in enumerate(byte_views(batch.column(2))):
+                units = units_of(data, words)
+                sums = hashes.sums(units)
+                fp, region, copies, low, high, at = (f[cuts[i] : cuts[i + 1]] for f in fields)
+                first, last = (at - high) // band, (at - low) // band
+                run = np.repeat(np.arange(len(fp)), last - first + 1)
+                nth = np.arange(len(run)) - np.repeat(np.cumsum(last - first + 1) - (last - first + 1), last - first + 1) + first[run]
+                top = at[run].astype(np.int64) - nth * band  # the last start of the band; the first is band - 1 before
+                begin, end = np.maximum(low[run], top - band + 1), np.minimum(high[run], top)
+                core = hashes.of(sums, top, top - band + 1 + length)
+                key = mixed(core + (nth + 1).astype(np.uint64) + fp[run].view(np.uint64))
+                own = mixed(hashes.of(sums, begin, end + length) + (top - begin).astype(np.uint64) + key)
+                where = pa.array(np.full(len(run), i))
+                numbers = (key.view(np.int64), own.view(np.int64), copies[run], fp[run], region[run])
+                places = (begin, end, top, low[run])
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0).take(where), batch.column(1).take(where), *(pa.array(x) for x in numbers), *(pa.array(x.astype(np.int32)) for x in places)],
+                    ["doc_id", "text_hash", "fp", "region", "copies", "of_fp", "of_region", "low", "high", "at", "origin"])
+
+    return rows.mapInArrow(cut, f"doc_id {kind}, text_hash long, fp long, region long, copies long, of_fp long, of_region long, low int, high int, at int, origin int")
 
 
 def compared(regions: DataFrame, length: int, letters: int, by_words: bool, batch_units: int = BATCH) -> DataFrame:
-    """fp, region, first, last: ranges of repeated starts in regions that meet by key, counted from the region's first."""
+    """fp, region, first, last: ranges of repeated starts in regions that meet by anchor, counted from the region's first."""
     kind = np.uint64 if by_words else np.uint8
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -246,48 +278,75 @@ def compared(regions: DataFrame, length: int, letters: int, by_words: bool, batc
 
         def merge() -> pa.RecordBatch:
             flags = repeated_starts(hashes, [np.frombuffer(h[-1], kind) for h in held], length, letters, copies=[h[2] for h in held])
-            out = [(fp, region, shift + int(a), shift + int(b)) for (fp, region, _, shift, _), f in zip(held, flags) for a, b in zip(*ranges(f))]
+            out = [(fp, region, int(a), int(b)) for (fp, region, *_), f in zip(held, flags) for a, b in zip(*ranges(f))]
             kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32())
             return pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], ["fp", "region", "first", "last"])
 
         for batch in batches:
-            for key, *row in zip(*(c.to_pylist() for c in batch.columns)):
-                if size >= batch_units and key != last:  # only between keys
+            for row in zip(*(c.to_pylist() for c in batch.columns)):
+                if size >= batch_units and row[0] != last:  # only between anchors
                     yield merge()
                     held, size = [], 0
                 held.append(row)
                 size += len(row[-1]) // np.dtype(kind).itemsize
-                last = key
+                last = row[0]
         if held:
             yield merge()
 
-    dealt = regions.repartition("key").sortWithinPartitions("key", "fp", "region", "shift")
+    dealt = regions.repartition("fp").sortWithinPartitions("fp", "region")
     return dealt.mapInArrow(run, "fp long, region long, first int, last int")
 
 
-def repeated_ranges(docs: DataFrame, length: int, gram: int, letters: int, hot: int, band: int, by_words: bool = False) -> DataFrame:
-    """doc_id, text_hash, first, last: ranges of starts of strings that also start elsewhere; ``docs(doc_id, text, text_hash)``."""
-    if length % letters or gram > length:
-        raise ValueError("length must be a multiple of letters and no less than gram")
+def met(left: DataFrame, right: DataFrame, keys: list[str], heavy: DataFrame, how: str) -> DataFrame:
+    """``left`` joined to ``right``; rows with ``heavy`` keys, of which there are at most ``KEYS``, are not shuffled."""
+    if heavy.isEmpty():
+        return left.join(right, keys, how)
+    few = F.broadcast(heavy)
+    return left.join(few, keys, "left_anti").join(right, keys, how).unionByName(
+        left.join(few, keys, "left_semi").join(F.broadcast(right.join(few, keys, "left_semi")), keys, how)
+    )
+
+
+def settled(docs: DataFrame, runs: DataFrame, length: int, letters: int, hot: int, bands: list[int], by_words: bool) -> DataFrame:
+    """``runs(fp, region, copies, low, high, at, doc_id, text_hash, ..)`` with first, last: the ranges of repeated starts in each; ``runs`` is deleted."""
     spark = docs.sparkSession
-    anchors = stored(anchor_table(docs, length, gram, by_words), "anchors")
-    again = anchors.groupBy("fp").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("fp")
-    repeated = stored(anchors.join(again, "fp", "left_semi"), "repeated-anchors")
-    forget(anchors)
+    heavy_from = max(CROWD, runs.count() // KEYS)
+    counts = stored(runs.groupBy("fp").agg(F.sum("copies").alias("n"), F.count(F.lit(1)).alias("rows")).filter("n > 1"), "counts")
+    heavy = counts.filter(F.col("rows") > heavy_from).select("fp")
+    repeated = stored(met(runs, counts.select("fp"), ["fp"], heavy, "left_semi"), "repeated-anchors")
+    forget(runs)
     release(spark)
     one = F.min(F.struct("doc_id", "text_hash", "low", "high", "at"))
-    regions = repeated.groupBy("fp", "region").agg(F.count(F.lit(1)).alias("copies"), one.alias("r"))
-    crowded = repeated.groupBy("fp").agg(F.approx_count_distinct("region").alias("n")).filter(F.col("n") > hot).select("fp", F.lit(True).alias("hot"))
-    wanted = regions.join(crowded, "fp", "left").select("fp", "region", "copies", "r.*", F.coalesce("hot", F.lit(False)).alias("hot"))
-    parts = stored(compared(regions_of(docs, wanted, length, band, by_words), length, letters, by_words), "repeated-parts")
+    regions = stored(repeated.groupBy("fp", "region").agg(F.sum("copies").alias("copies"), F.count(F.lit(1)).alias("rows"), one.alias("r")).select("fp", "region", "copies", "rows", "r.*"), "regions")
+    crowds = stored(regions.groupBy("fp").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > hot).select("fp"), "crowds")
+    crowded = bool(bands) and not crowds.isEmpty()
+    calm = met(regions, crowds, ["fp"], heavy, "left_anti") if crowded else regions
+    parts = stored(compared(regions_of(docs, calm, length, by_words), length, letters, by_words), "repeated-parts")
+    spent = [counts, repeated, regions, crowds, parts]
     release(spark)
-    found = repeated.join(parts, ["fp", "region"]).select("doc_id", "text_hash", (F.col("low") + F.col("first")).alias("first"), (F.col("low") + F.col("last")).alias("last"))
-    out = stored(found, "repeated-starts")
-    forget(repeated), forget(parts)
+    if crowded:
+        cut = stored(banded(docs, met(regions, crowds, ["fp"], heavy, "left_semi"), length, bands[0], by_words), "bands")
+        inner = settled(docs, cut, length, letters, hot, bands[1:], by_words)
+        spent.append(inner)
+        parts = parts.union(inner.select(F.col("of_fp").alias("fp"), F.col("of_region").alias("region"), (F.col("first") - F.col("origin")).alias("first"), (F.col("last") - F.col("origin")).alias("last")))
+    copied = regions.filter(F.col("rows") > heavy_from).select("fp", "region")
+    found = met(repeated, parts, ["fp", "region"], copied, "inner")
+    moved = {"first": F.col("low") + F.col("first"), "last": F.col("low") + F.col("last")}
+    out = stored(found.drop("fp", "region", "high", "at").withColumns(moved).drop("low"), "repeated-starts")
+    for table in spent:
+        forget(table)
     release(spark)
     return out
 
 
+def repeated_ranges(docs: DataFrame, length: int, gram: int, letters: int, hot: int, band: int, by_words: bool = False) -> DataFrame:
+    """doc_id, text_hash, first, last: ranges of starts of strings that also start elsewhere; ``docs(doc_id, text, text_hash)``."""
+    if length % letters or gram > length:
+        raise ValueError("length must be a multiple of letters and no less than gram")
+    anchors = stored(anchor_table(docs, length, gram, by_words).withColumn("copies", F.lit(1).cast("long")), "anchors")
+    return settled(docs, anchors, length, letters, hot, [band, 1], by_words).select("doc_id", "text_hash", "first", "last")
+
+
 def removed(docs: DataFrame, found: DataFrame, length: int, passage: int) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, n_passage_words from ``found(doc_id, text_hash, in_words, first, last)``."""
     kind = dict(docs.dtypes)["doc_id"]

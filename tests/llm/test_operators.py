@@ -129,6 +129,21 @@ def test_suffix_dedup_equals_brute_force(docs, odd, options):
         assert sorted(str(tuple(r)) for r in got) == repeated_bytes(rows, options.get("length", 400), options.get("passage", 51))
 
 
+def test_suffix_dedup_of_a_crowd_around_one_passage(spark, monkeypatch):
+    rng = np.random.default_rng(9)
+
+    def prose(n):
+        return bytes(rng.integers(97, 123, n).astype(np.uint8)).decode()
+
+    passage, copy = prose(900), prose(700)
+    rows = [(i, prose(int(rng.integers(0, 300))) + passage[: 900 - i % 7] + prose(int(rng.integers(0, 300)))) for i in range(60)] + [(100 + i, copy) for i in range(30)]
+    monkeypatch.setattr(suffix_dedup, "CROWD", 3)
+    monkeypatch.setattr(suffix_dedup, "KEYS", 1000)
+    for hot in (4, 40):
+        got = suffix_dedup.suffix_dedup(spark.createDataFrame(rows, "doc_id long, text string"), hot=hot).collect()
+        assert sorted(str(tuple(r)) for r in got) == repeated_bytes(rows, 400)
+
+
 def test_suffix_dedup_periodic_and_empty(spark, none):
     rows = [(1, "ab" * 700), (2, "c" * 399), (3, "d" * 401), (4, "x" + "ab" * 250)]
     got = suffix_dedup.suffix_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()
