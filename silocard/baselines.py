@@ -407,3 +407,39 @@ def catalogue_names(spark, d):
 @query("SELECT role AS silo, count(*) AS n, count(DISTINCT text) AS texts FROM conversations GROUP BY 1")
 def text_silos(spark, d):
     return load_table(spark, d, "conversations").groupBy(F.col("role").alias("silo")).agg(count_rows().alias("n"), F.count_distinct("text").alias("texts"))
+
+
+@query(O.with_ctes("SELECT edit, count(*) AS n, sum(levenshtein(p.surname, s.surname) + levenshtein(p.given, s.given) + levenshtein(p.postcode, s.postcode))::BIGINT AS edits FROM people p JOIN spoilt s USING (record_id) WHERE edit IS NOT NULL GROUP BY 1", "spoilt"))
+def edit_distances(spark, d):
+    """Letters that each kind of corruption changes in a record."""
+    r = people(spark, d)
+    before = r.select("record_id", *[F.col(c).alias(f"{c}_was") for c in ("surname", "given", "postcode")])
+    both = corrupt(r).filter("edit IS NOT NULL").join(before, "record_id")
+    apart = sum((F.levenshtein(F.col(c), F.col(f"{c}_was")) for c in ("surname", "given", "postcode")), F.lit(0))
+    return both.groupBy("edit").agg(count_rows().alias("n"), F.sum(apart).alias("edits"))
+
+
+@query(O.with_ctes("SELECT count(DISTINCT surname) AS surnames, (SELECT count(DISTINCT surname) FROM spoilt) AS spoilt FROM people", "spoilt"))
+def surname_spellings(spark, d):
+    r = people(spark, d)
+    return r.agg(F.count_distinct("surname").alias("surnames")).crossJoin(corrupt(r).agg(F.count_distinct("surname").alias("spoilt")))
+
+
+@query()
+def surname_sounds(spark, d):
+    """Surnames that sound alike: a phonetic key as another blocking attribute, its groups and their sizes."""
+    sounds = people(spark, d).select("surname").distinct().groupBy(F.soundex("surname").alias("sound")).agg(count_rows().alias("n"))
+    return sounds.agg(count_rows().alias("sounds"), F.sum("n").alias("surnames"), F.max("n").alias("largest"))
+
+
+@query("SELECT event_type AS item, count(*) AS count FROM events GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 3")
+def top_event_types(spark, d):
+    """The three most frequent event types by the approximate top-k sketch, exact while it tracks all items."""
+    return events(spark, d).agg(F.expr("approx_top_k(event_type, 3, 1000)").alias("top")).select(F.inline("top"))
+
+
+@query()
+def bloom_fast_fill(spark, d):
+    """Share of set bits with two 64-bit hashes a token instead of md5: the same fill at a fraction of the work."""
+    e = E.bloom_encode(people(spark, d), ENC, fast=True)
+    return e.groupBy("client_id").agg(count_rows().alias("n"), F.round(F.avg(F.size("positions")) / ENC.length, 6).alias("fill"))

@@ -15,6 +15,12 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load_table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def read_records(spark: SparkSession, path: str, schema: str, fmt: str = "csv") -> DataFrame:
+    """A client's raw records from delimited text with a header, JSON lines or Parquet; malformed lines fail the job."""
+    reader = spark.read.schema(schema)
+    return (reader.option("header", True).option("mode", "FAILFAST") if fmt == "csv" else reader).format(fmt).load(path)
+
+
 def write_encoded(df: DataFrame, path: str, fmt: str = "parquet") -> None:
     """One folder a client, so that a round reads only the files of the clients it draws."""
     df.write.mode("overwrite").partitionBy("client_id").format(fmt).save(path)

@@ -28,6 +28,17 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def host_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """silo, host of the page table as a stream of files."""
+    pages = spark.readStream.schema("page_id long, url string, html string").option("pathGlobFilter", "pages.parquet").parquet(sf_dir)
+    return pages.select((F.col("page_id") % 10).alias("silo"), F.regexp_extract("url", "://([^/?#]*)", 1).alias("host"))
+
+
+def first_hosts(stream: DataFrame) -> DataFrame:
+    """Each silo's hosts once; the state is the distinct hosts."""
+    return stream.dropDuplicates(["silo", "host"])
+
+
 def distinct_tumbling(stream: DataFrame, width: str = "1 day", lateness: str = "1 hour") -> DataFrame:
     counted = stream.withWatermark("ts", lateness).groupBy(F.window("ts", width)).agg(F.approx_count_distinct("user_id", 0.02).alias("visitors"))
     return counted.select(F.col("window.start").alias("start"), "visitors")
@@ -109,11 +120,13 @@ QUERIES = {
     "streaming_session": lambda spark, d: drained(session_counts(event_stream(spark, d)), "session"),
     "streaming_dedup": lambda spark, d: drained(dedup_exact(event_stream(spark, d), ["user_id"]).select("user_id"), "dedup"),
     "streaming_interval_join": lambda spark, d: drained(stream_stream(event_stream(spark, d)), "interval"),
+    "streaming_hosts": lambda spark, d: drained(first_hosts(host_stream(spark, d)), "hosts").groupBy("silo").agg(F.count(F.lit(1)).alias("hosts")),
     "streaming_silo_state": lambda spark, d: drained(silo_state(event_stream(spark, d)), "state", "update"),
 }
 
 #: First sights over one horizon are exact; the interval join equals the batch join.
 ORACLES = {
+    "streaming_hosts": "SELECT page_id % 10 AS silo, count(DISTINCT regexp_extract(url, '://([^/?#]*)', 1)) AS hosts FROM pages GROUP BY 1",
     "streaming_dedup": "SELECT DISTINCT user_id FROM events",
     "streaming_interval_join": "SELECT a.event_id AS first, b.event_id AS second FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR",
 }

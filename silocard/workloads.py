@@ -21,6 +21,7 @@ from silocard.functions.encode import bloom_encode_each, pack_bits
 from silocard.functions.privacy import composition, ldp_flip_p, privatize
 from silocard.operators import estimate as E
 from silocard.operators import kernels
+from silocard.plans.checks import cost_model
 from silocard.plans.materialize import stored
 from silocard.sources.fixtures import EXPERIMENT_PEOPLE, corrupt, roster
 from silocard.sources.tables import load_table
@@ -31,6 +32,8 @@ FLIPS = tuple(round(0.02 * i, 2) for i in range(17))
 FRACTIONS = tuple(round(0.1 * i, 1) for i in range(1, 11))
 #: The ks of single estimates on 24 people.
 SMALL_KS = tuple(range(16, 37, 2))
+#: Rounds of the experiments.
+ROUNDS = 3
 RESULT = "fixture string, method string, client_fraction double, flip_p double, eps_ldp double, eps_fed double, k_star int, truth long, purity double, plateau_width long, k_at_edge boolean"
 
 
@@ -52,7 +55,7 @@ def measured(spark: SparkSession, d: str, people: int, spoilt: bool, ks, points:
             own = [p for p in points if p[3] == eps and p[0] == method]
             if not own:
                 continue
-            grid = {i: FedConfig(client_fraction=p[1], eps_fed=p[4], purity=PurityConfig(dummy_flip_p=p[2]), **fed) for i, p in enumerate(own)}
+            grid = {i: FedConfig(client_fraction=p[1], eps_fed=p[4], purity=PurityConfig(dummy_flip_p=p[2]), **{"rounds": ROUNDS, **fed}) for i, p in enumerate(own)}
             of = E.purity_curve if method == "federated" else E.central_curve
             curve = E.searched_curve(of, encoded, E.k_bounds(encoded), grid) if ks is None else of(encoded, list(ks), grid)
             for r in E.estimate(curve, grid, curve.select("k").distinct().count(), eps).collect():
@@ -170,7 +173,7 @@ def whole(spark, d, method: str, config: FedConfig, eps_ldp: float = 1000.0, spo
 
 def at_full_size(spark, d, method: str, fraction: float, ks=None, flip: float = 0.04, eps_ldp: float = 1000.0, spoilt: bool = False) -> DataFrame:
     """One point of the experiments: 360 people in one block."""
-    return measured(spark, d, EXPERIMENT_PEOPLE, spoilt, ks, [(method, fraction, flip, eps_ldp, 1000.0)], rounds=3)
+    return measured(spark, d, EXPERIMENT_PEOPLE, spoilt, ks, [(method, fraction, flip, eps_ldp, 1000.0)])
 
 
 def seed_spread(spark, d, people=24, seeds=(1, 2, 3, 4, 5)) -> DataFrame:
@@ -196,6 +199,15 @@ def start_variants(spark, d, people=EXPERIMENT_PEOPLE, spoilt: bool = False, eps
     return found.join(spark.createDataFrame(list(enumerate(names)), "grid_id int, variant string"), "grid_id").drop("grid_id").withColumn("truth", F.lit(people))
 
 
+def cost_check(spark, d, people=24, ks=SMALL_KS) -> DataFrame:
+    """Distances and bytes of a sweep as the cost model foretells them and as the run counts them."""
+    e = encoded_set(spark, d, people, False, 1000.0).cache()
+    config, n, clients = FedConfig(rounds=2), e.count(), e.select("client_id").distinct().count()
+    told = [cost_model(n, k, config.local_iters, config.rounds, 1, 500, clients) for k in ks]
+    run = E.purity_curve(e, list(ks), {0: config}).agg(F.sum("distances").alias("distances"), F.sum("exchanged").alias("exchanged"))
+    return run.withColumn("foretold_distances", F.lit(sum(t["distances"] for t in told))).withColumn("foretold_exchange", F.lit(sum(2 * t["bytes_down"] for t in told)))
+
+
 def good_flips(spark, d, people=24, flips=FLIPS, fractions=(0.1, 1.0), tolerance: float = 0.1) -> DataFrame:
     """Stretches of the dummy flip probability along which each method stays near the truth, and how far the federated estimates lie from the central ones there."""
     points = [("federated", f, p, 1000.0, 1000.0) for f, p in itertools.product(fractions, flips)] + [("central", 1.0, p, 1000.0, 1000.0) for p in flips]
@@ -259,4 +271,5 @@ QUERIES = {
     "seed_spread": seed_spread,
     "start_variants": start_variants,
     "good_flips": good_flips,
+    "cost_check": cost_check,
 }

@@ -113,3 +113,46 @@ def test_inertia_falls_with_every_centroid(spark, sf):
     e = baselines.encoded_stored(spark, sf)
     values = [r.inertia for r in baselines.prefix_inertia(e, 12).orderBy("k").collect()]
     assert len(values) == 12 and values == sorted(values, reverse=True)
+
+
+def test_costs_are_as_foretold(spark, sf):
+    row = workloads.cost_check(spark, sf, ks=(20, 24)).first()
+    assert row.distances == row.foretold_distances and row.exchanged == row.foretold_exchange
+
+
+def test_records_from_delimited_text(spark, sf, tmp_path):
+    from silocard.config import EncoderConfig, LdpConfig
+    from silocard.functions.privacy import privatize
+    from silocard.sources.fixtures import roster
+    from silocard.sources.tables import read_records, write_curve
+
+    r = roster(spark, sf, 24)
+    schema = ", ".join(f"{n} {t}" for n, t in r.dtypes)
+    words = {x.record_id: x.words for x in privatize(r, EncoderConfig(), LdpConfig(4.0)).collect()}
+    for fmt in ("csv", "json", "parquet"):
+        r.write.format(fmt).option("header", True).save(str(tmp_path / fmt))
+        back = read_records(spark, str(tmp_path / fmt), schema, fmt)
+        assert {x.record_id: x.words for x in privatize(back, EncoderConfig(), LdpConfig(4.0)).collect()} == words
+    write_curve(r.select("record_id"), str(tmp_path / "curve"))
+    assert spark.read.json(str(tmp_path / "curve")).count() == r.count()
+
+
+def test_encode_stream_writes_what_a_batch_would(spark, sf, tmp_path):
+    from silocard.config import EncoderConfig, LdpConfig
+    from silocard.functions.privacy import privatize
+    from silocard.sources.fixtures import roster
+    from silocard.streaming import visitors
+
+    r = roster(spark, sf, 24)
+    r.write.parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(r.schema).parquet(str(tmp_path / "in"))
+    visitors.encode_stream(stream, str(tmp_path / "out"), EncoderConfig(), LdpConfig(4.0), str(tmp_path / "state")).awaitTermination()
+    got = {x.record_id: x.words for x in spark.read.parquet(str(tmp_path / "out")).collect()}
+    assert got == {x.record_id: x.words for x in privatize(r, EncoderConfig(), LdpConfig(4.0)).collect()}
+
+
+def test_dedup_queries_of_a_stream_do_not_share_state(spark, sf):
+    from silocard.streaming import visitors
+
+    first, again = (visitors.QUERIES["streaming_hosts"](spark, sf).collect() for _ in range(2))
+    assert sorted(first) == sorted(again) and first
