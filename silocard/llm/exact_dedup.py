@@ -9,8 +9,9 @@ digests of unequal texts never meet:
    third of all rows hold is merged by many tasks;
 3. global: the winners of the salted groups, at most ``salts`` rows a text.
 
-Every row then takes its group's verdict by digest; only if some digest turns
-out to have two contents does that lookup compare the content as well.
+Every row then takes its group's verdict by digest, the rows of groups that hold a
+large share of all rows dealt over many tasks (:mod:`silocard.plans.skew`); only if some
+digest turns out to have two contents does that lookup compare the content as well.
 
 Defined cases: a null text counts as empty; a null ``doc_id`` never wins against
 an id and is the ``keep_id`` only of a group that has none; rows that repeat an
@@ -27,6 +28,7 @@ from pyspark.sql import functions as F
 
 from silocard.llm.rows import packed, unpacked
 from silocard.plans.materialize import stored
+from silocard.plans.skew import heavy_from, met
 
 SALTS = 16
 
@@ -57,7 +59,8 @@ def exact_dedup(docs: DataFrame, salts: int = SALTS, digest=sha256_of) -> DataFr
         won.select("digest", sha256_of(F.col("content")).alias("text_sha256"), "keep_id", "group_size"), "exact-groups"
     )
     if summary.groupBy("digest").count().filter("count > 1").isEmpty():
-        joined = rows.select("doc_id", "digest").join(summary, "digest")
+        many = heavy_from(summary.agg(F.coalesce(F.sum("group_size"), F.lit(0))).first()[0])
+        joined = met(rows.select("doc_id", "digest"), summary, ["digest"], summary.filter(F.col("group_size") > many).select("digest"))
     else:
         joined = rows.join(won, ["digest", "content"]).withColumn("text_sha256", sha256_of(F.col("content")))
     return joined.select(
