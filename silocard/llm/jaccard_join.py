@@ -51,6 +51,7 @@ from silocard.llm.rows import packed, unpacked
 from silocard.llm.shingles import WHITE, Shingler, byte_views, mixed
 from silocard.operators.components import connected_components
 from silocard.plans.materialize import forget, release, stored
+from silocard.plans.skew import heavy_from, met
 
 #: Words a shingle and the threshold as a fraction, by default; ratio of a band's ends; spare parts; bits of the sketch.
 K, NUM, DEN = 5, 80, 100
@@ -277,21 +278,25 @@ def placed(docs: DataFrame, k: int, num: int, den: int) -> tuple[DataFrame, Data
     found = links(docs, nodes, k, num, den, salt)
     named = nodes.filter("n > 0").join(found, "node", "left").select("doc_id", "text_hash", "n", F.coalesce("component", "node").alias("component"))
     row = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash")
-    # written apart, so that a component with very many documents is a side that Spark can split
-    return nodes, named, stored(named.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min(row).alias("first")), "least-ids")
+    return nodes, named, stored(named.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min(row).alias("first"), F.count(F.lit(1)).alias("rows")), "least-ids")
+
+
+def led(named: DataFrame, nodes: DataFrame, least: DataFrame) -> DataFrame:
+    """``named`` with its component's least id and first row; rows of very large components are dealt over many tasks."""
+    return met(named, least, ["component"], least.filter(F.col("rows") > heavy_from(nodes.count())).select("component"))
 
 
 def jaccard_components(docs: DataFrame, k: int = K, num: int = NUM, den: int = DEN) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of ``docs``."""
     nodes, named, least = placed(docs, k, num, den)
-    linked = named.join(least, "component").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    linked = led(named, nodes, least).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return linked.union(nodes.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
 
 def keep_one(docs: DataFrame, k: int = K, num: int = NUM, den: int = DEN) -> DataFrame:
     """The rows of ``docs`` that stay, the least id of each component, all columns kept."""
     nodes, named, least = placed(docs, k, num, den)
-    other = named.join(least, "component").filter(~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_hash") == F.col("first.text_hash"))))
+    other = led(named, nodes, least).filter(~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("text_hash") == F.col("first.text_hash"))))
     gone = stored(other.select("doc_id", "text_hash").distinct(), "near-copies")
     forget(nodes), forget(least)
     release(docs.sparkSession)
