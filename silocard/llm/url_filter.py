@@ -25,6 +25,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from silocard.plans.materialize import stored
+from silocard.plans.skew import heavy_from, met
 
 #: The rules of the query, as verdict and host/path.
 RULES = (("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/"))
@@ -79,7 +80,7 @@ def reputation(pages: DataFrame, outcomes: DataFrame, z: float = Z) -> tuple[Dat
     """Posterior of the bad share by host, and the root's share.
 
     ``pages(page_id, host)``, ``outcomes(page_id, bad int)``. Returns
-    ``(host, mean, bound, n, bad)`` for every host of ``pages``.
+    ``(host, pages, mean, bound, n, bad)`` for every host of ``pages``.
     """
     labelled = pages.join(outcomes, "page_id").groupBy("host").agg(F.count(F.lit(1)).alias("n"), F.sum("bad").alias("bad"))
     hosts = stored(_levels(labelled), "labelled-hosts")
@@ -90,7 +91,7 @@ def reputation(pages: DataFrame, outcomes: DataFrame, z: float = Z) -> tuple[Dat
     root = total.bad / total.n if total.n else 0.0
     by_suffix, by_domain, by_host = (F.lit(m if m is not None else STRENGTHS[1]) for m in strengths)
     n, bad = F.coalesce("n", F.lit(0)), F.coalesce("bad", F.lit(0))
-    every = _levels(pages.select("host").distinct())
+    every = _levels(pages.groupBy("host").agg(F.count(F.lit(1)).alias("pages")))
     level1 = every.select("suffix").distinct().join(suffixes, "suffix", "left").select(
         "suffix", ((by_suffix * root + bad) / (by_suffix + n)).alias("suffix_mean")
     )
@@ -99,10 +100,10 @@ def reputation(pages: DataFrame, outcomes: DataFrame, z: float = Z) -> tuple[Dat
     )
     mean = (by_host * F.col("domain_mean") + bad) / (by_host + n)
     level3 = every.join(hosts.select("host", "n", "bad"), "host", "left").join(level2, ["domain", "suffix"]).select(
-        "host", mean.alias("mean"), (by_host + n).alias("weight"), n.alias("n"), bad.alias("bad")
+        "host", "pages", mean.alias("mean"), (by_host + n).alias("weight"), n.alias("n"), bad.alias("bad")
     )
     bound = F.greatest(F.lit(0.0), F.col("mean") - z * F.sqrt(F.col("mean") * (1 - F.col("mean")) / (F.col("weight") + 1)))
-    return level3.select("host", "mean", bound.alias("bound"), "n", "bad"), root
+    return level3.select("host", "pages", "mean", bound.alias("bound"), "n", "bad"), root
 
 
 def fitted_threshold(posterior: DataFrame) -> float | None:
@@ -119,6 +120,7 @@ def url_filter(pages: DataFrame, outcomes: DataFrame, rules=RULES, threshold: fl
     posterior, _ = reputation(cut.select("page_id", "host"), outcomes, z)
     posterior = stored(posterior, "host-bounds")
     threshold = fitted_threshold(posterior) if threshold is None else threshold
+    many = heavy_from(posterior.agg(F.coalesce(F.sum("pages"), F.lit(0))).first()[0])
     verdicts = {rule: verdict for verdict, rule in rules}
     rule = F.col("rule")
     by_rule = F.lit(None).cast("string")
@@ -126,7 +128,7 @@ def url_filter(pages: DataFrame, outcomes: DataFrame, rules=RULES, threshold: fl
         by_rule = F.when(rule == r, F.lit(verdict)).otherwise(by_rule)
     by_method = F.lit("allow") if threshold is None else F.when(F.floor(F.col("bound") * STEPS) >= F.lit(round(threshold * STEPS)), F.lit("block")).otherwise(F.lit("allow"))
     return (
-        cut.join(posterior, "host")
+        met(cut, posterior, ["host"], posterior.filter(F.col("pages") > many).select("host"))
         .withColumn("rule", rule_of(F.col("host"), F.col("path"), rules))
         .select("page_id", "host", "path", "rule", F.coalesce(by_rule, by_method).alias("verdict"), F.round("bound", 6).alias("bad_bound"))
     )
