@@ -29,8 +29,7 @@ regions are cut into bands of ``band`` starts, and a band is an anchor of its ow
 by its distance from the first one and the units that all its strings hold, which
 equal strings share. What is equal in many regions is one band then, and a band that
 is still crowded is cut into single strings. Where rows meet by anchor or region, keys
-that hold more than one row in ``KEYS`` are joined apart, against a broadcast of no more
-than ``KEYS`` of them.
+that hold a large share of all rows are salted (:mod:`silocard.plans.skew`).
 
 Defined cases: null text is empty; a text shorter than ``length`` keeps all; a
 repeated row repeats all its strings; overlaps within a text count; an empty
@@ -49,13 +48,12 @@ from pyspark.sql import functions as F
 
 from silocard.llm.shingles import WHITE, Powers, Shingler, byte_values, byte_views, mixed
 from silocard.plans.materialize import forget, release, stored
+from silocard.plans.skew import heavy_from, met
 
 LENGTH, GRAM, LETTERS = 400, 100, 4
 #: A passage of over 50 words: words in it, in its anchor, and letters it is cut into.
 PASSAGE, PASSAGE_GRAM, PASSAGE_LETTERS = 51, 12, 3
 HOT, BAND, SHARD, BATCH = 2000, 50, 16_000, 60_000
-#: Of how many keys at most the rows are broadcast, and from how many rows on a key may be one of them.
-KEYS, CROWD = 10_000, 10_000
 _PLACE = np.uint64((1 << 28) - 1)
 
 
@@ -297,22 +295,12 @@ def compared(regions: DataFrame, length: int, letters: int, by_words: bool, batc
     return dealt.mapInArrow(run, "fp long, region long, first int, last int")
 
 
-def met(left: DataFrame, right: DataFrame, keys: list[str], heavy: DataFrame, how: str) -> DataFrame:
-    """``left`` joined to ``right``; rows with ``heavy`` keys, of which there are at most ``KEYS``, are not shuffled."""
-    if heavy.isEmpty():
-        return left.join(right, keys, how)
-    few = F.broadcast(heavy)
-    return left.join(few, keys, "left_anti").join(right, keys, how).unionByName(
-        left.join(few, keys, "left_semi").join(F.broadcast(right.join(few, keys, "left_semi")), keys, how)
-    )
-
-
 def settled(docs: DataFrame, runs: DataFrame, length: int, letters: int, hot: int, bands: list[int], by_words: bool) -> DataFrame:
     """``runs(fp, region, copies, low, high, at, doc_id, text_hash, ..)`` with first, last: the ranges of repeated starts in each; ``runs`` is deleted."""
     spark = docs.sparkSession
-    heavy_from = max(CROWD, runs.count() // KEYS)
+    many = heavy_from(runs.count())
     counts = stored(runs.groupBy("fp").agg(F.sum("copies").alias("n"), F.count(F.lit(1)).alias("rows")).filter("n > 1"), "counts")
-    heavy = counts.filter(F.col("rows") > heavy_from).select("fp")
+    heavy = counts.filter(F.col("rows") > many).select("fp")
     repeated = stored(met(runs, counts.select("fp"), ["fp"], heavy, "left_semi"), "repeated-anchors")
     forget(runs)
     release(spark)
@@ -329,7 +317,7 @@ def settled(docs: DataFrame, runs: DataFrame, length: int, letters: int, hot: in
         inner = settled(docs, cut, length, letters, hot, bands[1:], by_words)
         spent.append(inner)
         parts = parts.union(inner.select(F.col("of_fp").alias("fp"), F.col("of_region").alias("region"), (F.col("first") - F.col("origin")).alias("first"), (F.col("last") - F.col("origin")).alias("last")))
-    copied = regions.filter(F.col("rows") > heavy_from).select("fp", "region")
+    copied = regions.filter(F.col("rows") > many).select("fp", "region")
     found = met(repeated, parts, ["fp", "region"], copied, "inner")
     moved = {"first": F.col("low") + F.col("first"), "last": F.col("low") + F.col("last")}
     out = stored(found.drop("fp", "region", "high", "at").withColumns(moved).drop("low"), "repeated-starts")

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 from silocard.llm import decontaminate, exact_dedup, jaccard_join, language_id, license_scan, pieces, suffix_dedup, token_count, toxicity, url_filter
 from silocard.llm import registry as corpus_registry
+from silocard.plans import skew
 
 LONG = "lorem ipsum dolor sit amet " * 3000
 EXTRA = "doc_id long, text string, lang string, source string, row string, digest string, n long"
@@ -137,8 +138,8 @@ def test_suffix_dedup_of_a_crowd_around_one_passage(spark, monkeypatch):
 
     passage, copy = prose(900), prose(700)
     rows = [(i, prose(int(rng.integers(0, 300))) + passage[: 900 - i % 7] + prose(int(rng.integers(0, 300)))) for i in range(60)] + [(100 + i, copy) for i in range(30)]
-    monkeypatch.setattr(suffix_dedup, "CROWD", 3)
-    monkeypatch.setattr(suffix_dedup, "KEYS", 1000)
+    monkeypatch.setattr(skew, "CROWD", 3)
+    monkeypatch.setattr(skew, "KEYS", 1000)
     for hot in (4, 40):
         got = suffix_dedup.suffix_dedup(spark.createDataFrame(rows, "doc_id long, text string"), hot=hot).collect()
         assert sorted(str(tuple(r)) for r in got) == repeated_bytes(rows, 400)
@@ -180,6 +181,20 @@ def test_exact_dedup_odd_rows_and_weak_digests(odd, none):
     assert exact_dedup.exact_dedup(none).count() == 0 and exact_dedup.keep_one(none).count() == 0
 
 
+def test_heavy_groups_are_joined_apart(spark, odd, monkeypatch):
+    """Every key counts as heavy: the same rows as without."""
+    monkeypatch.setattr(skew, "CROWD", 0)
+    monkeypatch.setattr(skew, "KEYS", 1 << 20)
+    pages = spark.createDataFrame([(i, f"http://h{i % 3}.example.com/{i}") for i in range(30)], "page_id long, url string")
+    labels = url_filter.outcomes_of(spark.createDataFrame([(i, i % 2, 0) for i in range(20)], "doc_id long, quality int, toxic int"))
+    results = []
+    for crowd in (0, 10_000):
+        monkeypatch.setattr(skew, "CROWD", crowd)
+        found = (exact_dedup.exact_dedup(odd), jaccard_join.jaccard_components(odd), jaccard_join.keep_one(odd), exact_dedup.keep_one(odd), url_filter.url_filter(pages, labels))
+        results.append([sorted(str(tuple(r)) for r in f.collect()) for f in found])
+    assert results[0] == results[1]
+
+
 # ---- 4
 
 
