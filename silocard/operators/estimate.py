@@ -16,7 +16,7 @@ from silocard.functions.distance import hamming_words
 from silocard.functions.privacy import unpacked_matrix
 from silocard.operators import kernels
 from silocard.operators.components import connected_components
-from silocard.operators.federated import as_central, exposures, ks_in_chunks, run_rounds
+from silocard.operators.federated import all_seeds, as_central, dealt_of, exposures, ks_in_chunks, run_rounds
 from silocard.operators.purity import choose_k
 
 CURVE = "grid_id int, block int, k int, purity double, n_ref long, exchanged long, distances long, sigma double"
@@ -40,13 +40,13 @@ def purity_curve(encoded: DataFrame, ks, grid: dict[int, FedConfig], length: int
         raise ValueError("ks must be positive")
     if any(not no_noise(c.eps_fed) and c.eps_fed / exposures(c, max(map(len, ks.values()))) > 1 for c in grid.values()):
         warnings.warn("the bound behind the noise scale holds for a budget of at most 1 a release", stacklevel=2)
-    encoded = encoded.select("client_id", "record_id", "words", *[c for c in ("block",) if c in encoded.columns]).cache()
-    n_clients = encoded.select("client_id").distinct().count()
-    rows = []
-    for chunk in ks_in_chunks(ks, len(grid), n_clients, length):
-        for (g, b, k), (value, n_ref, cost) in run_rounds(encoded, chunk, grid, length).items():
+    dealt, parts = dealt_of(encoded)
+    dealt, n_ks = dealt.cache(), max(map(len, ks.values()))
+    seeds, rows = all_seeds(dealt, parts, ks, grid, length), []
+    for chunk in ks_in_chunks(ks, len(grid), len(parts), length):
+        for (g, b, k), (value, n_ref, cost) in run_rounds(dealt, parts, seeds, chunk, grid, length, n_ks).items():
             rows.append((g, b, k, round(float(value), 9), n_ref, int(cost["exchanged"]), int(cost["distances"]), float(cost["sigma"])))
-    encoded.unpersist()
+    dealt.unpersist()
     return encoded.sparkSession.createDataFrame(rows, CURVE)
 
 

@@ -140,25 +140,37 @@ def left_client(mine: np.ndarray, size: np.ndarray, cost: np.ndarray, sent: np.n
     return n, size.astype(np.int64).tobytes(), cost.tobytes(), mine.astype(np.float32).tobytes()
 
 
-def run_rounds(encoded: DataFrame, ks: dict[int, list[int]], grid: dict[int, FedConfig], length: int) -> dict[tuple[int, int, int], tuple[float, int, dict]]:
-    """Purity, number of references and report by (grid point, block, k); ``ks`` by block.
+def seeds_key(config: FedConfig) -> tuple:
+    """What seeds depend on: grid points that agree in it share them."""
+    return config.seeding, config.support_bits, config.init_mode, config.seed, config.seed_eps, config.noise_init and (config.eps_fed, config.rounds, config.sensitivity)
+
+
+def all_seeds(dealt: DataFrame, parts: dict[int, int], ks: dict[int, list[int]], grid: dict[int, FedConfig], length: int) -> dict[tuple, tuple]:
+    """Seeds, holders of blocks and the order of pooled seeds for every kind of seeds in ``grid``, enough for the largest k of each block."""
+    out, top = {}, {b: max(of) for b, of in ks.items()}
+    for key, config in {seeds_key(c): c for c in grid.values()}.items():
+        own, holders = client_seeds(dealt, parts, top, config, length)
+        order = {b: kernels.pooled_order(x, top[b], config, length) for b, x in own.items()} if config.init_mode == "pooled" else {}
+        out[key] = own, holders, order
+    return out
+
+
+def run_rounds(dealt: DataFrame, parts: dict[int, int], seeds: dict[tuple, tuple], ks: dict[int, list[int]], grid: dict[int, FedConfig], length: int, n_ks: int) -> dict[tuple[int, int, int], tuple[float, int, dict]]:
+    """Purity, number of references and report by (grid point, block, k); ``ks`` by block, ``n_ks`` of them in the whole sweep.
 
     All grid points, blocks and ks share the jobs of a round: the number of jobs is
     that of the rounds, not of the combinations.
     """
-    spark = encoded.sparkSession
-    dealt, parts = dealt_of(encoded)
-    dealt = dealt.cache()
+    spark = dealt.sparkSession
     clients, split = list(parts), max(parts.values(), default=1) > 1
-    n_ks = max(map(len, ks.values()))
     chunks = dealt.agg(F.max("chunk")).first()[0] + 1
     starts: dict[tuple, dict] = {}
     state: dict[tuple[int, int, int], np.ndarray] = {}
     for g, config in grid.items():
-        key = (config.seeding, config.support_bits, config.init_mode, config.seed, config.seed_eps, config.noise_init and (config.eps_fed, config.rounds, config.sensitivity))
+        key = seeds_key(config)
+        own, holders, order = seeds[key]
         if key not in starts:
-            own, holders = client_seeds(dealt, parts, {b: max(of) for b, of in ks.items()}, config, length)
-            starts[key] = {(b, k): c for b, of in ks.items() if b in own for k, c in kernels.initial_global(own[b], of, config, length).items()}
+            starts[key] = {(b, k): c for b, of in ks.items() if b in own for k, c in kernels.initial_global(own[b], of, config, length, order.get(b)).items()}
         state |= {(g, b, k): c for (b, k), c in starts[key].items()}
     where = {key: i % chunks for i, key in enumerate(sorted(state, key=lambda gbk: -gbk[2]))}
     # the sizes each client last reported: a cluster that is empty at the clients of one round need not be empty
@@ -262,7 +274,6 @@ def run_rounds(encoded: DataFrame, ks: dict[int, list[int]], grid: dict[int, Fed
     by_client: dict[tuple, dict[int, list]] = {}
     for r in dealt.groupBy("client_id", "part", "chunk").applyInPandas(score, SCORE).collect():
         by_client.setdefault((r.grid_id, r.block, r.k), {}).setdefault(r.client_id, []).append((r.n_ref, r.purity))
-    dealt.unpersist()
     out = {}
     for key, own in by_client.items():
         form = grid[key[0]].purity.client_form

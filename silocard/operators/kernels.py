@@ -170,15 +170,21 @@ def aggregate(means: list[np.ndarray], sizes: list[np.ndarray], now: np.ndarray,
     return np.where(total[:, None] > 0, np.einsum("ck,ckl->kl", share, m), now).astype(np.float32), total
 
 
-def initial_global(own: list[np.ndarray], ks: list[int], config: FedConfig, length: int = 500) -> dict[int, np.ndarray]:
-    """Start centroids for every k from the clients' seeds; copies of one filter are further apart by what the seeds' response turns."""
-    rng, out, p = rng_of("start", config.seed), {}, ldp_flip_p(config.seed_eps)
+def pooled_order(own: list[np.ndarray], most: int, config: FedConfig, length: int = 500) -> tuple[np.ndarray, np.ndarray]:
+    """The clients' seeds together, and the order in which up to ``most`` are chosen; copies of one filter are further apart by what the seeds' response turns."""
+    pool, p = np.concatenate(own).astype(np.float32), ldp_flip_p(config.seed_eps)
+    if len(own) == 1:  # already in the order of choice
+        return pool, np.arange(len(pool))
+    if config.seeding == "supported":
+        return pool, supported(pool, most, config.support_bits + 2 * p * (1 - p) * length)
+    return pool, seeds(pool, most, config.seeding, rng_of("start", config.seed))
+
+
+def initial_global(own: list[np.ndarray], ks: list[int], config: FedConfig, length: int = 500, pooled: tuple[np.ndarray, np.ndarray] | None = None) -> dict[int, np.ndarray]:
+    """Start centroids for every k from the clients' seeds."""
+    rng, out = rng_of("start", config.seed), {}
     if config.init_mode == "pooled":
-        pool = np.concatenate(own).astype(np.float32)
-        if len(own) == 1:  # already in the order of choice
-            order = np.arange(len(pool))
-        else:
-            order = supported(pool, max(ks), config.support_bits + 2 * p * (1 - p) * length) if config.seeding == "supported" else seeds(pool, max(ks), config.seeding, rng)
+        pool, order = pooled_order(own, max(ks), config, length) if pooled is None else pooled
         for k in ks:
             at = order[:k]
             if len(at) < k:

@@ -8,14 +8,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 from silocard import baselines, methods, workloads
 from silocard.config import FedConfig
-from silocard.operators.estimate import estimate_cardinality_federated
 from silocard.streaming import visitors
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The federated estimate over the small roster without noise."""
-    encoded = workloads.encoded_set(spark, sf_dir, 24, False, 1000.0)
-    return estimate_cardinality_federated(encoded, list(range(18, 31, 2)), FedConfig(rounds=2))
+    """The federated estimate over all people, without noise on the exchange."""
+    return workloads.whole(spark, sf_dir, "federated", FedConfig(rounds=2))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

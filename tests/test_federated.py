@@ -54,7 +54,7 @@ def test_parts_add_up_to_the_clients_means(small, monkeypatch):
     real = kernels.aggregate
     monkeypatch.setattr(kernels, "aggregate", lambda means, sizes, now, mode: seen.append(real(means, sizes, now, mode)) or seen[-1])
     fixed = np.random.default_rng(1).random((5, 500)).astype(np.float32)
-    monkeypatch.setattr(kernels, "initial_global", lambda own, ks, config, length: {k: fixed[:k] for k in ks})
+    monkeypatch.setattr(kernels, "initial_global", lambda own, ks, config, length, pooled: {k: fixed[:k] for k in ks})
     config = FedConfig(rounds=1, local_iters=2, purity=PurityConfig(dummies_in_fit=False))
     whole = E.purity_curve(small, [5], {0: config}).first()
     want, seen[:] = seen[-1], []
