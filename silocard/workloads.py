@@ -196,7 +196,7 @@ def start_variants(spark, d, people=EXPERIMENT_PEOPLE, spoilt: bool = False, eps
     names, grid = list(variants), dict(enumerate(variants.values()))
     curve = E.searched_curve(E.purity_curve, e, E.k_bounds(e), grid) if ks is None else E.purity_curve(e, list(ks), grid)
     found = E.estimate(curve, grid, 1).select("grid_id", "k_star", "purity", "plateau_width", "k_at_edge")
-    return found.join(spark.createDataFrame(list(enumerate(names)), "grid_id int, variant string"), "grid_id").drop("grid_id").withColumn("truth", F.lit(people))
+    return found.join(spark.createDataFrame(list(enumerate(names)), "grid_id int, variant string"), "grid_id").drop("grid_id").crossJoin(roster(spark, d, people).agg(F.count_distinct("entity_id").alias("truth")))
 
 
 def cost_check(spark, d, people=24, ks=SMALL_KS) -> DataFrame:
