@@ -22,15 +22,20 @@ from silocard.plans.materialize import shared_dir
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
+def table_files(sf_dir: str, name: str) -> str:
+    """A pattern for a table that is one file or a folder of files; a stream takes a file's own path for a folder's."""
+    return f"{sf_dir}/{name}.parque[t]"
+
+
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The event table as a stream of files, with a timestamp that watermarks accept."""
-    stream = spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    stream = spark.readStream.schema(EVENTS).parquet(table_files(sf_dir, "events"))
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def host_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """silo, host of the page table as a stream of files."""
-    pages = spark.readStream.schema("page_id long, url string, html string").option("pathGlobFilter", "pages.parquet").parquet(sf_dir)
+    pages = spark.readStream.schema("page_id long, url string, html string").parquet(table_files(sf_dir, "pages"))
     return pages.select((F.col("page_id") % 10).alias("silo"), F.regexp_extract("url", "://([^/?#]*)", 1).alias("host"))
 
 
@@ -120,7 +125,7 @@ QUERIES = {
     "streaming_session": lambda spark, d: drained(session_counts(event_stream(spark, d)), "session"),
     "streaming_dedup": lambda spark, d: drained(dedup_exact(event_stream(spark, d), ["user_id"]).select("user_id"), "dedup"),
     "streaming_interval_join": lambda spark, d: drained(stream_stream(event_stream(spark, d)), "interval"),
-    "streaming_hosts": lambda spark, d: drained(first_hosts(host_stream(spark, d)), "hosts").groupBy("silo").agg(F.count(F.lit(1)).alias("hosts")),
+    "streaming_hosts": lambda spark, d: drained(first_hosts(host_stream(spark, d)), "hosts").groupBy("silo").agg(F.count("host").alias("hosts")),
     "streaming_silo_state": lambda spark, d: drained(silo_state(event_stream(spark, d)), "state", "update"),
 }
 
