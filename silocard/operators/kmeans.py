@@ -7,15 +7,22 @@ first (see ``blocking``): the work is n * K * L whatever the join.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from silocard.functions import bits
 from silocard.functions.distance import hamming, sq_dist
-from silocard.functions.encode import to_dense
+from silocard.functions.encode import arrow, to_dense
 from silocard.plans.materialize import stored
 
 #: Largest centroid table that is broadcast, in bytes.
 BROADCAST = 256 << 20
+#: Counters that a task of :func:`bit_counts` holds before it hands them on.
+COUNTERS = 1 << 21
 
 
 def norm2(vec: Column) -> Column:
@@ -59,20 +66,69 @@ def distances(points: DataFrame, centroids: DataFrame, k: int, length: int) -> D
 def assign(points: DataFrame, centroids: DataFrame, k: int, length: int, keys: tuple[str, ...] = ("client_id", "record_id")) -> DataFrame:
     """Nearest centroid of each point, ties to the lowest id: keys, positions, cluster_id, dist.
 
-    The minimum is taken inside each row, over the broadcast centroids as one
-    array, so there is no shuffle and no row per pair.
+    Filters are multiplied with all centroids, a tile of rows at a time, so there
+    is no shuffle and no row per pair.
     """
     if k * length * 8 > BROADCAST:
         raise ValueError("too many centroids for one broadcast: block the data first")
-    table = centroids.agg(F.collect_list(F.struct("cluster_id", "vec", "norm2")).alias("all"))  # k rows
-    pair = F.array_min(F.transform("all", lambda c: F.struct(F.round(sq_dist(F.col("positions"), c["vec"], c["norm2"]), 9).alias("dist"), c["cluster_id"].alias("cluster_id"))))
-    return points.crossJoin(F.broadcast(table)).withColumn("near", pair).select(*keys, "positions", "near.cluster_id", "near.dist")
+    table = centroids.select("cluster_id", "vec", "norm2").orderBy("cluster_id").collect()  # k rows, below the bound
+    if not table:
+        return points.select(*keys, "positions", F.lit(None).cast("int").alias("cluster_id"), F.lit(None).cast("double").alias("dist"))
+    shared = points.sparkSession.sparkContext.broadcast((np.array([r.cluster_id for r in table], np.int32), np.array([r.vec for r in table]), np.array([r.norm2 for r in table])))
+
+    def run(column: pa.Array) -> pa.Array:
+        ids, vecs, norms = shared.value
+
+        def each(a: int, b: int) -> pa.Array:
+            dense = bits.dense_of(column[a:b], length)
+            d = np.round(dense.sum(1)[:, None] - 2 * (dense.astype(np.float64) @ vecs.T) + norms, 9)
+            at = d.argmin(1)
+            return pa.StructArray.from_arrays([pa.array(ids[at]), pa.array(d[np.arange(len(d)), at])], ["cluster_id", "dist"])
+
+        return bits.in_tiles(len(column), each)
+
+    return points.withColumn("near", arrow(run, "struct<cluster_id int, dist double>")(F.col("positions"))).select(*keys, "positions", "near.cluster_id", "near.dist")
+
+
+def bit_counts(assigned: DataFrame, keys: list[str], length: int) -> DataFrame:
+    """keys, pos, n: how many filters of a group set each position, and at ``pos`` -1 how many there are. ``keys`` are ints.
+
+    Added up inside each task first, so a task hands on its counters, not its filters.
+    """
+    names = [*keys, "pos", "n"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[tuple, np.ndarray] = {}
+
+        def out() -> pa.RecordBatch:
+            groups = np.array(list(held), np.int32).reshape(len(held), len(keys))
+            total = np.stack(list(held.values()))
+            at, pos = np.nonzero(total)
+            return pa.RecordBatch.from_arrays([*[pa.array(groups[at, i]) for i in range(len(keys))], pa.array((pos - 1).astype(np.int32)), pa.array(total[at, pos])], names)
+
+        for batch in batches:
+            own = np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in range(len(keys))], 1)
+            groups, at = np.unique(own, axis=0, return_inverse=True)
+            positions, at = batch.column(len(keys)), at.ravel()
+            cell = np.repeat(at, np.diff(positions.offsets.to_numpy())).astype(np.int64) * (length + 1) + positions.flatten().to_numpy() + 1
+            total = np.bincount(np.concatenate((cell, at.astype(np.int64) * (length + 1))), minlength=len(groups) * (length + 1)).reshape(len(groups), length + 1)
+            for key, row in zip(map(tuple, groups.tolist()), total):
+                held[key] = held[key] + row if key in held else row
+            if len(held) * (length + 1) > COUNTERS:
+                yield out()
+                held.clear()
+        if held:
+            yield out()
+
+    parts = assigned.select(*keys, "positions").mapInArrow(run, ", ".join([*[f"{k} int" for k in keys], "pos int", "n long"]))
+    return parts.groupBy(*keys, "pos").agg(F.sum("n").alias("n"))
 
 
 def update(assigned: DataFrame, centroids: DataFrame, length: int) -> DataFrame:
     """Cluster means from an assignment, by counting set bits; an empty cluster keeps its centroid."""
-    sizes = assigned.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("size"))
-    counts = assigned.select("cluster_id", F.explode("positions").alias("pos")).groupBy("cluster_id", "pos").count()
+    counted = stored(bit_counts(assigned, ["cluster_id"], length), "counts")  # at most K * L rows
+    sizes = counted.filter("pos = -1").select("cluster_id", F.col("n").alias("size"))
+    counts = counted.filter("pos >= 0").select("cluster_id", "pos", F.col("n").alias("count"))
     held = counts.join(sizes, "cluster_id").groupBy("cluster_id").agg(
         F.map_from_entries(F.collect_list(F.struct("pos", (F.col("count") / F.col("size")).alias("w")))).alias("weights")
     )

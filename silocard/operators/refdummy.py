@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from silocard.functions.privacy import flip_mask, xor_positions
+from silocard.functions.privacy import flipped
 from silocard.functions.prng import below, u32
 
 
@@ -35,8 +35,8 @@ def make_dummies(refs: DataFrame, p: float, low: int = 5, high: int = 10, length
     """client_id, ref_id, dummy_no, positions: flipped copies of each reference, ``low`` to ``high`` of them."""
     many = low + u32(seed, "n", F.col("ref_id")) % (high - low + 1)
     spread = refs.withColumn("dummy_no", F.explode(F.when(many > 0, F.sequence(F.lit(1), many.cast("int"))).otherwise(F.array().cast("array<int>"))))
-    flipped = xor_positions(F.col("positions"), flip_mask(p, length, seed, F.col("ref_id"), F.col("dummy_no")))
-    return spread.select("client_id", "ref_id", "dummy_no", (flipped if p > 0 else F.col("positions")).alias("positions"))
+    turned = flipped(F.col("positions"), p, length, seed, F.col("ref_id"), F.col("dummy_no"))
+    return spread.select("client_id", "ref_id", "dummy_no", turned.alias("positions"))
 
 
 def observed_within(pairs: DataFrame, distance: Column, radius: float) -> DataFrame:
